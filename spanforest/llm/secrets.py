@@ -41,7 +41,7 @@ def _spans(text: Column, pattern: str, rank: int, group: int, keep, present: Col
 
         def place(z: Column) -> Column:
             sums = F.transform(
-                F.sequence(F.lit(0), (F.size(z) - 1) / _BLOCK),
+                F.sequence(F.lit(0), F.floor((F.size(z) - 1) / _BLOCK).cast("int")),
                 lambda b: _sum(F.slice(z, (b * _BLOCK + 1).cast("int"), F.lit(_BLOCK))),
             )
             return let(sums, lambda q: F.transform(found, lambda m, i: F.struct(
