@@ -6,13 +6,30 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from spanforest.llm import contamination, secrets, simhash
+from spanforest.llm import contamination, packing, secrets, simhash, warc
+
+#: Fixed value: the tokenizer that the packing contract names.
+PACKING_TOKENIZER = "word_bpe_49k.json"
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_path(name: str) -> str:
+    from spanforest import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archived_pages(_table(spark, sf_dir, "pages"), min_bytes=0)
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), tokenizer_path(PACKING_TOKENIZER))
+
+
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.simhash_components(_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
 
@@ -27,11 +44,14 @@ def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_warc": op3_warc,
+    "op4_packing": op4_packing,
     "op5_simhash": op5_simhash,
     "op6_decontaminate": op6_decontaminate,
     "op10_secrets": op10_secrets,
 }
 
 ORACLES: dict[str, str] = {
+    "op3_warc": warc.ORACLE,
     "op6_decontaminate": contamination.ORACLE,
 }
