@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from spanforest.llm import contamination, packing, secrets, simhash, warc
+from spanforest.llm import contamination, langid, packing, secrets, simhash, toxicity, warc
 
 #: Fixed value: the tokenizer that the packing contract names.
 PACKING_TOKENIZER = "word_bpe_49k.json"
@@ -22,6 +22,16 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def _fold(folds: int):
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(folds))
+
+
+def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    out = langid.predict_languages(docs, docs.filter(_fold(4) != 2)).withColumnRenamed("id", "doc_id")
+    return out.withColumn("held_out", _fold(4) == 2)
+
+
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archived_pages(_table(spark, sf_dir, "pages"), min_bytes=0)
 
@@ -39,15 +49,24 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination.contained_items(docs, items).withColumnRenamed("id", "doc_id")
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    model = toxicity.fit_toxicity(docs, labels.filter(_fold(5) != 0), "doc_id", "text", "toxic")
+    out = toxicity.score_toxicity(docs, model).withColumnRenamed("id", "doc_id")
+    return out.withColumn("held_out", _fold(5) == 0)
+
+
 def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.secret_spans(_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_language": op1_language,
     "op3_warc": op3_warc,
     "op4_packing": op4_packing,
     "op5_simhash": op5_simhash,
     "op6_decontaminate": op6_decontaminate,
+    "op9_toxicity": op9_toxicity,
     "op10_secrets": op10_secrets,
 }
 
