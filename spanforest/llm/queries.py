@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from spanforest.llm import contamination, langid, packing, secrets, simhash, toxicity, warc
+from spanforest.llm import contamination, embeddings, langid, lines, packing, secrets, simhash, toxicity, warc
 
 #: Fixed value: the tokenizer that the packing contract names.
 PACKING_TOKENIZER = "word_bpe_49k.json"
@@ -49,6 +49,15 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination.contained_items(docs, items).withColumnRenamed("id", "doc_id")
 
 
+def op7_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = lines.deduplicate_lines(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_lines", "n_deleted", F.length("text").cast("long").alias("kept_chars"), F.sha2("text", 256).alias("kept_sha256"))
+
+
+def op8_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_vectors(_table(spark, sf_dir, "embeddings")).withColumnRenamed("id", "vec_id")
+
+
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
     model = toxicity.fit_toxicity(docs, labels.filter(_fold(5) != 0), "doc_id", "text", "toxic")
@@ -66,6 +75,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_packing": op4_packing,
     "op5_simhash": op5_simhash,
     "op6_decontaminate": op6_decontaminate,
+    "op7_lines": op7_lines,
+    "op8_embeddings": op8_embeddings,
     "op9_toxicity": op9_toxicity,
     "op10_secrets": op10_secrets,
 }

@@ -24,6 +24,7 @@ IDENTITY_GROUPS = (
 )
 #: Most labelled rows that the classifier is fitted on (chosen by hash), and its hash space.
 SAMPLE_ROWS, BUCKETS = 20_000, 1 << 18
+PREFIXES = (5, 6, 7)
 _WORDS = re.compile(r"[^\W\d_]+").findall
 _SLICE = 1 << 20
 
@@ -32,11 +33,16 @@ def _bucket(word: str) -> int:
     return zlib.crc32(word.encode("utf-8", "surrogatepass")) & (BUCKETS - 1)
 
 
+def _features(word: str) -> tuple[int, ...]:
+    """Buckets of a word and of its beginnings, by which inflected and compound forms share weight."""
+    return (_bucket(word), *(_bucket(word[:k] + "*") for k in PREFIXES if len(word) > k))
+
+
 class Words:
-    """Distinct word buckets of whole texts; a bounded table remembers words."""
+    """Distinct feature buckets of whole texts; a bounded table remembers words."""
 
     def __init__(self) -> None:
-        self.known: dict[str, int] = {}
+        self.known: dict[str, tuple[int, ...]] = {}
 
     def __call__(self, text: str | None) -> np.ndarray:
         found: set[str] = set()
@@ -45,15 +51,14 @@ class Words:
             end = at + _SLICE
             part = text[max(at - 64, 0) : end] if at else text[:end]  # a word cut at the border is seen whole
             found.update(_WORDS(part.lower()))
-        if len(self.known) > 500_000:
+        if len(self.known) > 300_000:
             self.known.clear()
-        k = self.known
-        out = set()
+        k, out = self.known, set()
         for w in found:
             b = k.get(w)
             if b is None:
-                b = k[w] = _bucket(w)
-            out.add(b)
+                b = k[w] = _features(w)
+            out.update(b)
         return np.fromiter(out, np.int32, len(out))
 
 
@@ -84,7 +89,7 @@ def swap_penalty(rows: list[np.ndarray], groups=IDENTITY_GROUPS) -> list[tuple[i
     return out
 
 
-def fit(rows: list[np.ndarray], labels: np.ndarray, swap_weight: float = 1.0, l2: float = 0.02, rounds: int = 120) -> Classifier:
+def fit(rows: list[np.ndarray], labels: np.ndarray, swap_weight: float = 1.0, l2: float = 0.05, rounds: int = 120) -> Classifier:
     """Logistic regression on word presence, scaled by each word's log odds between the classes.
 
     The loss adds ``swap_weight`` times the squared change of the logit when an identity term of a
