@@ -6,10 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from spanforest.llm import contamination, embeddings, langid, lines, packing, secrets, simhash, toxicity, warc
+from spanforest.llm import contamination, embeddings, langid, lines, packing, secrets, simhash, tokencount, toxicity, warc
 
 #: Fixed value: the tokenizer that the packing contract names.
 PACKING_TOKENIZER = "word_bpe_49k.json"
+#: Pieces and scores for the token counts, read as a unigram vocabulary.
+UNIGRAM_PIECES = "piece_bpe_32k.model"
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,6 +34,11 @@ def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.withColumn("held_out", _fold(4) == 2)
 
 
+def op2_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vocabulary = tokencount.unigram_vocabulary(tokenizer_path(UNIGRAM_PIECES))
+    return tokencount.token_counts(_table(spark, sf_dir, "documents"), vocabulary).withColumnRenamed("id", "doc_id")
+
+
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archived_pages(_table(spark, sf_dir, "pages"), min_bytes=0)
 
@@ -71,6 +78,7 @@ def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_language": op1_language,
+    "op2_tokens": op2_tokens,
     "op3_warc": op3_warc,
     "op4_packing": op4_packing,
     "op5_simhash": op5_simhash,
