@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
+from spanforest.operators.unionfind import local_forests, min_labels
 from spanforest.session import drop_stage, stage
 
 
@@ -30,48 +31,49 @@ def jump_to_roots(hooks: DataFrame, max_jumps: int = 64) -> DataFrame:
     raise RuntimeError("parent pointers did not settle: they hold a cycle")
 
 
+#: Edges that are few enough, whatever the input's size, for one task to finish with.
+FINISH_EDGES = 16_000
+
+
 def component_labels(edges: DataFrame, a: str = "src", b: str = "dst", max_rounds: int = 64) -> DataFrame:
     """``(id, root)`` for every vertex that ``edges`` names; root is the component's smallest id.
 
-    Each round every vertex hooks onto its smallest neighbour if that is smaller than itself,
-    hooks collapse to stars by pointer doubling, and the edge table is rewritten in root ids,
-    without loops and repeats.  Only a partial minimum per vertex is shuffled, so a hub does
-    not gather its neighbours.  Loops, repeats and NULL ends are allowed; an empty table gives
-    an empty result.
+    Every input split first keeps a spanning forest of its edges.  Then each round every vertex with a
+    smaller neighbour hooks onto its smallest one, hooks collapse to stars by pointer doubling, and the
+    edge table is rewritten in root ids, without loops and repeats; a remainder of at most ``FINISH_EDGES``
+    is finished by union-find in one task.  Only a partial minimum per vertex is shuffled, so a hub
+    does not gather its neighbours.  Loops, repeats and NULL ends are allowed; an empty table gives an
+    empty result.
     """
-    live = stage(
-        edges.select(F.least(a, b).cast("long").alias("x"), F.greatest(a, b).cast("long").alias("y"))
-        .filter("x is not null and y is not null and x < y")
-        .distinct(),
-        "live",
-    )
+    x, y = F.col(a).cast("long"), F.col(b).cast("long")
+    pairs = edges.select(F.least(x, y).alias("src"), F.greatest(x, y).alias("dst"), F.lit(0).cast("long").alias("eid"))
+    pairs = local_forests(pairs.filter(x.isNotNull() & y.isNotNull() & (x != y)))
+    live = stage(pairs.select(F.col("src").alias("x"), F.col("dst").alias("y")).distinct(), "live")
     labels = None
     for _ in range(max_rounds):
-        if not live.limit(1).count():
-            break
-        # y sees a smaller neighbour by construction; every y hooks, and local minima stay roots.
+        n = live.count()
+        if not n and labels is not None:
+            return labels
+        if n <= FINISH_EDGES:
+            stars = stage(min_labels(live), "stars")
+            return _composed(labels, live, stars.select("id", F.col("root").alias("parent")))
         hooks = stage(live.groupBy(F.col("y").alias("id")).agg(F.min("x").alias("parent")), "hooks")
         stars = jump_to_roots(hooks)
-        if labels is None:
-            roots = live.select(F.col("x").alias("id")).join(stars, "id", "left_anti").distinct()
-            grown = stars.select("id", F.col("parent").alias("root")).unionByName(roots.select("id", F.col("id").alias("root")))
-        else:
-            m = stars.select(F.col("id").alias("root"), "parent")
-            grown = labels.join(m, "root", "left").select("id", F.coalesce("parent", "root").alias("root"))
-        grown = stage(grown, "labels")
+        grown = _composed(labels, live, stars)
         mx = stars.select(F.col("id").alias("x"), F.col("parent").alias("px"))
         my = stars.select(F.col("id").alias("y"), F.col("parent").alias("py"))
-        moved = live.join(mx, "x", "left").join(my, "y", "left").select(
-            F.coalesce("px", "x").alias("p"), F.coalesce("py", "y").alias("q")
-        )
-        nxt = stage(
-            moved.select(F.least("p", "q").alias("x"), F.greatest("p", "q").alias("y")).filter("x < y").distinct(), "live"
-        )
+        moved = live.join(mx, "x", "left").join(my, "y", "left").select(F.coalesce("px", "x").alias("p"), F.coalesce("py", "y").alias("q"))
+        nxt = stage(moved.select(F.least("p", "q").alias("x"), F.greatest("p", "q").alias("y")).filter("x < y").distinct(), "live")
         for old in (live, labels, stars):
             drop_stage(old)
         live, labels = nxt, grown
-    else:
-        raise RuntimeError("contraction did not end")
+    raise RuntimeError("contraction did not end")
+
+
+def _composed(labels: DataFrame | None, live: DataFrame, stars: DataFrame) -> DataFrame:
+    """Labels after a round that moved ``stars(id, parent)``."""
     if labels is None:
-        labels = live.select(F.col("x").alias("id"), F.col("x").alias("root"))
-    return labels
+        ends = live.select(F.explode(F.array("x", "y")).alias("id")).distinct()
+        return stage(ends.join(stars, "id", "left").select("id", F.coalesce("parent", "id").alias("root")), "labels")
+    m = stars.select(F.col("id").alias("root"), "parent")
+    return stage(labels.join(m, "root", "left").select("id", F.coalesce("parent", "root").alias("root")), "labels")
