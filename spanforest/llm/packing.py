@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import json
+import re
 import unicodedata
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -19,15 +21,20 @@ BUCKET_PIECES = 20_000
 #: Smallest piece that is cut off on purpose, and the step of the classes below it.
 SMALLEST_CUT, TAIL_STEP = 64, 4
 _SLICE = 1 << 20
-_CACHE = 300_000
+_CACHE = 700_000
 _PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, salt long"
 
 
+def _latin(kinds: str) -> str:
+    """Escaped first 256 code points whose category begins with one of ``kinds``."""
+    return "".join(f"\\x{c:02x}" for c in range(256) if unicodedata.category(chr(c))[0] in kinds)
+
+
 class WordEncoder:
     """Token ids of whole texts by a word-level BPE of the ``tokenizers`` library, word by word.
 
     The tokenizer's own pattern splits normalised text into words that it encodes independently,
-    so each distinct word is encoded once and kept; new words of a text go to the library in one
+    so each distinct word is encoded once and kept; new words of some texts go to the library in one
     call and come apart again at the end-of-word pieces.
     """
 
@@ -41,52 +48,85 @@ class WordEncoder:
             raise ValueError("the tokenizer is not of the word-end kind that this encoder knows")
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.words = regex.compile(pattern.replace(r"[^\s", r"[^\p{White_Space}")).findall
+        # the same classes among the first 256 code points, for Python's own and faster matcher
+        latin = pattern.replace(r"\s", r"\t-\r \x85\xa0").replace(r"\p{L}", _latin("L")).replace(r"\p{N}", _latin("N"))
+        self.latin_words = re.compile(latin).findall
         self.plain = Tokenizer.from_str(json.dumps({**spec, "normalizer": None, "added_tokens": []}))
         vocab = spec["model"]["vocab"]
         self.ends = np.zeros(max(vocab.values()) + 1, bool)
         self.ends[[i for w, i in vocab.items() if w.endswith(suffix)]] = True
         self.known: dict[str, bytes] = {}
 
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.plain.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype="<u4")
+
     def _learn(self, new: list[str]) -> None:
-        if len(self.known) > _CACHE:
-            self.known.clear()
-        ids = np.array(self.plain.encode(" ".join(new), add_special_tokens=False).ids, dtype="<u4")
+        ids = self._ids(" ".join(new))
         cuts = np.flatnonzero(self.ends[ids]) + 1
         if len(cuts) != len(new):  # a word without an end piece: one by one
-            for w in new:
-                self.known[w] = np.array(self.plain.encode(w, add_special_tokens=False).ids, dtype="<u4").tobytes()
+            self.known.update((w, self._ids(w).tobytes()) for w in new)
             return
         raw, at = ids.tobytes(), 0
         for w, c in zip(new, (cuts * 4).tolist()):
             self.known[w] = raw[at:c]
             at = c
 
-    def _encode(self, text: str) -> bytes:
+    def _split(self, text: str) -> list[str]:
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")  # the library has no final sigma
-        words = self.words(text.lower())
-        known = self.known
+        text = text.lower()
         try:
-            return b"".join([known[w] for w in words])
-        except KeyError:
-            if len(known) > _CACHE:
-                known.clear()
-            self._learn([w for w in dict.fromkeys(words) if w not in known])
-            return b"".join([known[w] for w in words])
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return self.words(text)
+        return self.latin_words(text)
+
+    def encode_some(self, texts: list[str]) -> list[bytes]:
+        """Little-endian unsigned 32-bit ids of texts that together fit memory several times."""
+        split = [self._split(t) for t in texts]
+        if len(self.known) > _CACHE:
+            self.known.clear()
+        known = self.known
+        new = set().union(*split).difference(known)
+        if new:
+            self._learn(list(new))
+        return [b"".join([known[w] for w in words]) for words in split]
 
     def encode(self, text: str) -> bytes:
-        """Little-endian unsigned 32-bit ids.  Long texts go in slices cut at white space."""
+        """Ids of one text; a long one goes in slices cut at white space."""
         if len(text) <= _SLICE:
-            return self._encode(text)
+            return self.encode_some([text])[0]
         out, at = [], 0
         while at < len(text):
             end = min(at + _SLICE, len(text))
             while end < len(text) and text[end] not in " \n\t\r":
                 end += 1
-            out.append(self._encode(text[at:end]))
+            out.append(self.encode_some([text[at:end]])[0])
             at = end
         return b"".join(out)
 
+    def encode_all(self, texts: Iterator[str]) -> Iterator[bytes]:
+        """Ids of each text in turn, a slice's worth of short texts at a time."""
+        held, size = [], 0
+        for t in texts:
+            if len(t) > _SLICE:
+                yield from self.encode_some(held)
+                held, size = [], 0
+                yield self.encode(t)
+                continue
+            held.append(t)
+            size += len(t)
+            if size >= _SLICE:
+                yield from self.encode_some(held)
+                held, size = [], 0
+        yield from self.encode_some(held)
+
+
+@lru_cache(maxsize=2)
+def encoder_of(path: str) -> WordEncoder:
+    """One encoder per tokenizer and worker process: its words stay known from task to task."""
+    return WordEncoder(path)
+
 
 def cut_lengths(n: int, size: int) -> list[int]:
     """Piece lengths of a document of n tokens: whole sequences, then powers of two down to
@@ -105,12 +145,12 @@ def document_pieces(docs: DataFrame, tokenizer_path: str, id_col: str, text_col:
     """One row per piece of each document, with the checksum of its ids.  One map, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, salt = WordEncoder(tokenizer_path), 0
+        encoder, salt = encoder_of(tokenizer_path), 0
         last = np.array([end_id], dtype="<u4").tobytes()
         for b in batches:
             rows: list[tuple] = []
-            for i, t in zip(b.column(0).to_pylist(), b.column(1)):
-                raw = memoryview(encoder.encode(t.as_py() or "") + last)
+            for i, ids in zip(b.column(0).to_pylist(), encoder.encode_all(t.as_py() or "" for t in b.column(1))):
+                raw = memoryview(ids + last)
                 n, at = len(raw) // 4, 0
                 for m in cut_lengths(n, size):
                     rows.append((i, at, m, zlib.crc32(raw[at * 4 : (at + m) * 4]), n, salt))
