@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 
+import pandas as pd
 from pyspark.sql import Column, SparkSession, functions as F
 
 SEED = 42
@@ -33,7 +34,6 @@ def pair_id(a: Column, b: Column) -> Column:
 
 def register(spark: SparkSession) -> None:
     """SQL names: ``inverse_ackermann``, the table function ``local_forest`` and the aggregate ``forest_size``."""
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf, udtf
 
     from spanforest.operators.unionfind import spanning_rows
