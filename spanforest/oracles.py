@@ -46,7 +46,7 @@ GRAPHS: dict[str, tuple[str, str]] = {
     "mesh2d60": (KEYS, f"SELECT * FROM ({_simple(_MESH2D)}) WHERE {u(chr(39) + 'mesh2d' + chr(39), 'src::VARCHAR', 'dst::VARCHAR')} < 0.6"),
     "mesh3d40": (KEYS, f"SELECT * FROM ({_simple(_MESH3D)}) WHERE {u(chr(39) + 'mesh3d' + chr(39), 'src::VARCHAR', 'dst::VARCHAR')} < 0.4"),
     "random_4n": (KEYS, _RANDOM),
-    "knn3": (KEYS, _simple(f"SELECT a, b FROM (SELECT a, b, row_number() OVER (PARTITION BY a ORDER BY d2, b) AS rn FROM ({_PAIRS_D})) WHERE rn <= 3")),
+    "knn3": (KEYS, _simple(f"SELECT a, unnest(arg_min(b, d2, 3)) AS b FROM ({_PAIRS_D}) GROUP BY a")),
     "geo_flat": (KEYS, f"SELECT a AS src, b AS dst FROM (SELECT a, b, sqrt(d2) AS d FROM ({_PAIRS_D}) WHERE a < b), (SELECT sqrt(16 / (pi() * count(*))) AS l FROM orders) WHERE d <= l AND {u(chr(39) + 'flat' + chr(39), 'a::VARCHAR', 'b::VARCHAR')} < 0.9 * exp(-d / l)"),
     "geo_hier": ("SELECT r_regionkey::BIGINT * 4 AS id FROM region UNION ALL SELECT n_nationkey::BIGINT * 4 + 1 FROM nation UNION ALL SELECT c_custkey * 4 + 2 FROM customer UNION ALL SELECT s_suppkey * 4 + 3 FROM supplier", _simple(f"{_HIER_PAIRS} {_CLIQUE}")),
     "event_chain": ("SELECT event_id AS id FROM events", _simple("SELECT event_id AS a, lead(event_id) OVER (ORDER BY ts, event_id) AS b FROM events")),
