@@ -184,6 +184,9 @@ def pack(
     """
     if size & (size - 1) or size < 2 * SMALLEST_CUT:
         raise ValueError("size must be a power of two, 128 or more")
+    # a bucket leaves fewer pieces than each class takes, so buckets of twice as many always become fewer
+    classes = [w for w in (2**i for i in range(int(np.log2(size)))) if w >= SMALLEST_CUT] + list(range(TAIL_STEP, SMALLEST_CUT + 1, TAIL_STEP))
+    bucket_pieces = max(bucket_pieces, 2 * sum(size // w for w in classes))
     left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id), "pieces")
     width = F.when(F.col("length") >= SMALLEST_CUT, F.col("length")).otherwise(F.ceil(F.col("length") / TAIL_STEP) * TAIL_STEP)
     base = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"]

@@ -89,7 +89,8 @@ def test_archive_round_trip(spark, tmp_path):
 
 
 # --- 4: packing ----------------------------------------------------------------------------------------------
-def test_packing_is_exact(spark, docs):
+@pytest.mark.parametrize("size", [128, 2048])
+def test_packing_is_exact(spark, docs, size):
     from tokenizers import Tokenizer
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
@@ -98,7 +99,7 @@ def test_packing_is_exact(spark, docs):
     real = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
     real = real.unionByName(spark.createDataFrame([(10_000 + i, t) for i, t in enumerate(["It's 'RE x² İΣ J̌ <|endoftext|>", None, "", "日本 😀👍🏽"])], "doc_id long, text string"))
     texts = {r.doc_id: r.text or "" for r in real.collect()}
-    rows = packing.pack(real, path, bucket_pieces=50).collect()
+    rows = packing.pack(real, path, size=size, bucket_pieces=1).collect()
     per, seqs = {}, {}
     for r in rows:
         per.setdefault(r.doc_id, []).append(r)
@@ -116,10 +117,10 @@ def test_packing_is_exact(spark, docs):
         for r in sorted(s, key=lambda r: r.offset):
             assert r.offset == at
             at += r.length
-        assert at <= 2048
+        assert at <= size
         total += at
-        padding += 0 if at & (at - 1) == 0 else 2048 - at
-    assert padding < 0.01 * total + 2048
+        padding += 0 if at & (at - 1) == 0 else size - at
+    assert padding < 0.01 * total + size
     assert packing.pack(docs, path).select("doc_id").distinct().count() == 10
     assert packing.pack(docs.limit(0), path).count() == 0
 
