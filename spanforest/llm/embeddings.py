@@ -252,3 +252,13 @@ def near_vectors(
     out = units.join(done, F.col("v") == F.col("class_v"), "left")
     root = F.coalesce("root", "id")
     return out.select("id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), root.alias("component_id"), (root == F.col("id")).alias("kept"))
+
+
+#: All pairs by cosine in double precision, then the smallest id reachable; for tables of a few thousand vectors.
+ORACLE = """WITH RECURSIVE x AS (SELECT vec_id AS id, list_transform(embedding, lambda c: c::DOUBLE) AS v FROM embeddings),
+  ok AS (SELECT id, v FROM x WHERE v IS NOT NULL AND len(list_filter(v, lambda c: c IS NULL OR NOT isfinite(c))) = 0 AND len(list_filter(v, lambda c: c <> 0)) > 0),
+  arcs AS MATERIALIZED (SELECT p.id AS a, q.id AS b FROM ok p JOIN ok q ON p.id <> q.id WHERE list_cosine_similarity(p.v, q.v) >= 0.9),
+  lab(id, d) USING KEY (id) AS (
+    SELECT x.id, least(x.id, coalesce(min(arcs.b), x.id)) FROM x LEFT JOIN arcs ON arcs.a = x.id GROUP BY x.id
+    UNION SELECT arcs.b, min(lab.d) FROM lab JOIN arcs ON arcs.a = lab.id JOIN recurring.lab AS r ON r.id = arcs.b WHERE lab.d < r.d GROUP BY arcs.b)
+SELECT lab.id AS vec_id, (SELECT count(*) FROM arcs WHERE arcs.a = lab.id) AS n_links, d AS component_id, lab.id = d AS kept FROM lab"""

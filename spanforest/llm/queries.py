@@ -92,4 +92,5 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLES: dict[str, str] = {
     "op3_warc": warc.ORACLE,
     "op6_decontaminate": contamination.ORACLE,
+    "op8_embeddings": embeddings.ORACLE,
 }

@@ -56,6 +56,16 @@ def test_language_edge_cases(spark, docs):
     assert langid.predict_languages(docs.limit(0), train).count() == 0
 
 
+def test_language_held_out_accuracy(spark):
+    """Every document whose fold the models never saw, against its label."""
+    from spanforest.llm import queries
+
+    d = "/root/testdata/sf0.01"
+    truth = spark.read.parquet(f"{d}/documents.parquet").filter("lang is not null").select("doc_id", "lang")
+    got = queries.op1_language(spark, d).filter("held_out").join(truth, "doc_id").agg(F.count("*").alias("n"), F.avg((F.col("lang") == F.col("lang_pred")).cast("double")).alias("hit")).first()
+    assert got.n > 100 and got.hit > 0.9
+
+
 # --- 2: token counts -----------------------------------------------------------------------------------------
 def test_counts_equal_the_tokenizer():
     from tokenizers import Tokenizer, models
@@ -260,6 +270,19 @@ def test_toxicity_edge_cases(spark, docs):
     assert toxicity.score_toxicity(docs.limit(0), m).count() == 0
 
 
+def test_toxicity_held_out_ranking(spark):
+    """Area under the curve on the labelled documents of the fold the model never saw."""
+    from spanforest.llm import queries
+
+    d = "/root/testdata/sf0.01"
+    truth = spark.read.parquet(f"{d}/labels.parquet").filter("toxic is not null").select("doc_id", "toxic")
+    rows = queries.op9_toxicity(spark, d).filter("held_out").join(truth, "doc_id").select("score", "toxic").collect()
+    bad, good = (np.array([r.score for r in rows if r.toxic == k]) for k in (1, 0))
+    assert len(bad) and len(good)
+    above = (bad[:, None] > good[None, :]).mean() + 0.5 * (bad[:, None] == good[None, :]).mean()
+    assert above > 0.85, above
+
+
 # --- 10: secrets ---------------------------------------------------------------------------------------------
 def brute_spans(t):
     out = []
