@@ -91,3 +91,18 @@ def bfs(name: str, select: str) -> str:
     """Depths from the smallest vertex."""
     return f"""WITH RECURSIVE {graph(name)}, dep(id, depth) USING KEY (id) AS (
   SELECT min(id), 0 FROM v UNION SELECT arcs.b, min(dep.depth) + 1 FROM dep JOIN arcs ON arcs.a = dep.id LEFT JOIN recurring.dep AS r ON r.id = arcs.b WHERE r.id IS NULL GROUP BY arcs.b) {select}"""
+
+
+def sizes_of_prefixes(name: str, parts: tuple[int, ...]) -> str:
+    """Tree edges of the graph cut to its first n / k ids, all cuts in one recursion."""
+    v, e = GRAPHS[name]
+    cuts = ", ".join(f"({k})" for k in parts)
+    return f"""WITH RECURSIVE {DIMS}, v0 AS ({v}), e0 AS ({e}), cut AS (SELECT k, (SELECT count(*) FROM v0) // k AS n FROM (VALUES {cuts}) AS t(k)),
+  v AS (SELECT id * 16 + k AS id, n FROM v0 JOIN cut ON id < n), e AS (SELECT src * 16 + k AS src, dst * 16 + k AS dst FROM e0 JOIN cut ON dst < n AND src < n),
+  arcs AS (SELECT src AS a, dst AS b FROM e UNION ALL SELECT dst, src FROM e), {LABELS}
+SELECT n, count(*) - count(DISTINCT d) AS least, count(*) - count(DISTINCT d) AS most FROM lab JOIN v USING (id) GROUP BY n"""
+
+
+DAILY_COMPONENTS = f"""WITH RECURSIVE x AS (SELECT epoch(date_trunc('day', ts))::BIGINT // 86400 * 68719476736 AS day, user_id * 2 AS a, (props->>'$.k')::BIGINT * 2 + 1 AS b FROM events),
+  arcs AS (SELECT DISTINCT day + a AS a, day + b AS b FROM x WHERE b IS NOT NULL UNION SELECT day + b, day + a FROM x WHERE b IS NOT NULL), v AS (SELECT DISTINCT a AS id FROM arcs), {LABELS}
+SELECT d // 68719476736 AS day, d % 68719476736 AS component, count(*) AS n FROM lab GROUP BY ALL"""

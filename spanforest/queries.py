@@ -11,7 +11,7 @@ from spanforest import graph as gr, oracles as O
 from spanforest.functions.portable import pair_id, u01
 from spanforest.graph import Graph
 from spanforest.operators import contract, graft, merge, pointers, sequential, stealing, stub, traverse, treeops
-from spanforest.plans import cost, metrics, planner, validate
+from spanforest.plans import cost, experiments, metrics, planner, validate
 from spanforest.session import stage
 from spanforest.sources import derive, generators as gen
 from spanforest.sources.tables import table
@@ -427,13 +427,38 @@ def _(s, d):
     return s.createDataFrame(rows, "graph string, sv int, hcs int")
 
 
-@query("load_accesses", f"WITH {O.graph('order_part')}, a AS (SELECT count(*) AS k FROM arcs), big AS (SELECT count(*) AS n FROM v) SELECT n >= visited AS bounded FROM big, (SELECT 1 AS visited)")
+@query("load_accesses", f"WITH {O.graph('geo_hier')} SELECT (SELECT count(*) FROM v) + 2 * (SELECT count(*) FROM arcs) AS t_m")
 def _(s, d):
-    g = load(s, d, "order_part").staged()
-    r = traverse.steal_forest(g, max_rounds=12)
-    per = metrics.accesses(g, r.grown)
-    n, m = g.n(), g.m()
-    return per.agg((F.sum("t_m") <= n + 4 * m).alias("bounded"))
+    g = load(s, d, "geo_hier").staged()
+    return metrics.accesses(g, traverse.steal_forest(g, max_rounds=12).grown).agg(F.sum("t_m").alias("t_m"))
+
+
+# --- experiments --------------------------------------------------------------------------------------------
+@query("sweep_workers_geo_hier", f"WITH {O.graph('geo_hier')} SELECT m AS method, w AS workers, (SELECT count(*) - 1 FROM v) AS edges, 2 AS runs FROM (SELECT unnest(['sequential', 'steal', 'hcs']) AS m), (SELECT unnest([1, 4]) AS w)")
+def _(s, d):
+    t = experiments.sweep_workers(s, "geo_hier", load(s, d, "geo_hier"), ("sequential_dfs", "steal", "hcs"), (1, 4), runs=2)
+    return t.groupBy("method", "workers").agg(F.max("edges").alias("edges"), F.count("*").cast("int").alias("runs"))
+
+
+@query("sweep_sizes_random_4n", O.sizes_of_prefixes("random_4n", (8, 4, 2, 1)))
+def _(s, d):
+    g = load(s, d, "random_4n").staged()
+    n = g.n()
+    t = experiments.sweep_sizes(s, "random_4n", g, ("sequential_dfs", "fast"), [n // k for k in (8, 4, 2, 1)])
+    return t.groupBy("n").agg(F.min("edges").alias("least"), F.max("edges").alias("most"))
+
+
+# a walk may end short of the vertices asked for (bounded steps and reads), never beyond them
+@query("stub_tradeoff_geo_hier", f"WITH {O.graph('geo_hier')} SELECT f AS size_factor, true AS within, (SELECT count(*) - 1 FROM v) AS edges FROM (SELECT unnest([1::BIGINT, 10, 100]) AS f)")
+def _(s, d):
+    t = experiments.stub_tradeoff(s, load(s, d, "geo_hier"), (1, 10, 100), max_rounds=12)
+    return t.select(F.col("size_factor").cast("long").alias("size_factor"), F.col("stub_vertices").between(1, F.col("size_factor") * 8).alias("within"), "edges")
+
+
+@query("label_study_torus", f"WITH {O.graph('torus')} SELECT k AS labels, (SELECT count(*) - 1 FROM v) AS edges, k = 'random' AS more_rounds FROM (SELECT unnest(['given', 'random']) AS k)")
+def _(s, d):
+    t = experiments.label_study(s, {"torus": load(s, d, "torus")}, max_rounds=6)
+    return t.select("labels", "edges", (F.col("sv") > 1).alias("more_rounds"))
 
 
 @query("run_metrics", "SELECT true AS logged")
@@ -565,15 +590,12 @@ def _(s, d):
     return incremental.user_sessions(e).groupBy("user_id").agg(F.count("*").alias("sessions"))
 
 
-@query("windowed_components", "SELECT NULL::BIGINT AS day, NULL::BIGINT AS component, NULL::BIGINT AS n WHERE false")
+@query("windowed_components", O.DAILY_COMPONENTS)
 def _(s, d):
     e = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     return incremental.windowed_components(e)
 
 
-del ORACLES["windowed_components"]  # a recursion per day has no short SQL; tests compare it with union-find
-
-
 @query("incremental_forest", "WITH RECURSIVE v AS (SELECT DISTINCT user_id * 2 AS id FROM events UNION SELECT DISTINCT (props->>'$.k')::BIGINT * 2 + 1 FROM events), e AS (SELECT DISTINCT user_id * 2 AS src, (props->>'$.k')::BIGINT * 2 + 1 AS dst FROM events), arcs AS (SELECT src AS a, dst AS b FROM e UNION ALL SELECT dst, src FROM e), " + O.LABELS + " SELECT d AS component, count(*) AS n FROM lab GROUP BY d")
 def _(s, d):
     inc = incremental.IncrementalForest(s)

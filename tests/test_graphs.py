@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
 from spanforest.operators import contract, graft, pointers, sequential, traverse, treeops
 from spanforest.operators.unionfind import spanning_rows
-from spanforest.plans import cost, planner, validate
+from spanforest.plans import cost, experiments, metrics, planner, validate
 from spanforest.sources import generators as gen
 
 EDGE = "src long, dst long, eid long"
@@ -171,3 +171,15 @@ def test_grid_neighbours_match_all_pairs(spark):
     pts = gen.hashed_points(spark.range(200).select("id")).cache()
     key = lambda df: sorted(tuple(r) for r in df.select("id", "other", "rank").collect())
     assert key(gen.knn_edges(pts, 5)) == key(gen.knn_brute(pts, 5))
+
+
+def test_experiment_tables(spark):
+    g = make(spark, M1)
+    t = experiments.sweep_workers(spark, "m1", g, ("sequential_dfs", "hcs"), (1, 2), runs=2).cache()
+    assert t.count() == 8 and {r.edges for r in t.collect()} == {5}
+    assert {(r.workers, r.runs) for r in metrics.variation(t, "method", "workers").collect()} == {(1, 2), (2, 2)}
+    assert metrics.speedup(t.filter("workers = 1")).filter("method = 'sequential' and speedup = 1").count() == 1
+    sizes = experiments.sweep_sizes(spark, "m1", g, ("fast",), (3, 7)).collect()
+    assert [(r.n, r.edges) for r in sizes] == [(2, 1), (6, 5)]
+    assert {r.edges for r in experiments.stub_tradeoff(spark, g, (1, 2), workers=2).collect()} == {5}
+    assert {r.edges for r in experiments.label_study(spark, {"m1": g}).collect()} == {5}
