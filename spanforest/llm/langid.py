@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
 
@@ -19,7 +19,9 @@ MODEL_ROWS = 4_000_000
 #: Share of the training documents that the calibrated rejection may refuse, and its least distance.
 REJECT_SHARE, LEAST_Z = 0.0001, 10.0
 _SLICE = 1 << 20
-_MERGE = 1 << 21
+#: Symbols scored at a time, and grams that a counting task holds before it merges them.
+_BATCH = 1 << 18
+_MERGE = 1 << 19
 
 
 @lru_cache(maxsize=1)
@@ -65,7 +67,7 @@ def _grams(parts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _batched(texts: Iterator[tuple[int, str]]) -> Iterator[tuple[np.ndarray, list[np.ndarray]]]:
-    """Groups (document, text) into runs of about a slice of symbols; a long text gives several parts,
+    """Groups (document, text) into runs of about a batch of symbols; a long text gives several parts,
     whose sums its document gathers."""
     owners, parts, size = [], [], 0
     for i, t in texts:
@@ -75,7 +77,7 @@ def _batched(texts: Iterator[tuple[int, str]]) -> Iterator[tuple[np.ndarray, lis
                 owners.append(i)
                 parts.append(s)
                 size += len(s)
-            if size >= _SLICE:
+            if size >= _BATCH:
                 yield np.array(owners), parts
                 owners, parts, size = [], [], 0
     if parts:
@@ -87,6 +89,7 @@ def gram_counts(docs: DataFrame, text_col: str, lang_col: str) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[str, list] = {}
+        least: dict[str, int] = {}
 
         def merged(lang: str) -> tuple[np.ndarray, np.ndarray]:
             g = np.concatenate([x[0] for x in held[lang]])
@@ -101,8 +104,9 @@ def gram_counts(docs: DataFrame, text_col: str, lang_col: str) -> DataFrame:
                 for _, parts in _batched((i, b.column(0)[int(i)].as_py()) for i in rows):
                     g, _ = _grams(parts)
                     held.setdefault(lang, []).append(np.unique(g, return_counts=True))
-                if lang in held and sum(len(x[0]) for x in held[lang]) > _MERGE:
+                if lang in held and sum(len(x[0]) for x in held[lang]) > max(_MERGE, 2 * least.get(lang, 0)):
                     held[lang] = [merged(lang)]
+                    least[lang] = len(held[lang][0][0])
         for lang in held:
             u, n = merged(lang)
             for at in range(0, len(u), 1 << 16):
@@ -184,9 +188,9 @@ class KneserNey:
             out[miss] = w + self._score(k - 1, g[miss])
         return out
 
-    def cross_entropy(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    def cross_entropy(self, texts: Iterable[str | None], rows: int) -> tuple[np.ndarray, np.ndarray]:
         """Nats per symbol in each language, and the number of scored symbols (0: no letter)."""
-        total, n = np.zeros((len(texts), len(self.langs))), np.zeros(len(texts), np.int64)
+        total, n = np.zeros((rows, len(self.langs))), np.zeros(rows, np.int64)
         for owners, parts in _batched((i, t) for i, t in enumerate(texts) if t):
             g, starts = _grams(parts)
             u, inv = np.unique(g, return_inverse=True)
@@ -252,7 +256,7 @@ def predict_languages(
         m: KneserNey = shared.value
         names = np.array(m.langs, object)
         for b in batches:
-            ce, n = m.cross_entropy(b.column(1).to_pylist())
+            ce, n = m.cross_entropy((t.as_py() for t in b.column(1)), b.num_rows)
             best = ce.argmin(axis=1)
             low = ce[np.arange(len(best)), best] if len(best) else np.zeros(0)
             share = 1 / np.exp(-(ce - low[:, None]) * np.minimum(n, 20)[:, None]).sum(axis=1)
@@ -267,6 +271,7 @@ def predict_languages(
                 ],
                 names=["id", "lang_pred", "score", "cross_entropy", "n_symbols"],
             )
+        pa.default_memory_pool().release_unused()  # an idle worker outlives its task
 
     scored = stage(rows.mapInArrow(run, schema), "languages")
     truth = train.select(F.col(id_col).cast("long").alias("id"), F.col(lang_col).cast("string").alias("truth")).filter("truth is not null")
