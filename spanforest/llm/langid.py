@@ -3,14 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
-from contextlib import contextmanager
 from dataclasses import dataclass, field
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, functions as F
 
+from spanforest.llm.batches import short_batches
 from spanforest.session import stage
 
 #: Longest gram; 16 bits a symbol, so a gram's packed symbols are its own collision-free 64-bit hash.
@@ -85,18 +85,6 @@ def _batched(texts: Iterator[tuple[int, str]]) -> Iterator[tuple[np.ndarray, lis
         yield np.array(owners), parts
 
 
-@contextmanager
-def _short_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
-    """Arrow batches of at most ``rows`` texts while jobs run inside: buffers outside the heap stay small."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(rows))
-    try:
-        yield
-    finally:
-        spark.conf.set(key, before)
-
-
 def gram_counts(docs: DataFrame, text_col: str, lang_col: str) -> DataFrame:
     """``(lang, gram, n)`` over all texts with a language; each task merges its own counts first."""
 
@@ -258,7 +246,7 @@ def predict_languages(
     are ``und``.  Rows that repeat an id repeat the result; an empty table gives an empty result.
     """
     spark = docs.sparkSession
-    with _short_batches(spark):
+    with short_batches(spark):
         model = fit_model(train, text_col, lang_col)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t"))
     if model is None:
@@ -287,7 +275,7 @@ def predict_languages(
             )
         pa.default_memory_pool().release_unused()  # an idle worker outlives its task
 
-    with _short_batches(spark):
+    with short_batches(spark):
         scored = stage(rows.mapInArrow(run, schema), "languages")
     shared.destroy()
     truth = train.select(F.col(id_col).cast("long").alias("id"), F.col(lang_col).cast("string").alias("truth")).filter("truth is not null")

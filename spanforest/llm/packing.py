@@ -14,6 +14,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, Window as W, functions as F
 
+from spanforest.llm.batches import short_batches
 from spanforest.session import drop_stage, stage
 
 #: Pieces of one bucket; buckets are packed independently of each other.
@@ -187,7 +188,8 @@ def pack(
     # a bucket leaves fewer pieces than each class takes, so buckets of twice as many always become fewer
     classes = [w for w in (2**i for i in range(int(np.log2(size)))) if w >= SMALLEST_CUT] + list(range(TAIL_STEP, SMALLEST_CUT + 1, TAIL_STEP))
     bucket_pieces = max(bucket_pieces, 2 * sum(size // w for w in classes))
-    left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id), "pieces")
+    with short_batches(docs.sparkSession):
+        left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id), "pieces")
     width = F.when(F.col("length") >= SMALLEST_CUT, F.col("length")).otherwise(F.ceil(F.col("length") / TAIL_STEP) * TAIL_STEP)
     base = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"]
     done: list[DataFrame] = []
