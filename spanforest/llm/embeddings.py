@@ -12,6 +12,8 @@ from spanforest.operators.components import component_labels
 from spanforest.session import drop_stage, stage
 
 _BLOCK = 512
+#: Bytes of the vectors that are compared with all others at a time.
+_CHUNK_BYTES = 1 << 22
 _EDGES = "id long, nbr long, sim double"
 
 
@@ -186,6 +188,67 @@ def _linked_weight(members: DataFrame, threshold: float) -> DataFrame:
     return sums.groupBy("id").agg(F.sum("sim").cast("long").alias("links"))
 
 
+def crossing_links(rooted: DataFrame, asked: DataFrame, dims: int, threshold: float) -> DataFrame:
+    """``(id, nbr, sim)``: links that join components of ``rooted(id, root, v)``, as pairs of roots, from the
+    exact comparison of ``asked(id)`` with every vector.
+
+    The asked vectors go to all tasks in chunks of a fixed size, so no row is repeated; a task keeps a
+    spanning forest of the components that its rows join.
+    """
+    spark = rooted.sparkSession
+    queries = stage(rooted.join(asked, "id", "left_semi"), "asked")
+    parts = -(-queries.count() // max(1, _CHUNK_BYTES // (8 * dims)))
+    chunk = F.pmod(F.xxhash64("id"), F.lit(max(parts, 1)))
+    out = []
+    for c in range(parts):
+        got = queries.filter(chunk == c).select("root", "v").toArrow().combine_chunks()
+        if not got.num_rows:
+            continue
+        shared = spark.sparkContext.broadcast((got.column("root").to_numpy(), _matrix(got.column("v").combine_chunks())))
+
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            roots, q = shared.value
+            kinds, kind = np.unique(roots, return_inverse=True)
+            up: dict[int, int] = {}
+
+            def top(x: int) -> int:
+                while x in up:
+                    up[x] = x = up.get(up[x], up[x])
+                return x
+
+            for b in batches:
+                own, m = b.column(0).to_numpy(), _matrix(b.column(1))
+                found = []
+                for lo in range(0, len(own), _BLOCK // 2):
+                    part = own[lo : lo + _BLOCK // 2]
+                    r, c2 = np.nonzero(((m[lo : lo + len(part)] @ q.T) >= threshold) & (part[:, None] != roots[None, :]))
+                    code = np.unique(r * len(kinds) + kind[c2])
+                    for x, y in zip(part[code // len(kinds)].tolist(), kinds[code % len(kinds)].tolist()):
+                        a, z = top(x), top(y)
+                        if a != z:
+                            up[max(a, z)] = min(a, z)
+                            found.append((x, y))
+                if found:
+                    x, y = np.array(found).T
+                    yield _edges(x, y, np.ones(len(x)))
+
+        out.append(stage(rooted.select("root", "v").mapInArrow(run, _EDGES), "crossing"))
+        shared.destroy()
+    drop_stage(queries)
+    links = rooted.select("id", F.col("root").alias("nbr"), F.lit(1.0).alias("sim")).limit(0)
+    for d in out:
+        links = links.unionByName(d)
+    return links
+
+
+def joined_labels(vecs: DataFrame, links: DataFrame, labels: DataFrame, asked: DataFrame, dims: int, threshold: float) -> DataFrame:
+    """Components ``(id, root)`` of ``links`` and of all true links of the ``asked`` vectors."""
+    rooted = stage(vecs.select("id", "v").join(labels, "id", "left").select("id", F.coalesce("root", "id").alias("root"), "v"), "rooted")
+    more = stage(crossing_links(rooted, asked, dims, threshold).select("id", "nbr").distinct(), "crossing-all")
+    drop_stage(rooted)
+    return component_labels(links.select("id", "nbr").unionByName(more), "id", "nbr") if more.count() else labels
+
+
 def audit(vecs: DataFrame, edges: DataFrame, threshold: float, queries: int = 512) -> float:
     """Share of the true links of at most ``queries`` vectors (by hash) that lie inside one component of
     ``edges(id, root)``; each query is compared with every vector."""
@@ -216,10 +279,10 @@ def near_vectors(
     """``(id, n_links, component_id, kept)`` over all vectors by cosine ``threshold`` or more.
 
     Equal vectors form one class first.  The descent links classes through their ``k`` best neighbours;
-    lists whose entries all pass the threshold are saturated, and are enlarged to the whole linked
-    group: inside a component every pair is compared, in blocks, so its link counts are exact.  An audit
-    compares sample vectors with all others; below ``least_recall`` the descent is repeated with
-    lists twice as long and more sketches.
+    lists whose entries all pass the threshold are saturated, and their vectors are compared with all
+    others, in blocks, for links to other components.  Inside a component every pair is compared, so its
+    link counts are exact.  An audit compares sample vectors with all others; below ``least_recall``
+    the descent is repeated with lists twice as long and more sketches.
 
     Vectors that are NULL, zero or hold NULL or non-finite components link with nothing.  Vectors of
     other lengths than the most common one form graphs of their own.  Rows without an id are left out;
@@ -233,7 +296,10 @@ def near_vectors(
         vecs = classes.filter(F.size("v") == dims).select("id", "v", "n")
         for attempt in range(attempts):
             graph = neighbour_graph(vecs.select("id", "v"), k << attempt, 8 << attempt, seed=42 + attempt)
-            labels = component_labels(graph.filter(F.col("sim") >= threshold), "id", "nbr")
+            links = graph.filter(F.col("sim") >= threshold)
+            labels = component_labels(links, "id", "nbr")
+            full = links.groupBy("id").count().filter(F.col("count") >= k << attempt).select("id")
+            labels = joined_labels(vecs, links, labels, full, int(dims), threshold)
             if audit(vecs, labels, threshold) >= least_recall:
                 break
         sizes = stage(labels.groupBy("root").agg(F.count("*").alias("size")).withColumnRenamed("root", "comp"), "comp-sizes")

@@ -244,6 +244,27 @@ def test_vectors_by_brute_force(spark):
     assert embeddings.near_vectors(df.limit(0)).count() == 0
 
 
+def two_dense_clusters(rng, size, dims=32):
+    """Unit vectors of two clusters, each closer inside than any list reaches, with all cross cosines at 0.9 or more."""
+    a = np.zeros(dims)
+    a[0] = 1.0
+    b = np.zeros(dims)
+    b[0], b[1] = 0.94, np.sqrt(1 - 0.94**2)
+    x = np.vstack([c + 0.08 * (v := rng.normal(size=(size, dims))) / np.linalg.norm(v, axis=1, keepdims=True) for c in (a, b)])
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
+def test_dense_clusters_beside_each_other_are_linked(spark):
+    x = two_dense_clusters(np.random.default_rng(5), 40)
+    s = (x @ x.T >= 0.9) & ~np.eye(80, dtype=bool)
+    top = np.argsort(-(x @ x.T), axis=1)[:, 1:33]
+    assert s[:40, 40:].sum() > 1000 and (top[:40] < 40).all() and (top[40:] >= 40).all()  # no list of 32 crosses
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r.id: r for r in embeddings.near_vectors(df).collect()}
+    assert {r.component_id for r in got.values()} == {0}
+    assert [got[i].n_links for i in range(80)] == s.sum(axis=1).tolist()
+
+
 # --- 9: toxicity ---------------------------------------------------------------------------------------------
 def test_counterfactual_penalty():
     """Identity terms that go with the label by accident must not score alone."""
