@@ -250,8 +250,12 @@ def joined_labels(vecs: DataFrame, links: DataFrame, labels: DataFrame, asked: D
 
 
 def audit(vecs: DataFrame, edges: DataFrame, threshold: float, queries: int = 512) -> float:
-    """Share of the true links of at most ``queries`` vectors (by hash) that lie inside one component of
-    ``edges(id, root)``; each query is compared with every vector."""
+    """Recall of the true links of at most ``queries`` vectors (by hash): a link is found if it lies inside one
+    component of ``edges(id, root)``; each query is compared with every vector.
+
+    Each vector's recall counts once, whatever its number of links, and the lowest mean of the classes of
+    vectors with about as many links (1, 2 to 3, 4 to 7, ...) is returned, so large groups cannot hide small ones.
+    """
     asked = vecs.orderBy(F.xxhash64("id"), "id").limit(queries).toArrow()
     ids, m = asked.column("id").to_numpy(), _matrix(asked.column("v").combine_chunks())
 
@@ -269,7 +273,9 @@ def audit(vecs: DataFrame, edges: DataFrame, threshold: float, queries: int = 51
     lab = edges.select(F.col("id").alias("i"), F.col("root").alias("r1"))
     lab2 = edges.select(F.col("id").alias("j"), F.col("root").alias("r2"))
     hit = F.coalesce((F.col("r1") == F.col("r2")).cast("double"), F.lit(0.0))
-    got = true.join(lab, true.id == F.col("i"), "left").join(lab2, true.nbr == F.col("j"), "left").agg(F.avg(hit)).first()[0]
+    each = true.join(lab, true.id == F.col("i"), "left").join(lab2, true.nbr == F.col("j"), "left").groupBy(true.id).agg(F.avg(hit).alias("recall"), F.count("*").alias("c"))
+    classes = each.groupBy(F.floor(F.log2("c"))).agg(F.avg("recall").alias("recall"))
+    got = classes.agg(F.min("recall")).first()[0]
     return 1.0 if got is None else float(got)
 
 
@@ -282,7 +288,8 @@ def near_vectors(
     lists whose entries all pass the threshold are saturated, and their vectors are compared with all
     others, in blocks, for links to other components.  Inside a component every pair is compared, so its
     link counts are exact.  An audit compares sample vectors with all others; below ``least_recall``
-    the descent is repeated with lists twice as long and more sketches.
+    the descent is repeated with lists twice as long and more sketches, and after the last of
+    ``attempts`` every vector is compared with all others.
 
     Vectors that are NULL, zero or hold NULL or non-finite components link with nothing.  Vectors of
     other lengths than the most common one form graphs of their own.  Rows without an id are left out;
@@ -302,6 +309,8 @@ def near_vectors(
             labels = joined_labels(vecs, links, labels, full, int(dims), threshold)
             if audit(vecs, labels, threshold) >= least_recall:
                 break
+        else:
+            labels = joined_labels(vecs, links, labels, vecs.select("id"), int(dims), threshold)
         sizes = stage(labels.groupBy("root").agg(F.count("*").alias("size")).withColumnRenamed("root", "comp"), "comp-sizes")
         members = labels.withColumnRenamed("root", "comp").join(sizes, "comp").join(vecs, "id")
         links = _linked_weight(members.select("comp", "size", "id", "n", "v"), threshold)

@@ -265,6 +265,33 @@ def test_dense_clusters_beside_each_other_are_linked(spark):
     assert [got[i].n_links for i in range(80)] == s.sum(axis=1).tolist()
 
 
+def skewed_vectors():
+    """A third in one group, and pairs of their own."""
+    rng = np.random.default_rng(6)
+    pairs = rng.normal(size=(40, 32))
+    x = np.vstack([rng.normal(size=32) + 0.02 * rng.normal(size=(40, 32)), pairs, pairs + 0.1 * rng.normal(size=(40, 32))])
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
+def test_audit_sees_small_groups_beside_a_large_one(spark):
+    x = skewed_vectors()
+    vecs = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, v array<double>")
+    labels = spark.createDataFrame([(i, 0) for i in range(40)], "id long, root long")  # all pairs are lost
+    assert embeddings.audit(vecs, labels, 0.9) == 0.0
+    both = labels.unionByName(spark.createDataFrame([(i, 40 + i % 40) for i in range(40, 120)], "id long, root long"))
+    assert embeddings.audit(vecs, both.withColumn("root", F.when(F.col("id") < 40, 0).otherwise(40 + (F.col("id") - 40) % 40)), 0.9) == 1.0
+
+
+def test_failed_audit_is_not_returned(spark, monkeypatch):
+    x = skewed_vectors()
+    s = (x @ x.T >= 0.9) & ~np.eye(len(x), dtype=bool)
+    empty = spark.createDataFrame([], "id long, nbr long, sim double")
+    monkeypatch.setattr(embeddings, "neighbour_graph", lambda *a, **b: empty)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r.id: r for r in embeddings.near_vectors(df, attempts=1).collect()}
+    assert [got[i].n_links for i in range(len(x))] == s.sum(axis=1).tolist()
+
+
 # --- 9: toxicity ---------------------------------------------------------------------------------------------
 def test_counterfactual_penalty():
     """Identity terms that go with the label by accident must not score alone."""
