@@ -11,11 +11,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from spanforest.llm.batches import short_batches
-from spanforest.session import stage
+from spanforest.session import drop_stage, stage
 
 #: Longest gram; 16 bits a symbol, so a gram's packed symbols are its own collision-free 64-bit hash.
 ORDER = 4
-#: Most (language, gram) counts that a model may hold; beyond it the order falls by one.
+#: (language, gram) counts up to which languages share one table; more are fitted and scored in turn.
 MODEL_ROWS = 4_000_000
 #: Share of the training documents that the calibrated rejection may refuse, and its least distance.
 REJECT_SHARE, LEAST_Z = 0.0001, 10.0
@@ -139,9 +139,9 @@ class KneserNey:
         return np.uint64((1 << (16 * n)) - 1)
 
     @classmethod
-    def fit(cls, langs: list[str], counts: list[tuple[np.ndarray, np.ndarray]], order: int) -> KneserNey:
-        """counts: for each language its distinct grams of the highest order with their numbers.
-        Lower orders count the distinct grams that continue to the left, as Kneser and Ney define."""
+    def fit(cls, langs: list[str], counts: list[tuple[np.ndarray, np.ndarray]], order: int, alphabet: int | None = None) -> KneserNey:
+        """counts: for each language its distinct grams of the highest order with their numbers;
+        alphabet: the number of symbols of all languages, if these are not all.  Lower orders count the distinct grams that continue to the left, as Kneser and Ney define."""
         out = cls(langs, order)
         tables = []
         for grams, n in counts:
@@ -150,7 +150,7 @@ class KneserNey:
                 u, c = np.unique(per[k + 1][0] & cls.mask(k), return_counts=True)
                 per[k] = (u, c.astype(np.float64))
             tables.append(per)
-        alphabet = len(np.unique(np.concatenate([t[1][0] for t in tables])))
+        alphabet = alphabet or len(np.unique(np.concatenate([t[1][0] for t in tables])))
         out.unseen = np.full(len(langs), -np.log(alphabet + 1.0), np.float32)
         for k in range(1, order + 1):
             keys = np.unique(np.concatenate([t[k][0] for t in tables]))
@@ -202,29 +202,45 @@ class KneserNey:
         return total / np.maximum(n, 1)[:, None], n
 
 
-def fit_model(train: DataFrame, text_col: str, lang_col: str, model_rows: int = MODEL_ROWS) -> KneserNey | None:
-    """Counts all training texts and builds the model; None if there is nothing to learn from."""
+def fit_models(train: DataFrame, text_col: str, lang_col: str, model_rows: int = MODEL_ROWS) -> Iterator[KneserNey]:
+    """Counts all training texts and builds the models of all languages, in groups by name of at most
+    ``model_rows`` counts (one language at least).  The order is the same at every size, and as a language's
+    figures depend on the others by the common alphabet alone, the grouping has no effect on them."""
     counts = stage(gram_counts(train, text_col, lang_col), "grams")
-    order = ORDER
-    while counts.count() > model_rows:
-        order -= 1
-        if not order:
-            raise ValueError("too many languages or symbols for the model's bound")
-        short = F.col("gram").bitwiseAND(F.lit((1 << (16 * order)) - 1))
-        counts = stage(counts.groupBy("lang", short.alias("gram")).agg(F.sum("n").alias("n")), "grams")
-    table = counts.toArrow()
-    if not table.num_rows:
-        return None
-    lang = np.array(table.column("lang").to_pylist(), object)
-    gram = table.column("gram").to_numpy().view(np.uint64)
-    n = table.column("n").to_numpy()
-    langs = sorted(set(lang))
-    per = []
-    for x in langs:
-        rows = np.flatnonzero(lang == x)
-        rows = rows[np.argsort(gram[rows])]
-        per.append((gram[rows], n[rows]))
-    return KneserNey.fit(langs, per, order)
+    sizes = {r.lang: r.n for r in counts.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    alphabet = counts.select(F.col("gram").bitwiseAND(F.lit((1 << 16) - 1))).distinct().count()
+    groups: list[list[str]] = []
+    room = 0
+    for x in sorted(sizes):
+        if not groups or sizes[x] > room:
+            groups.append([])
+            room = model_rows
+        groups[-1].append(x)
+        room -= sizes[x]
+    for langs in groups:
+        table = counts.filter(F.col("lang").isin(langs)).toArrow()
+        lang = np.array(table.column("lang").to_pylist(), object)
+        gram = table.column("gram").to_numpy().view(np.uint64)
+        n = table.column("n").to_numpy()
+        del table
+        per = []
+        for x in langs:
+            rows = np.flatnonzero(lang == x)
+            rows = rows[np.argsort(gram[rows])]
+            per.append((gram[rows], n[rows]))
+        yield KneserNey.fit(langs, per, ORDER, alphabet)
+    drop_stage(counts)
+
+
+def _better(first: DataFrame, second: DataFrame) -> DataFrame:
+    """Joins the results of two groups of languages; rows that repeat id and text have equal results."""
+    one = second.dropDuplicates(["id", "h"]).select(F.col("id").alias("i2"), F.col("h").alias("h2"), F.col("lang").alias("l2"), F.col("low").alias("e2"), F.col("total").alias("t2"))
+    both = first.join(one, F.col("id").eqNullSafe(F.col("i2")) & (F.col("h") == F.col("h2")))
+    symbols = F.least("n_symbols", F.lit(20))
+    low = F.least("low", "e2")
+    lang = F.when(F.col("e2") < F.col("low"), F.col("l2")).otherwise(F.col("lang"))  # ties: the first by name
+    total = F.col("total") * F.exp((low - F.col("low")) * symbols) + F.col("t2") * F.exp((low - F.col("e2")) * symbols)
+    return both.select("id", "h", lang.alias("lang"), low.alias("low"), total.alias("total"), "n_symbols")
 
 
 def predict_languages(
@@ -234,6 +250,7 @@ def predict_languages(
     text_col: str = "text",
     lang_col: str = "lang",
     reject_share: float = REJECT_SHARE,
+    model_rows: int = MODEL_ROWS,
 ) -> DataFrame:
     """``(id, lang_pred, score, cross_entropy, n_symbols, rejected)`` for each row of ``docs``.
 
@@ -246,38 +263,46 @@ def predict_languages(
     are ``und``.  Rows that repeat an id repeat the result; an empty table gives an empty result.
     """
     spark = docs.sparkSession
-    with short_batches(spark):
-        model = fit_model(train, text_col, lang_col)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t"))
-    if model is None:
-        return rows.select("id", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("cross_entropy"), F.lit(0).cast("long").alias("n_symbols"), F.lit(True).alias("rejected"))
-    shared = spark.sparkContext.broadcast(model)
-    schema = "id long, lang_pred string, score double, cross_entropy double, n_symbols long"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m: KneserNey = shared.value
-        names = np.array(m.langs, object)
-        for b in batches:
-            ce, n = m.cross_entropy((t.as_py() for t in b.column(1)), b.num_rows)
-            best = ce.argmin(axis=1)
-            low = ce[np.arange(len(best)), best] if len(best) else np.zeros(0)
-            share = 1 / np.exp(-(ce - low[:, None]) * np.minimum(n, 20)[:, None]).sum(axis=1)
-            none = n == 0
-            yield pa.RecordBatch.from_arrays(
-                [
-                    b.column(0),
-                    pa.array(np.where(none, "und", names[best]) if len(best) else [], pa.string()),
-                    pa.array(np.where(none, 0.0, share)),
-                    pa.array(low, mask=none),
-                    pa.array(n),
-                ],
-                names=["id", "lang_pred", "score", "cross_entropy", "n_symbols"],
-            )
-        pa.default_memory_pool().release_unused()  # an idle worker outlives its task
-
+    # low: the lowest cross-entropy so far, its language, and the likelihoods' sum relative to it
+    schema = "id long, h long, lang string, low double, total double, n_symbols long"
+    texts = rows.select("id", "t", F.xxhash64("t").alias("h"))
+    best: DataFrame | None = None
     with short_batches(spark):
-        scored = stage(rows.mapInArrow(run, schema), "languages")
-    shared.destroy()
+        for model in fit_models(train, text_col, lang_col, model_rows):
+            shared = spark.sparkContext.broadcast(model)
+
+            def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+                m: KneserNey = shared.value
+                names = np.array(m.langs, object)
+                for b in batches:
+                    ce, n = m.cross_entropy((t.as_py() for t in b.column(1)), b.num_rows)
+                    best = ce.argmin(axis=1)
+                    low = ce[np.arange(len(best)), best] if len(best) else np.zeros(0)
+                    total = np.exp(-(ce - low[:, None]) * np.minimum(n, 20)[:, None]).sum(axis=1)
+                    yield pa.RecordBatch.from_arrays(
+                        [b.column(0), b.column(2), pa.array(names[best] if len(best) else [], pa.string()), pa.array(low), pa.array(total), pa.array(n)],
+                        names=["id", "h", "lang", "low", "total", "n_symbols"],
+                    )
+                pa.default_memory_pool().release_unused()  # an idle worker outlives its task
+
+            found = stage(texts.mapInArrow(run, schema), "languages")
+            shared.destroy()
+            if best is not None:
+                found, old = stage(_better(best, found), "languages"), (best, found)
+                for x in old:
+                    drop_stage(x)
+            best = found
+    if best is None:
+        return rows.select("id", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(None).cast("double").alias("cross_entropy"), F.lit(0).cast("long").alias("n_symbols"), F.lit(True).alias("rejected"))
+    none = F.col("n_symbols") == 0
+    scored = best.select(
+        "id",
+        F.when(none, "und").otherwise(F.col("lang")).alias("lang_pred"),
+        F.when(none, 0.0).otherwise(1 / F.col("total")).alias("score"),
+        F.when(~none, F.col("low")).alias("cross_entropy"),
+        "n_symbols",
+    )
     truth = train.select(F.col(id_col).cast("long").alias("id"), F.col(lang_col).cast("string").alias("truth")).filter("truth is not null")
     good = scored.join(truth, "id").filter("lang_pred = truth")
     good = stage(good.select("lang_pred", F.col("cross_entropy").alias("e"), F.col("n_symbols").cast("double").alias("n")), "calibration")

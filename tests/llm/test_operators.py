@@ -56,6 +56,18 @@ def test_language_edge_cases(spark, docs):
     assert langid.predict_languages(docs.limit(0), train).count() == 0
 
 
+def test_language_is_alike_at_every_model_size(spark):
+    """More counts than one table takes give the same order, languages, scores and rejections."""
+    real = spark.read.parquet(f"{SF}/documents.parquet")
+    one, many = (
+        {r.id: r for r in langid.predict_languages(real, real.filter("lang is not null"), model_rows=n).collect()} for n in (langid.MODEL_ROWS, 1)
+    )
+    assert len(one) == real.count() and set(one) == set(many)
+    for i, r in one.items():
+        assert (r.lang_pred, r.n_symbols, r.rejected) == (many[i].lang_pred, many[i].n_symbols, many[i].rejected)
+        assert (r.score, r.cross_entropy or 0) == pytest.approx((many[i].score, many[i].cross_entropy or 0))
+
+
 def test_language_held_out_accuracy(spark):
     """Every document whose fold the models never saw, against its label."""
     from spanforest.llm import queries
