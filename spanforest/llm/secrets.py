@@ -15,6 +15,8 @@ _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 #: Added by the ownership method: long tokens with a digit, an upper and a lower letter.
 MIXED = r"[A-Za-z0-9_-]{20,}+"
 
+#: Repositories of one owner up to which a value still looks live; examples are copied to more.
+MAX_REPOS = 4
 _BLOCK = 256
 _SPAN = "array<struct<start:bigint,rank:int,end:bigint,value:string>>"
 
@@ -96,15 +98,16 @@ def secret_spans(
     owner_col: str = "source",
     repo_col: str = "doc_id",
     max_owners: int = 1,
+    max_repos: int = MAX_REPOS,
 ) -> DataFrame:
     """Secrets per document, with how many owners and repositories hold each value.
 
     Returns ``(id, n_assign, n_access, n_hex, base_sha256, spans, n_live, n_copied)``.  Base spans are
     always kept.  Values of all candidates are hashed and counted over the whole corpus by distinct
     repositories and owners (a distinct with partial aggregation, then two counts, so a value that
-    a third of all rows hold is never gathered).  A value of at most ``max_owners`` owners counts as
-    live-looking: its ``mixed`` spans are added.  A value of more owners is a copied example.  A NULL
-    owner or repository counts as one of its own.
+    a third of all rows hold is never gathered).  A value of at most ``max_owners`` owners and
+    ``max_repos`` repositories counts as live-looking: its ``mixed`` spans are added.  A value of more
+    owners or repositories is a copied example.  A NULL owner or repository counts as one of its own.
 
     NULL text counts as empty.  Rows that repeat id and text repeat the result.  An empty table
     gives an empty result.  Only the columns named by the parameters are read.
@@ -131,7 +134,7 @@ def secret_spans(
         .groupBy("value")
         .agg(F.count("*").alias("owners"), F.sum("repos").alias("repos"))
     )
-    live = stage(owned.filter(F.col("owners") <= max_owners).select("value"), "live")
+    live = stage(owned.filter((F.col("owners") <= max_owners) & (F.col("repos") <= max_repos)).select("value"), "live")
     marks = (
         rows.select("id", "h1", F.col("s.value").alias("value"))
         .distinct()

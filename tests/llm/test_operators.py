@@ -375,3 +375,13 @@ def test_ownership_separates_examples_from_live_values(spark):
     df = spark.createDataFrame([(1, f"see {live}", "a"), (2, f"see {copied}", "a"), (3, f"see {copied}", "b")], "doc_id long, text string, source string")
     got = {r.id: (r.spans, r.n_live, r.n_copied) for r in secrets.secret_spans(df).collect()}
     assert got == {1: ("mixed:4:28", 1, 0), 2: ("", 0, 1), 3: ("", 0, 1)}
+
+
+def test_a_value_copied_inside_one_owner_is_an_example(spark):
+    copied, reused = "Xy2" * 8, "Ab1" * 8
+    n = secrets.MAX_REPOS
+    rows = [(i, f"see {copied}", "hot") for i in range(n + 1)] + [(100 + i, f"see {reused}", "hot") for i in range(n)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = {r.id: (r.spans, r.n_live, r.n_copied) for r in secrets.secret_spans(df).collect()}
+    assert all(got[i] == ("", 0, 1) for i in range(n + 1))
+    assert all(got[100 + i] == ("mixed:4:28", 1, 0) for i in range(n))
