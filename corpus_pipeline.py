@@ -45,7 +45,7 @@ def benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Packs what is left into training sequences."""
-    return packing.pack(docs, tokenizer_path(PACKING_TOKENIZER))
+    return packing.pack(docs, tokenizer_path(PACKING_TOKENIZER), added_tokens=True)
 
 
 STAGES = [

@@ -36,10 +36,11 @@ class WordEncoder:
 
     The tokenizer's own pattern splits normalised text into words that it encodes independently,
     so each distinct word is encoded once and kept; new words of some texts go to the library in one
-    call and come apart again at the end-of-word pieces.
+    call and come apart again at the end-of-word pieces.  With ``added_tokens`` the literal strings of
+    added tokens are found first, as the loaded tokenizer does; else they are ordinary text.
     """
 
-    def __init__(self, path: str) -> None:
+    def __init__(self, path: str, added_tokens: bool = False) -> None:
         from tokenizers import Tokenizer
 
         spec = json.load(open(path, encoding="utf-8"))
@@ -57,6 +58,12 @@ class WordEncoder:
         self.ends = np.zeros(max(vocab.values()) + 1, bool)
         self.ends[[i for w, i in vocab.items() if w.endswith(suffix)]] = True
         self.known: dict[str, bytes] = {}
+        added = spec["added_tokens"] if added_tokens else []
+        if any(a[k] for a in added for k in ("single_word", "lstrip", "rstrip", "normalized")):
+            raise ValueError("an added token is not matched as a literal string of the raw text")
+        self.added = {a["content"]: np.array([a["id"]], dtype="<u4").tobytes() for a in added}
+        # at one place the longest string wins
+        self.cut = re.compile("(" + "|".join(re.escape(x) for x in sorted(self.added, key=len, reverse=True)) + ")").split if added else None
 
     def _ids(self, text: str) -> np.ndarray:
         return np.array(self.plain.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype="<u4")
@@ -84,6 +91,13 @@ class WordEncoder:
 
     def encode_some(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of texts that together fit memory several times."""
+        if self.cut and any(x in t for t in texts for x in self.added):
+            parts = [self.cut(t) for t in texts]  # stretches of text with an added token between each two
+            words = iter(self._encode_words([x for p in parts for x in p[::2]]))
+            return [b"".join(self.added[x] if i % 2 else next(words) for i, x in enumerate(p)) for p in parts]
+        return self._encode_words(texts)
+
+    def _encode_words(self, texts: list[str]) -> list[bytes]:
         split = [self._split(t) for t in texts]
         if len(self.known) > _CACHE:
             self.known.clear()
@@ -124,9 +138,9 @@ class WordEncoder:
 
 
 @lru_cache(maxsize=2)
-def encoder_of(path: str) -> WordEncoder:
+def encoder_of(path: str, added_tokens: bool = False) -> WordEncoder:
     """One encoder per tokenizer and worker process: its words stay known from task to task."""
-    return WordEncoder(path)
+    return WordEncoder(path, added_tokens)
 
 
 def cut_lengths(n: int, size: int) -> list[int]:
@@ -142,11 +156,11 @@ def cut_lengths(n: int, size: int) -> list[int]:
     return [*out, rest] if rest else out
 
 
-def document_pieces(docs: DataFrame, tokenizer_path: str, id_col: str, text_col: str, size: int, end_id: int) -> DataFrame:
+def document_pieces(docs: DataFrame, tokenizer_path: str, id_col: str, text_col: str, size: int, end_id: int, added_tokens: bool = False) -> DataFrame:
     """One row per piece of each document, with the checksum of its ids.  One map, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, salt = encoder_of(tokenizer_path), 0
+        encoder, salt = encoder_of(tokenizer_path, added_tokens), 0
         last = np.array([end_id], dtype="<u4").tobytes()
         for b in batches:
             rows: list[tuple] = []
@@ -171,6 +185,7 @@ def pack(
     size: int = 2048,
     end_id: int = 1,
     bucket_pieces: int = BUCKET_PIECES,
+    added_tokens: bool = False,
 ) -> DataFrame:
     """Pieces of all documents with ``sequence_id`` and ``offset`` in sequences of ``size`` tokens.
 
@@ -180,7 +195,8 @@ def pack(
     the unfilled bins of all buckets are packed again in fewer buckets, until one is left.  Its last
     bins are split into power-of-two sequences (cut pieces) or filled in order (remainders).
 
-    NULL text is empty and gives the end id alone.  Rows that repeat an id are documents of their own.
+    With ``added_tokens`` the strings of added tokens inside a text give their own ids.  NULL text is
+    empty and gives the end id alone.  Rows that repeat an id are documents of their own.
     An empty table gives an empty result.  Further columns are ignored.
     """
     if size & (size - 1) or size < 2 * SMALLEST_CUT:
@@ -189,7 +205,7 @@ def pack(
     classes = [w for w in (2**i for i in range(int(np.log2(size)))) if w >= SMALLEST_CUT] + list(range(TAIL_STEP, SMALLEST_CUT + 1, TAIL_STEP))
     bucket_pieces = max(bucket_pieces, 2 * sum(size // w for w in classes))
     with short_batches(docs.sparkSession):
-        left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id), "pieces")
+        left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id, added_tokens), "pieces")
     width = F.when(F.col("length") >= SMALLEST_CUT, F.col("length")).otherwise(F.ceil(F.col("length") / TAIL_STEP) * TAIL_STEP)
     base = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"]
     done: list[DataFrame] = []

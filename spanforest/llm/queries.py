@@ -44,7 +44,7 @@ def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(_table(spark, sf_dir, "documents"), tokenizer_path(PACKING_TOKENIZER))
+    return packing.pack(_table(spark, sf_dir, "documents"), tokenizer_path(PACKING_TOKENIZER), added_tokens=True)
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -147,6 +147,23 @@ def test_packing_is_exact(spark, docs, size):
     assert packing.pack(docs.limit(0), path).count() == 0
 
 
+def test_packing_query_gives_ids_of_the_tokenizer_as_loaded(spark, tmp_path):
+    from tokenizers import Tokenizer
+
+    from spanforest.llm import queries
+
+    tok = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    texts = ["a b <|endoftext|> c", "x<|endoftext|><|startoftext|>Y <|ENDOFTEXT|>", "<|endoftext|>", "é<|endoftext|", "no token", "日本<|startoftext|> İΣ", "it<|endoftext|>'s", "w " * 600_000 + "<|endoftext|>" + " v" * 10]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    per = {}
+    for r in queries.op4_packing(spark, str(tmp_path)).collect():
+        per.setdefault(r.doc_id, []).append(r)
+    for i, t in enumerate(texts):
+        ids = np.array([*tok.encode(t, add_special_tokens=False).ids, 1], "<u4")
+        for r in per[i]:
+            assert r.doc_tokens == len(ids) and r.ids_crc32 == zlib.crc32(ids[r.start : r.start + r.length].tobytes()), t[:40]
+
+
 # --- 5: SimHash ----------------------------------------------------------------------------------------------
 def simple_fingerprint(text):
     w = re.findall(rb"[^\x20\x09-\x0d]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), (text or "").encode()))
