@@ -22,6 +22,15 @@ IDENTITY_GROUPS = (
     ("disabled", "blind", "deaf", "old", "young"),
     ("frauen", "männer"), ("femmes", "hommes"), ("mujeres", "hombres"),
 )
+#: Inflected forms, swapped like the terms.
+INFLECTED_GROUPS = (
+    ("woman", "man", "girl", "boy"), ("females", "males"),
+    ("blacks", "whites", "asians", "africans", "europeans", "latinos", "arabs"),
+    ("muslims", "christians", "jews", "hindus", "buddhists", "atheists"),
+    ("gays", "lesbians", "straights", "bisexuals", "transgenders"),
+    ("immigrants", "refugees", "foreigners", "citizens"),
+    ("frau", "mann"), ("femme", "homme"), ("mujer", "hombre"),
+)
 #: Most labelled rows that the classifier is fitted on (chosen by hash), and its hash space.
 SAMPLE_ROWS, BUCKETS = 20_000, 1 << 18
 PREFIXES = (5, 6, 7)
@@ -72,12 +81,10 @@ class Classifier:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def swap_penalty(rows: list[np.ndarray], groups=IDENTITY_GROUPS) -> list[tuple[int, int, float]]:
-    """(term, other, weight): how often a labelled text would be swapped from one term to another."""
-    has = {}
-    for g in groups:
-        for w in g:
-            has.setdefault(_bucket(w), 0)
+def swap_penalty(rows: list[np.ndarray], groups=IDENTITY_GROUPS + INFLECTED_GROUPS) -> list[tuple[tuple[int, ...], tuple[int, ...], float]]:
+    """(term's features, other's features, weight): how often a labelled text would be swapped from one
+    term to another, and all features, word and beginnings, that go and come by it."""
+    has = {_bucket(w): 0 for g in groups for w in g}
     for r in rows:
         for b in r:
             if int(b) in has:
@@ -85,7 +92,7 @@ def swap_penalty(rows: list[np.ndarray], groups=IDENTITY_GROUPS) -> list[tuple[i
     out = []
     for g in groups:
         for a, b in itertools.permutations(g, 2):
-            out.append((_bucket(a), _bucket(b), (1.0 + has[_bucket(a)]) / (len(g) - 1)))
+            out.append((_features(a), _features(b), (1.0 + has[_bucket(a)]) / (len(g) - 1)))
     return out
 
 
@@ -111,13 +118,18 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, swap_weight: float = 1.0, l2
     noise = 2.5 * np.sqrt(1 / (df1 + 0.5) + 1 / (df0 + 0.5))
     scale = np.sign(ratio) * np.maximum(np.abs(ratio) - noise, 0.0) * (seen >= 3)
     pairs = swap_penalty(rows)
-    used = np.unique(np.r_[np.flatnonzero(scale), [p[0] for p in pairs]])
-    scale[[p[0] for p in pairs]] = np.where(scale[[p[0] for p in pairs]] == 0, 0.1, scale[[p[0] for p in pairs]])
+    terms = [p[0][0] for p in pairs]
+    scale[terms] = np.where(scale[terms] == 0, 0.1, scale[terms])
+    swapped = np.unique(np.concatenate([p[0] for p in pairs]))
+    used = np.unique(np.r_[np.flatnonzero(scale), swapped])
     local = np.full(BUCKETS, -1)
     local[used] = np.arange(len(used))
     keep = local[flat] >= 0
     f, o, s = local[flat[keep]], owner[keep], scale[used]
-    pa_, pb_, pw = (np.array(x) for x in zip(*[(local[a], local[b], c) for a, b, c in pairs]))
+    # features that a swap takes away (+1) and brings (-1), laid end to end with their pair
+    sides = [(i, x, sign) for i, (a, b, _) in enumerate(pairs) for side, sign in ((a, 1.0), (b, -1.0)) for x in side]
+    at, pf, sign = (np.array(x) for x in zip(*sides))
+    pf, pw = local[pf], np.array([p[2] for p in pairs])
     v, bias = np.full(len(used), 0.5), float(np.log(pos / (n - pos)))
     m, q, mb, qb = np.zeros_like(v), np.zeros_like(v), 0.0, 0.0
     for t in range(1, rounds + 1):
@@ -125,8 +137,8 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, swap_weight: float = 1.0, l2
         z = np.bincount(o, w[f], n) + bias
         e = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - y
         gw = np.bincount(f, e[o], len(used)) / n
-        change = w[pa_] - w[pb_]
-        gw += swap_weight / n * (np.bincount(pa_, pw * change, len(used)) - np.bincount(pb_, pw * change, len(used)))
+        change = np.bincount(at, sign * w[pf], len(pw))
+        gw += swap_weight / n * np.bincount(pf, sign * (pw * change)[at], len(used))
         g, gb = gw * s + l2 / n * v, e.mean()
         m, q = 0.9 * m + 0.1 * g, 0.99 * q + 0.01 * g * g
         mb, qb = 0.9 * mb + 0.1 * gb, 0.99 * qb + 0.01 * gb * gb

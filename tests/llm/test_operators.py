@@ -339,6 +339,21 @@ def test_counterfactual_penalty():
     assert one.score(neutral) < 0.5
 
 
+@pytest.mark.parametrize("term,other", [("immigrant", "citizen"), ("immigrants", "citizens"), ("transgender", "straight")])
+def test_swaps_cost_by_all_features(term, other):
+    """At the production weight, beginnings of a term carry no weight past the penalty."""
+    rnd = random.Random(0)
+    fill = [f"w{a}{b}" for a in "abcdef" for b in "ghijklmn"]
+    w, rows, y = toxicity.Words(), [], []
+    for i in range(600):
+        bad = i % 4 == 0
+        rows.append(w(" ".join(rnd.choices(fill, k=20) + ["horrid"] * bad + [term] * (bad and rnd.random() < 0.7) + [other] * (not bad and rnd.random() < 0.3))))
+        y.append(int(bad))
+    m = toxicity.fit(rows, np.array(y))
+    assert abs(m.weights[w(term)].sum() - m.weights[w(other)].sum()) < 0.5
+    assert m.score(w(f"wag {term}")) < 0.5 < m.score(w("wag horrid"))
+
+
 def test_toxicity_edge_cases(spark, docs):
     labels = spark.createDataFrame([(4, 1), (5, 0), (6, 0), (None, 1), (7, None)], "doc_id long, toxic int")
     m = toxicity.fit_toxicity(docs, labels, "doc_id", "text", "toxic")
