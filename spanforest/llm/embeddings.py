@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window as W, functions as F
 
+from spanforest.llm.secrets import let
 from spanforest.operators.components import component_labels
 from spanforest.session import drop_stage, stage
 
@@ -21,10 +22,12 @@ def unit_vectors(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     """``(id, v)`` with v of unit length in double precision, or NULL if a vector can have no link."""
     v = F.col(vec_col).cast("array<double>")
     bad = v.isNull() | F.exists(v, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == F.lit(float("inf"))))
-    peak = F.array_max(F.transform(v, F.abs))
-    scaled = F.transform(v, lambda x: x / peak)  # keeps squares of extreme components finite
-    norm = F.sqrt(F.aggregate(scaled, F.lit(0.0), lambda s, x: s + x * x))
-    return vectors.select(F.col(id_col).cast("long").alias("id"), F.when(~bad & (peak > 0), F.transform(scaled, lambda x: x / norm)).alias("v"))
+    # each figure of a whole vector is bound once: a lambda would compute it again for every component
+    scale = lambda a, by: let(by(a), lambda d: F.when(d > 0, F.transform(a, lambda x: x / d)))
+    peak = lambda a: F.array_max(F.transform(a, F.abs))  # noqa: E731  keeps squares of extreme components finite
+    norm = lambda a: F.sqrt(F.aggregate(a, F.lit(0.0), lambda s, x: s + x * x))
+    unit = let(F.when(~bad, v), lambda a: let(scale(a, peak), lambda b: scale(b, norm)))
+    return vectors.select(F.col(id_col).cast("long").alias("id"), unit.alias("v"))
 
 
 def _matrix(column: pa.Array) -> np.ndarray:

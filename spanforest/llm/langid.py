@@ -17,8 +17,11 @@ from spanforest.session import drop_stage, stage
 ORDER = 4
 #: (language, gram) counts up to which languages share one table; more are fitted and scored in turn.
 MODEL_ROWS = 4_000_000
-#: Share of the training documents that the calibrated rejection may refuse, and its least distance.
-REJECT_SHARE, LEAST_Z = 0.0001, 10.0
+#: Share of documents in a known language that the calibrated rejection may refuse.
+REJECT_SHARE = 1e-6
+#: One in so many training documents calibrates the rejection and is not counted, in languages of
+#: at least ``CALIBRATED_FROM`` training documents; languages of fewer are counted whole and never rejected.
+CALIBRATION_FOLD, CALIBRATED_FROM = 16, 160
 _SLICE = 1 << 20
 #: Symbols scored at a time, and grams that a counting task holds before it merges them.
 _BATCH = 1 << 18
@@ -240,7 +243,29 @@ def _better(first: DataFrame, second: DataFrame) -> DataFrame:
     low = F.least("low", "e2")
     lang = F.when(F.col("e2") < F.col("low"), F.col("l2")).otherwise(F.col("lang"))  # ties: the first by name
     total = F.col("total") * F.exp((low - F.col("low")) * symbols) + F.col("t2") * F.exp((low - F.col("e2")) * symbols)
-    return both.select("id", "h", lang.alias("lang"), low.alias("low"), total.alias("total"), "n_symbols")
+    return both.select("id", "h", "truth", lang.alias("lang"), low.alias("low"), total.alias("total"), "n_symbols")
+
+
+def calibration_split(train: DataFrame, text_col: str, lang_col: str) -> tuple[DataFrame, DataFrame]:
+    """Training documents to count, and those that calibrate the rejection instead."""
+    lang = F.col(lang_col).cast("string")
+    sizes = train.filter(lang.isNotNull() & F.col(text_col).isNotNull()).groupBy(lang.alias("l")).agg(F.count("*").alias("n"))
+    large = [r.l for r in sizes.filter(F.col("n") >= CALIBRATED_FROM).collect()]  # languages
+    held = F.coalesce(lang.isin(large) & (F.pmod(F.xxhash64(F.lit("calibrate"), F.col(text_col)), F.lit(CALIBRATION_FOLD)) == 0), F.lit(False))
+    return train.filter(~held), train.filter(held)
+
+
+def rejection_limit(distances: DataFrame, share: float) -> float | None:
+    """The distance that ``share`` of documents exceed, from ``distances(z)`` of known ones.
+
+    Beyond their 90th percentile distances are taken to fall off exponentially by their mean excess, so the
+    limit goes past the largest one seen and means the same for few documents as for many.
+    """
+    high = distances.agg(F.percentile_approx("z", 0.9, 10_000)).first()[0]
+    if high is None:
+        return None
+    excess = distances.filter(F.col("z") > high).agg(F.avg(F.col("z") - high)).first()[0] or 1.0
+    return float(high + excess * np.log(0.1 / share))
 
 
 def predict_languages(
@@ -256,20 +281,24 @@ def predict_languages(
 
     The language of lowest cross-entropy per symbol wins (ties: the first by name); ``score`` is its share
     of the likelihood over at most 20 symbols.  A text that is NULL or has no letter is ``und`` with
-    score 0, and rejected.  Rejection is calibrated on ``train``: the spread of cross-entropies of
-    correctly predicted training documents is modelled per language as a + b / n symbols, and a document
-    is rejected beyond as many deviations as at most ``reject_share`` of the training documents
-    exceed (10 at least).  Statistics cover all training documents.  Without any training text all rows
-    are ``und``.  Rows that repeat an id repeat the result; an empty table gives an empty result.
+    score 0, and rejected.  Rejection is calibrated on a part of ``train`` that the models are not counted
+    from: the spread of cross-entropies of its correctly predicted documents is modelled per language as
+    a + b / n symbols, and a document is rejected beyond as many deviations as ``reject_share`` of them are
+    expected to exceed.  Counts and spreads cover all training documents.  Without any training text all
+    rows are ``und``.  Rows that repeat an id repeat the result; an empty table gives an empty result.
     """
     spark = docs.sparkSession
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t"))
-    # low: the lowest cross-entropy so far, its language, and the likelihoods' sum relative to it
-    schema = "id long, h long, lang string, low double, total double, n_symbols long"
-    texts = rows.select("id", "t", F.xxhash64("t").alias("h"))
+    counted, held = calibration_split(train, text_col, lang_col)
+    take = lambda d, truth: d.select(
+        F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t"), F.xxhash64(F.col(text_col).cast("string")).alias("h"), truth.cast("string").alias("truth")
+    )
+    rows = take(docs, F.lit(None))
+    texts = rows.unionByName(take(held, F.col(lang_col)))
+    # low: the lowest cross-entropy so far, its language, and the likelihoods' sum relative to it; truth: of rows that calibrate
+    schema = "id long, h long, truth string, lang string, low double, total double, n_symbols long"
     best: DataFrame | None = None
     with short_batches(spark):
-        for model in fit_models(train, text_col, lang_col, model_rows):
+        for model in fit_models(counted, text_col, lang_col, model_rows):
             shared = spark.sparkContext.broadcast(model)
 
             def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -281,8 +310,8 @@ def predict_languages(
                     low = ce[np.arange(len(best)), best] if len(best) else np.zeros(0)
                     total = np.exp(-(ce - low[:, None]) * np.minimum(n, 20)[:, None]).sum(axis=1)
                     yield pa.RecordBatch.from_arrays(
-                        [b.column(0), b.column(2), pa.array(names[best] if len(best) else [], pa.string()), pa.array(low), pa.array(total), pa.array(n)],
-                        names=["id", "h", "lang", "low", "total", "n_symbols"],
+                        [b.column(0), b.column(2), b.column(3), pa.array(names[best] if len(best) else [], pa.string()), pa.array(low), pa.array(total), pa.array(n)],
+                        names=["id", "h", "truth", "lang", "low", "total", "n_symbols"],
                     )
                 pa.default_memory_pool().release_unused()  # an idle worker outlives its task
 
@@ -298,14 +327,14 @@ def predict_languages(
     none = F.col("n_symbols") == 0
     scored = best.select(
         "id",
+        "truth",
         F.when(none, "und").otherwise(F.col("lang")).alias("lang_pred"),
         F.when(none, 0.0).otherwise(1 / F.col("total")).alias("score"),
         F.when(~none, F.col("low")).alias("cross_entropy"),
         "n_symbols",
     )
-    truth = train.select(F.col(id_col).cast("long").alias("id"), F.col(lang_col).cast("string").alias("truth")).filter("truth is not null")
-    good = scored.join(truth, "id").filter("lang_pred = truth")
-    good = stage(good.select("lang_pred", F.col("cross_entropy").alias("e"), F.col("n_symbols").cast("double").alias("n")), "calibration")
+    good = scored.filter("lang_pred = truth")
+    good = good.select("lang_pred", F.col("cross_entropy").alias("e"), F.col("n_symbols").cast("double").alias("n"))
     mean = good.groupBy("lang_pred").agg((F.sum(F.col("e") * F.col("n")) / F.sum("n")).alias("mu"))
     r = F.pow(F.col("e") - F.col("mu"), 2)
     moments = (
@@ -317,15 +346,14 @@ def predict_languages(
     fits = []
     for q in moments:
         det = q.c * q.xx - q.x * q.x
-        b = max((q.c * q.xy - q.x * q.y) / det, 0.0) if det > 1e-12 else 0.0
+        # documents of one length tell nothing of others: all their spread then counts as that of short texts
+        b = max((q.c * q.xy - q.x * q.y) / det, 0.0) if det > 1e-9 * q.c * q.xx else q.y / q.x
         a = max((q.y - b * q.x) / q.c, 1e-6)
         fits.append((q.lang_pred, float(q.mu), float(a), float(max(b, 1e-6))))
     fit = F.broadcast(spark.createDataFrame(fits, "lang_pred string, mu double, a double, b double"))
-    z = (F.col("e") - F.col("mu")) / F.sqrt(F.col("a") + F.col("b") / F.col("n"))
-    far = good.join(fit, "lang_pred").agg(F.percentile_approx(z, 1 - reject_share, 100_000)).first()[0]
-    limit = max(LEAST_Z, far or 0.0)
-    own = (F.col("cross_entropy") - F.col("mu")) / F.sqrt(F.col("a") + F.col("b") / F.col("n_symbols"))
-    return scored.join(fit, "lang_pred", "left").select(
-        "id", "lang_pred", "score", "cross_entropy", "n_symbols",
-        ((F.col("lang_pred") == "und") | F.coalesce(own > limit, F.lit(False))).alias("rejected"),
+    far = lambda e, n: (F.col(e) - F.col("mu")) / F.sqrt(F.col("a") + F.col("b") / F.col(n))
+    limit = rejection_limit(good.join(fit, "lang_pred").select(far("e", "n").alias("z")), reject_share)
+    beyond = far("cross_entropy", "n_symbols") > limit if limit is not None else F.lit(False)
+    return scored.filter("truth is null").join(fit, "lang_pred", "left").select(
+        "id", "lang_pred", "score", "cross_entropy", "n_symbols", ((F.col("lang_pred") == "und") | F.coalesce(beyond, F.lit(False))).alias("rejected")
     )

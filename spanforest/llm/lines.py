@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window as W, functions as F
 
+from spanforest.graph import dense_ids
 from spanforest.session import drop_stage, stage
 
 #: A repeated run of lines is deleted from this many words on.
@@ -18,11 +19,13 @@ def _words(line):
     return F.when(t == "", 0).otherwise(F.length(t) - F.length(F.replace(t, F.lit(" "), F.lit(""))) + 1)
 
 
-def line_positions(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, int]:
-    """``(pos, h1, h2, words)`` of lines that occur more than once, and the bits of a line number.
+def line_positions(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, int, DataFrame | None]:
+    """``(pos, h1, h2, words)`` of lines that occur more than once, the bits of a line number, and
+    ``(number, id)`` of documents where positions are made of numbers in place of ids.
 
     ``pos`` orders all lines of the corpus: the document id, then the line number.  Lines are identified
-    by two 64-bit hashes.  A line that occurs once cannot be in a repeated run; it only separates.
+    by two 64-bit hashes.  A line that occurs once cannot be in a repeated run; it only separates.  Ids that
+    leave no room for line numbers in 63 bits are replaced by their rank, which keeps their order.
     """
     lines = F.split(F.col(text_col).cast("string"), "\n")
     keyed = docs.filter(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), lines.alias("lines"))
@@ -32,18 +35,19 @@ def line_positions(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFra
     flat = stage(flat, "lines")
     seen = flat.agg(F.max("no"), F.max("id"), F.min("id")).first()
     bits = (int(seen[0] or 0) + 1).bit_length()  # the position after a document's last line is nobody's
-    if max(abs(seen[1] or 0), abs(seen[2] or 0)).bit_length() + bits > 62:
-        raise ValueError("document ids and line numbers do not fit 63 bits together")
     again = stage(flat.groupBy("h1", "h2").agg(F.count("*").alias("n")).filter("n > 1").select("h1", "h2"), "lines-again")
+    held, numbers = flat.join(again, ["h1", "h2"], "left_semi"), None
+    if max(abs(seen[1] or 0), abs(seen[2] or 0)).bit_length() + bits > 62:
+        numbers = stage(dense_ids(flat.select("id").distinct(), "id", "number").select("number", "id"), "document-numbers")
+        held = held.join(numbers, "id").drop("id").withColumnRenamed("number", "id")
     pos = F.col("id") * (1 << bits) + F.col("no")
-    held = flat.join(again, ["h1", "h2"], "left_semi").select(pos.alias("pos"), "h1", "h2", "words")
     # rows that repeat an id repeat its positions: one of them stands for all
-    repeated = stage(held, "repeated-lines")
+    repeated = stage(held.select(pos.alias("pos"), "h1", "h2", "words"), "repeated-lines")
     if repeated.groupBy("pos").agg(F.count("*").alias("n")).filter("n > 1").limit(1).count():
         once = repeated.groupBy("pos").agg(F.min(F.struct("h1", "h2", "words")).alias("s"))
         repeated = stage(once.select("pos", "s.h1", "s.h2", "s.words"), "repeated-lines")
     drop_stage(flat)
-    return repeated, bits
+    return repeated, bits, numbers
 
 
 def _named(rows: DataFrame, keys: list[str]) -> DataFrame:
@@ -123,7 +127,7 @@ def deleted_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     A line goes if some run of lines that holds it, of ``min_words`` words or more in all, has an earlier
     copy (in order of document id and line).  The first copy of every run so stays.
     """
-    lines, bits = line_positions(docs, id_col, text_col)
+    lines, bits, numbers = line_positions(docs, id_col, text_col)
     doc = F.shiftright("pos", bits)
     w = W.partitionBy("doc").orderBy("pos")
     summed = stage(
@@ -147,9 +151,12 @@ def deleted_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     reach = F.max("b").over(o.rowsBetween(W.unboundedPreceding, -1))
     island = F.sum(F.when(reach.isNull() | (F.col("a") > reach), 1).otherwise(0)).over(o.rowsBetween(W.unboundedPreceding, 0))
     merged = heavy.withColumn("island", island).groupBy("doc", "island").agg(F.min("a").alias("from"), F.max("b").alias("to"))
-    return merged.groupBy(F.col("doc").alias("id")).agg(
+    out = merged.groupBy(F.col("doc").alias("id")).agg(
         F.array_sort(F.collect_list(F.struct("from", "to"))).alias("ranges"), F.sum(F.col("to") - F.col("from")).alias("n_deleted")
     )
+    if numbers is None:
+        return out
+    return out.withColumnRenamed("id", "number").join(numbers, "number").select("id", "ranges", "n_deleted")
 
 
 def deduplicate_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:

@@ -25,13 +25,18 @@ def tokenizer_path(name: str) -> str:
 
 
 def _fold(folds: int):
-    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(folds))
+    """Fold of a document's id; a row without an id is in none."""
+    return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(folds)), F.lit(-1))
+
+
+def _held_out_second(out: DataFrame, held_out) -> DataFrame:
+    out = out.withColumnRenamed("id", "doc_id")
+    return out.select("doc_id", held_out.alias("held_out"), *[c for c in out.columns if c != "doc_id"])
 
 
 def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
-    out = langid.predict_languages(docs, docs.filter(_fold(4) != 2)).withColumnRenamed("id", "doc_id")
-    return out.withColumn("held_out", _fold(4) == 2)
+    return _held_out_second(langid.predict_languages(docs, docs.filter(_fold(4) != 2)), _fold(4) == 2)
 
 
 def op2_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,8 +73,7 @@ def op8_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
     model = toxicity.fit_toxicity(docs, labels.filter(_fold(5) != 0), "doc_id", "text", "toxic")
-    out = toxicity.score_toxicity(docs, model).withColumnRenamed("id", "doc_id")
-    return out.withColumn("held_out", _fold(5) == 0)
+    return _held_out_second(toxicity.score_toxicity(docs, model), _fold(5) == 0)
 
 
 def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:

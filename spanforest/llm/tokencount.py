@@ -40,6 +40,7 @@ class UnigramCounter:
     def __init__(self, vocabulary: list[tuple[str, float]]) -> None:
         self.unknown = min(s for _, s in vocabulary) - UNKNOWN_PENALTY
         self.single = {p for p, _ in vocabulary if len(p) == 1}
+        self.longest = max(len(p) for p, _ in vocabulary)
         self.trie = ahocorasick.Automaton()
         for p, s in vocabulary:
             self.trie.add_word(p, (len(p), s))
@@ -49,32 +50,36 @@ class UnigramCounter:
         self.known: dict[str, int] = {}
 
     def segment(self, s: str) -> tuple[int, bool, bool]:
-        """Tokens of ``s``, and whether its first and its last token are unknown."""
-        n = len(s)
-        best, count, unk = [None] * (n + 1), [0] * (n + 1), [False] * (n + 1)
-        begins = [False] * (n + 1)  # whether the path so far began with an unknown token
-        best[0] = 0.0
+        """Tokens of ``s``, and whether its first and its last token are unknown.
+
+        A piece reaches back its own length at most, so only as many positions are kept, in a ring: memory
+        does not grow with the text.
+        """
+        ring = self.longest + 1
+        best, count, unk = [0.0] * ring, [0] * ring, [False] * ring
+        begins = [False] * ring  # whether the path so far began with an unknown token
         found = self.trie.iter(s)
         nxt = next(found, None)
-        single = self.single
-        for e in range(n):
-            top, at, size = None, -1, n + 1
+        single, here = self.single, 0
+        for e in range(len(s)):
+            top, at, size = None, -1, ring
             while nxt is not None and nxt[0] == e:
                 m, score = nxt[1]
-                c = best[e + 1 - m] + score
+                c = best[(e + 1 - m) % ring] + score
                 if top is None or c > top or (c == top and m > size):
                     top, at, size = c, e + 1 - m, m
                 nxt = next(found, None)
             is_unk = False
             if s[e] not in single:
-                c = best[e] + self.unknown
+                c = best[e % ring] + self.unknown
                 if top is None or c > top:
                     top, at, is_unk = c, e, True
-            best[e + 1] = top
-            unk[e + 1] = is_unk
-            count[e + 1] = count[at] + (0 if is_unk and unk[at] and at else 1)
-            begins[e + 1] = begins[at] if at else is_unk
-        return count[n], begins[n], unk[n]
+            here, back = (e + 1) % ring, at % ring
+            joined = is_unk and at > 0 and unk[back]
+            count[here] = (count[back] if at else 0) + (0 if joined else 1)
+            begins[here] = begins[back] if at else is_unk
+            best[here], unk[here] = top, is_unk
+        return count[here] if s else 0, begins[here], unk[here]
 
     def count(self, text: str | None) -> int:
         """Whole texts; long ones go in slices cut before a space, as words do."""

@@ -4,8 +4,8 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import itertools
 import re
-import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -70,7 +70,7 @@ def write_archives(
     ``continuation`` records, each a row of its own, next to each other in one file.  Files go through
     Spark's committer, so a lost executor leaves no half archive.  A repeated payload becomes a
     ``revisit`` with its HTTP header alone.  NULL payloads are empty, NULL addresses are left out; of rows
-    that repeat both id and payload each is a response.
+    that repeat both id and payload each is a response; a row without an id is a response without a number.
     """
     payload = F.coalesce(F.col(payload_col).cast("binary"), F.lit(b""))
     url = F.regexp_replace(F.col(url_col).cast("string"), r"[\r\n]", " ")
@@ -79,22 +79,25 @@ def write_archives(
     http = F.concat(F.lit(_HTTP), F.col("_bytes").cast("string"), F.lit(crlf * 2))
     revisit = F.col("_refers").isNotNull()
     parts = F.when(revisit | (F.col("_bytes") <= segment_bytes), F.lit(1)).otherwise(F.ceil(F.col("_bytes") / segment_bytes).cast("int"))
-    cut = rows.select("id", "url", "_digest", "_bytes", "_refers", "_payload", parts.alias("parts"), F.explode(F.sequence(F.lit(1), parts)).alias("part"))
-    body = F.when(revisit, F.lit(b"")).otherwise(
-        F.when(F.col("parts") == 1, F.col("_payload")).otherwise(
-            F.substring("_payload", (F.col("part") - 1) * segment_bytes + 1, F.lit(segment_bytes))
-        )
+    # a row carries its own part of the payload alone, so all parts together are as long as the payload
+    whole = F.when(revisit, F.lit(b"")).otherwise(F.col("_payload"))
+    bodies = F.when(parts == 1, F.array(whole)).otherwise(
+        F.transform(F.sequence(F.lit(1), parts), lambda i: F.substring("_payload", (i - 1) * segment_bytes + 1, F.lit(segment_bytes)))
     )
+    cut = rows.select("id", "url", "_digest", "_bytes", "_refers", parts.alias("parts"), F.posexplode(bodies).alias("part", "body"))
+    cut = cut.withColumn("part", F.col("part") + 1)
+    body = F.col("body")
     line = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit(crlf))
     when = lambda cond, value: F.coalesce(F.when(cond, value), F.lit(""))
     first, last, many = F.col("part") == 1, F.col("part") == F.col("parts"), F.col("parts") > 1
-    name = F.concat(F.lit("<urn:page:"), F.col("id").cast("string"), F.lit(">"))
+    number = F.coalesce(F.col("id").cast("string"), F.lit(""))
+    name = F.concat(F.lit("<urn:page:"), number, F.lit(">"))
     block = F.concat(F.when(first, http).otherwise(F.lit("")).cast("binary"), body)
     full = F.octet_length(http) + F.col("_bytes")
     head = F.concat(
         F.lit("WARC/1.1\r\n"),
         line("WARC-Type", F.when(revisit, "revisit").when(first, "response").otherwise("continuation")),
-        line("WARC-Record-ID", F.when(first, name).otherwise(F.concat(F.lit("<urn:page:"), F.col("id").cast("string"), F.lit(":"), F.col("part").cast("string"), F.lit(">")))),
+        line("WARC-Record-ID", F.when(first, name).otherwise(F.concat(F.lit("<urn:page:"), number, F.lit(":"), F.col("part").cast("string"), F.lit(">")))),
         line("WARC-Date", F.lit(date)),
         when(F.col("url").isNotNull(), line("WARC-Target-URI", F.col("url"))),
         when(first, line("WARC-Payload-Digest", F.concat(F.lit("sha1:"), F.col("_digest")))),
@@ -113,28 +116,23 @@ def write_archives(
 
 
 class _Stream:
-    """Bytes of one gzip member list, inflated a little at a time."""
+    """Bytes of one archive, put together from the rows between its separators as they are asked for."""
 
-    def __init__(self, raw: bytes, step: int) -> None:
-        self.raw, self.at, self.step, self.buffer = memoryview(raw), 0, step, bytearray()
-        self.inflate = zlib.decompressobj(31)
-        self.tail = b""
+    def __init__(self, rows: Iterator[bytes]) -> None:
+        self.rows, self.buffer = rows, bytearray()
 
     def more(self) -> bool:
-        if self.inflate.eof:
-            self.tail = self.inflate.unused_data or self.tail
-            self.inflate = zlib.decompressobj(31)
-        source = self.tail or bytes(self.raw[self.at : self.at + self.step])
-        if not self.tail:
-            self.at += len(source)
-        if not source:
+        row = next(self.rows, None)
+        if row is None:
             return False
-        self.buffer += self.inflate.decompress(source, self.step)
-        self.tail = self.inflate.unconsumed_tail
+        self.buffer += row
+        self.buffer += _SEPARATOR
         return True
 
     def until(self, mark: bytes) -> bytes | None:
-        while (i := self.buffer.find(mark)) < 0:
+        seen = 0
+        while (i := self.buffer.find(mark, seen)) < 0:
+            seen = max(len(self.buffer) - len(mark), 0)
             if not self.more():
                 return None
         out = bytes(self.buffer[:i])
@@ -155,12 +153,13 @@ _CHUNKS = (
     "record_id string, record_type string, refers_to string, target_uri string, chunk_no long, chunk binary, "
     "bytes_so_far long, digest_so_far string, is_last boolean, declared_digest string, declared_bytes long"
 )
+_SEPARATOR = b"\r\n\r\n"
 _HEADER = re.compile(r"^([\w-]+):[ \t]*(.*?)\r?$", re.M)
 
 
-def _records(raw: bytes, chunk_bytes: int, with_payload: bool) -> Iterator[tuple]:
+def _records(rows: Iterator[bytes], chunk_bytes: int, with_payload: bool) -> Iterator[tuple]:
     """Chunk rows of one archive; a segmented record goes on with its digest over its continuations."""
-    stream = _Stream(raw, 1 << 16)
+    stream = _Stream(rows)
     meta: dict = {}
     sha, size, no, declared, waiting = hashlib.sha1(), 0, 0, 0, b""
 
@@ -168,13 +167,15 @@ def _records(raw: bytes, chunk_bytes: int, with_payload: bool) -> Iterator[tuple
         digest = base64.b32encode(sha.digest()).decode()
         return (meta["id"], meta["type"], meta["refers"], meta["uri"], no, chunk if with_payload else None, size, digest, last, meta["digest"], declared)
 
-    while (head := stream.until(b"\r\n\r\n")) is not None:
+    while (head := stream.until(_SEPARATOR)) is not None:
+        if not head.strip():
+            continue  # line ends at the end of an archive, behind a payload that ends in some
         h = {k.lower(): v for k, v in _HEADER.findall(head.decode("utf-8", "replace"))}
         todo = int(h["content-length"])
         if h["warc-type"] != "continuation":
             meta = {"id": h["warc-record-id"], "type": h["warc-type"], "refers": h.get("warc-refers-to"), "uri": h.get("warc-target-uri"), "digest": h.get("warc-payload-digest", "").removeprefix("sha1:")}
             sha, size, no, waiting = hashlib.sha1(), 0, 0, b""
-            http = stream.until(b"\r\n\r\n")
+            http = stream.until(_SEPARATOR)
             todo -= len(http) + 4
             declared = int(dict(_HEADER.findall(http.decode("latin-1")))["Content-Length"])
         while todo:
@@ -188,7 +189,7 @@ def _records(raw: bytes, chunk_bytes: int, with_payload: bool) -> Iterator[tuple
                 no, waiting = no + 1, b""
         if size == declared or meta["type"] == "revisit":
             yield row(waiting, True)
-        if stream.until(b"\r\n\r\n") is None:
+        if stream.until(_SEPARATOR) is None:
             break
 
 
@@ -196,38 +197,42 @@ def read_archives(spark: SparkSession, path: str, chunk_bytes: int = 1 << 16, wi
     """The chunked record table of archives: a row per record and chunk, in order of ``chunk_no``.
 
     Each row carries the payload's SHA-1 and size up to and with its chunk; the last row of a record
-    (``is_last``) so has those of the whole payload.  A task inflates its archive bit by bit and holds
-    one chunk at a time, never a whole record; ``with_payload=False`` leaves the bytes out.
-    Empty payloads and revisits give one row.
+    (``is_last``) so has those of the whole payload.  Spark's text reader inflates an archive as a stream and
+    hands on what lies between two separators, at most a segment; a task holds that and one chunk at a time,
+    never a whole archive or record.  ``with_payload=False`` leaves the bytes out.  Empty payloads and
+    revisits give one row.
     """
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(path).select("content")
+    lines = spark.read.option("lineSep", _SEPARATOR.decode()).option("pathGlobFilter", "*.gz").text(path)
+    rows = lines.select(F.col("_metadata.file_path").alias("file"), F.col("value").cast("binary").alias("row"))
     schema = pa.schema([("record_id", pa.string()), ("record_type", pa.string()), ("refers_to", pa.string()), ("target_uri", pa.string()), ("chunk_no", pa.int64()), ("chunk", pa.binary()), ("bytes_so_far", pa.int64()), ("digest_so_far", pa.string()), ("is_last", pa.bool_()), ("declared_digest", pa.string()), ("declared_bytes", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for raw in b.column(0):
-                held: list[tuple] = []
-                for r in _records(raw.as_py(), chunk_bytes, with_payload):
-                    held.append(r)
-                    if len(held) >= 64:
-                        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*held), schema)], schema=schema)
-                        held = []
-                if held:
+        every = ((f.as_py(), r) for b in batches for f, r in zip(b.column(0), b.column(1)))
+        # a compressed file is never split: its rows come one after another in one task
+        for _, own in itertools.groupby(every, key=lambda x: x[0]):
+            held: list[tuple] = []
+            for r in _records((x[1].as_py() for x in own), chunk_bytes, with_payload):
+                held.append(r)
+                if len(held) >= 64:
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*held), schema)], schema=schema)
+                    held = []
+            if held:
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*held), schema)], schema=schema)
 
-    return files.mapInArrow(run, _CHUNKS)
+    return rows.mapInArrow(run, _CHUNKS)
 
 
 def archived_pages(pages: DataFrame, path: str | None = None, min_bytes: int = 0, **options) -> DataFrame:
     """Writes archives of ``pages`` and reads them back: one row per page with what its record says.
 
     A response's size and digest come from its streamed payload; the row is marked ``intact`` if they
-    agree with its header.  A revisit has those of the payload that it refers to, from its header.
+    agree with its header.  A revisit has those of the payload that it refers to, from its header.  Each
+    input row gives one row, rows that repeat an id or lack one included.
     """
     spark = pages.sparkSession
     path = path or new_path(spark, "warc")
     write_archives(pages, path, min_bytes=min_bytes, **options)
-    number = lambda c: F.regexp_extract(c, r"<urn:page:(-?\d+)>", 1).cast("long")
+    number = lambda c: F.regexp_extract(c, r"<urn:page:(-?\d+)>", 1).try_cast("long")
     revisit = F.col("record_type") == "revisit"
     return (
         read_archives(spark, path, with_payload=False)

@@ -46,6 +46,57 @@ def test_kneser_ney_is_a_distribution():
     assert 0.9 < total <= 1.0 + 1e-5  # the rest is for symbols never seen
 
 
+def plain_kneser_ney(texts, order):
+    """log P(symbol | context) by the textbook recursion over dictionaries of symbol tuples."""
+    grams = {order: {}}
+    for t in texts:
+        s = (0,) * (order - 1) + tuple(langid.symbols(t).tolist()) + (0,)
+        for i in range(order - 1, len(s)):
+            g = s[i - order + 1 : i + 1]
+            grams[order][g] = grams[order].get(g, 0) + 1
+    for k in range(order - 1, 0, -1):
+        grams[k] = {}
+        for g in grams[k + 1]:
+            grams[k][g[1:]] = grams[k].get(g[1:], 0) + 1
+    size = len(grams[1]) + 1
+
+    def prob(g):
+        k = len(g)
+        if not k:
+            return 1 / size
+        c = grams[k]
+        ones, twos = sum(v == 1 for v in c.values()), sum(v == 2 for v in c.values())
+        d = min(max(ones / max(ones + 2 * twos, 1), 0.1), 0.95)
+        same = {x: v for x, v in c.items() if x[:-1] == g[:-1]}
+        total = sum(same.values())
+        lower = prob(g[1:])
+        return max(same.get(g, 0) - d, 0) / total + d * len(same) / total * lower if total else lower
+
+    return prob
+
+
+def test_kneser_ney_by_the_textbook():
+    texts = ["the cat sat on the mat", "a dog ate the cat", "thé"]
+    u, n = np.unique(langid._grams([langid.symbols(t) for t in texts])[0], return_counts=True)
+    m = langid.KneserNey.fit(["en"], [(u, n)], langid.ORDER)
+    prob = plain_kneser_ney(texts, langid.ORDER)
+    ce, k = m.cross_entropy(["the hat", "zebra", "cat cat cat"], 3)
+    for text, got, n in zip(["the hat", "zebra", "cat cat cat"], ce[:, 0], k):
+        s = (0, 0, 0) + tuple(langid.symbols(text).tolist()) + (0,)
+        want = [-np.log(prob(s[i - 3 : i + 1])) for i in range(3, len(s))]
+        assert n == len(want) and got == pytest.approx(np.mean(want), rel=1e-5)
+
+
+def test_language_rejection_and_repeated_ids(spark):
+    rnd = random.Random(4)
+    words = [f"{a}{b}" for a in ("ba", "ko", "mi", "tu") for b in ("na", "ra", "lo", "se", "di")]
+    known = [(i % 50, " ".join(rnd.choices(words, k=30)), "xx") for i in range(1000)]  # 20 rows of each id
+    odd = [(2000, "qwx zzv jjkq xwq vvz qqj " * 10, None), (None, "bana kolo mise", None)]
+    df = spark.createDataFrame(known + odd, "doc_id long, text string, lang string")
+    got = langid.predict_languages(df, df.filter("lang is not null")).collect()
+    assert len(got) == 1002 and [r.id for r in got if r.rejected] == [2000]
+
+
 def test_language_edge_cases(spark, docs):
     train = spark.createDataFrame([(100 + i, "the quick brown fox and the lazy dog", "en") for i in range(5)] + [(200 + i, "der schnelle braune fuchs und der faule hund", "de") for i in range(5)], "doc_id long, text string, lang string")
     got = {r.id: r for r in langid.predict_languages(docs, train).collect()}
@@ -110,6 +161,17 @@ def test_archive_round_trip(spark, tmp_path):
     assert warc.archived_pages(pages.limit(0), str(tmp_path / "e")).count() == 0
 
 
+def test_archives_of_pages_without_or_with_repeated_ids(spark, tmp_path):
+    rows = [(None, "a\r\n\r\nb\r\n"), (None, "same"), (5, "same"), (5, "same"), (3, "same"), (9, "\r\n\r\n\r\n"), (7, "x\r\n\r")]
+    pages = spark.createDataFrame([(i, "u", h) for i, h in rows], "page_id long, url string, html string")
+    got = warc.archived_pages(pages, str(tmp_path / "w"), segment_bytes=4).collect()
+    assert all(r.intact for r in got)
+    key = lambda r: (r[0] is None, r[0] or 0, r[1:])
+    seen = sorted(((r.page_id, r.payload_bytes, r.record_type, r.refers_to) for r in got), key=key)
+    want = [(3, 4, "revisit", 5), (5, 4, "response", None), (5, 4, "response", None), (7, 4, "response", None), (9, 6, "response", None), (None, 4, "response", None), (None, 8, "response", None)]
+    assert seen == want
+
+
 # --- 4: packing ----------------------------------------------------------------------------------------------
 @pytest.mark.parametrize("size", [128, 2048])
 def test_packing_is_exact(spark, docs, size):
@@ -248,6 +310,13 @@ def test_line_runs(spark, seed):
     assert got == brute_lines(texts, 6)
 
 
+def test_lines_of_any_id(spark):
+    line = "one two three four five six"
+    texts = [(d, f"{line}\nown {d}") for d in (-(2**63), -5, 0, 2**62, 2**63 - 1)]
+    got = {r.doc_id: r.text for r in lines.deduplicate_lines(spark.createDataFrame(texts, "doc_id long, text string"), min_words=6).collect()}
+    assert got == {d: t if d == -(2**63) else f"own {d}" for d, t in texts}
+
+
 def test_line_edge_cases(spark, docs):
     got = lines.deduplicate_lines(docs).collect()
     assert len(got) == docs.count()
