@@ -25,6 +25,7 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    from spanforest.graph import prefix
     from spanforest.operators import graft
     from spanforest.plans import planner
     from spanforest.queries import load
@@ -32,34 +33,47 @@ def main() -> None:
     def run(df) -> None:
         df.write.format("noop").mode("overwrite").save()
 
-    # the sequential baseline and the methods on the graph of 4 n random edges, then on other families
+    # the published comparison on the graph of 4 n random edges, then on other families; ``steal_rounds`` keeps the
+    # traversal distributed where its default runs the last rounds in one task
     plan = [
-        ("random_4n", ("sequential_dfs", "sequential_bfs", "fast", "merge", "steal", "hcs", "sv")),
-        ("order_part", ("sequential_dfs", "fast", "steal", "hcs")),
-        ("torus", ("sequential_dfs", "fast", "local")),
-        ("mesh2d60", ("sequential_dfs", "fast")),
-        ("event_chain", ("sequential_dfs", "fast", "local")),
+        ("random_4n", ("sequential_dfs", "sequential_bfs", "steal", "steal_rounds", "fast", "merge", "hcs", "sv")),
+        ("order_part", ("sequential_dfs", "steal", "fast", "hcs")),
+        ("torus", ("sequential_dfs", "steal", "steal_rounds", "sv", "fast", "local")),
+        ("torus_random", ("sequential_dfs", "steal", "sv")),
+        ("mesh2d60", ("sequential_dfs", "steal", "fast")),
+        ("event_chain", ("sequential_dfs", "steal", "sv", "fast", "local")),
     ]
-    repeats = int(os.environ.get("BENCH_REPEATS", "1"))
+    options = {"steal_rounds": {"task_edges": 16_000}}
+    repeats = int(os.environ.get("BENCH_REPEATS", "2"))
     times, notes = {}, {}
-    run(planner.spanning_tree_edges(load(spark, "/root/testdata/sf0.001", "order_part").staged(), "fast"))  # warm-up
+
+    def once(g, method: str, **more) -> float:
+        t = time.time()
+        run(planner.spanning_tree_edges(g, "steal" if method == "steal_rounds" else method, **options.get(method, {}), **more))
+        return time.time() - t
+
+    once(load(spark, "/root/testdata/sf0.001", "order_part").staged(), "fast")  # warm-up
     for name, methods in plan:
         g = load(spark, sf_dir, name).staged()
-        notes[name] = {"n": g.n(), "m": g.m()}
+        notes[name] = {"n": g.n(), "m": g.m(), "variation": {}}
         for m in methods:
-            seconds = []
-            for _ in range(repeats):
-                t = time.time()
-                run(planner.spanning_tree_edges(g, m, **({"max_rounds": 12} if m == "steal" else {})))
-                seconds.append(time.time() - t)
-            times[f"{m}_{name}"] = round(sum(seconds) / repeats, 3)
+            seconds = [once(g, m) for _ in range(repeats)]
+            mean = sum(seconds) / repeats
+            times[f"{m}_{name}"] = round(mean, 3)
+            notes[name]["variation"][m] = round((max(seconds) - min(seconds)) / mean, 3)
     for name, methods in plan:
         notes[name]["speedup"] = {m: round(times[f"sequential_dfs_{name}"] / times[f"{m}_{name}"], 2) for m in methods if m != "sequential_dfs"}
+    # workers and sizes, on the graph of 4 n random edges
+    g = load(spark, sf_dir, "random_4n").staged()
+    sweeps = {"workers": {p: round(once(g, "steal", workers=p), 3) for p in (1, 2, 4, 8)}, "vertices": {}}
+    for k in (8, 4, 2):
+        part = prefix(g, g.n() // k).staged()
+        sweeps["vertices"][part.n()] = {m: round(once(part, m), 3) for m in ("sequential_dfs", "steal", "sv")}
     rounds = {}
     for name in ("event_chain", "event_chain_random"):
         g = load(spark, "/root/testdata/sf0.001", name).staged()
         rounds[name] = {"sv": graft.sv_forest(g).rounds, "hcs": graft.hcs_forest(g).rounds}
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "graphs": notes, "rounds": rounds}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "graphs": notes, "sweeps": sweeps, "rounds": rounds}))
 
 
 if __name__ == "__main__":

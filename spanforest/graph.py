@@ -34,7 +34,8 @@ class Graph:
         return self.vertices.select("id").join(d, "id", "left").select("id", F.coalesce("degree", F.lit(0)).alias("degree"))
 
     def staged(self) -> Graph:
-        return Graph(stage(self.vertices, "vertices"), stage(self.edges, "edges"))
+        held = lambda df, name: df if hasattr(df, "_staged_at") else stage(df, name)
+        return Graph(held(self.vertices, "vertices"), held(self.edges, "edges"))
 
 
 def canonical_edges(df: DataFrame, a: str, b: str, eid: str | None = None, weight: str | None = None) -> DataFrame:

@@ -11,23 +11,38 @@ from spanforest.session import drop_stage, stage
 def jump_to_roots(hooks: DataFrame, max_jumps: int = 64) -> DataFrame:
     """Pointer doubling of ``hooks(id, parent)`` with parent < id until every parent is a root.
 
-    Rows that already point at a root drop out of the self join's probe by the left join.
-    Needs at most log2(depth) staged rounds.
+    Rows that turn out to point at a root are put aside and no longer look anything up, so a large tree's
+    root is not a key of the later joins.  Needs at most log2(depth) staged rounds.
     """
+    done: list[DataFrame] = []
+    active, tables = hooks, [hooks]
     for _ in range(max_jumps):
-        up = hooks.select(F.col("id").alias("parent"), F.col("parent").alias("grand"))
+        known = active
+        for d in done:
+            known = known.unionByName(d)
+        up = known.select(F.col("id").alias("parent"), F.col("parent").alias("grand"))
         jumped = stage(
-            hooks.join(up, "parent", "left").select(
+            active.join(up, "parent", "left").select(
                 "id", F.coalesce("grand", "parent").alias("parent"), F.col("grand").isNotNull().alias("moved")
             ),
             "jump",
         )
-        moved = jumped.filter("moved").limit(1).count()
-        drop_stage(hooks)
-        hooks = jumped.select("id", "parent")
-        hooks._staged_at = jumped._staged_at
-        if not moved:
-            return hooks
+        tables.append(jumped)
+        done.append(jumped.filter("not moved").select("id", "parent"))
+        active = jumped.filter("moved").select("id", "parent")
+        if active.limit(1).count():
+            continue
+        out = done[0]
+        for d in done[1:]:
+            out = out.unionByName(d)
+        if len(done) > 1:
+            out = stage(out, "stars")
+            for t in tables:
+                drop_stage(t)
+        else:
+            drop_stage(hooks)
+            out._staged_at = jumped._staged_at
+        return out
     raise RuntimeError("parent pointers did not settle: they hold a cycle")
 
 

@@ -200,7 +200,9 @@ def contract_loop(
             entry["refused"] = hooks.agg(F.sum("refused")).first()[0] or 0
         if n_hooks:
             hooks_of.append(hooks.select("eid"))
-            stars = jump_to_roots(stage(hooks.select("id", "parent"), "jump"))
+            # without an election the last writer's pointer survives
+            pointers = hooks.groupBy("id").agg(F.max_by("parent", "worker").alias("parent")) if "worker" in hooks.columns else hooks.select("id", "parent")
+            stars = jump_to_roots(stage(pointers, "jump"))
             maps.append(stars)
             ma = stars.select(F.col("id").alias("a"), F.col("parent").alias("ra"))
             mb = stars.select(F.col("id").alias("b"), F.col("parent").alias("rb"))
@@ -261,10 +263,21 @@ def min_spanning_forest(graph: Graph) -> ForestResult:
     return contract_loop(graph, boruvka_policy(), weighted=True)
 
 
-def unguarded_edges(graph: Graph) -> DataFrame:
-    """What grafting records without an election in its first round: every proposal's edge.  For tests of the
-    validator; the result may hold cycles."""
-    return graph.edges.select("eid", "src", "dst")
+def unguarded_policy(workers: int = 8) -> Policy:
+    """No election: each worker hooks a root once, by its own edges, and records that edge, without seeing what the
+    other workers do in the round.  One pointer survives, all recorded edges stay."""
+
+    def propose(live: DataFrame, round_: int) -> DataFrame:
+        p = live.select(F.pmod(F.xxhash64("eid"), F.lit(workers)).alias("worker"), F.greatest("a", "b").alias("id"), F.least("a", "b").alias("parent"), "eid")
+        return p.groupBy("worker", "id").agg(F.min(F.struct("parent", "eid")).alias("s")).select("id", "s.parent", "s.eid", "worker")
+
+    return propose
+
+
+def unguarded_forest(graph: Graph, workers: int = 8) -> ForestResult:
+    """Grafting without the election, run to its end: a tree that several workers graft in one round closes
+    cycles, so ``tree`` is no forest.  Shows why the election is needed, and tests the validator."""
+    return contract_loop(graph, unguarded_policy(workers))
 
 
 def fast_forest(graph: Graph) -> ForestResult:

@@ -9,7 +9,7 @@ from spanforest.operators.graft import ForestResult, contract_loop, hcs_policy
 from spanforest.operators.unionfind import local_forests
 from spanforest.session import drop_stage, stage
 
-def partition_merge_forest(graph: Graph, fanin: int = 8, finish_edges: int = 2_000_000) -> ForestResult:
+def partition_merge_forest(graph: Graph, fanin: int = 8, finish_edges: int = FINISH_EDGES) -> ForestResult:
     """Block forests, merged ``fanin`` at a time while they shrink; contraction finishes.
 
     The first pass needs no shuffle and leaves each input split with fewer edges than vertices.  Merging

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -122,3 +123,38 @@ def kruskal(graph: Graph, limit: int = LIMIT) -> DataFrame:
             yield e.iloc[spanning_rows(e["src"].to_numpy(), e["dst"].to_numpy())]
 
     return graph.edges.select("src", "dst", "eid", "weight").coalesce(1).mapInPandas(run, "src long, dst long, eid long, weight double")
+
+
+def cheapest_edge(graph: Graph, limit: int = LIMIT) -> DataFrame:
+    """Minimum spanning forest edges by growing one tree at a time over its cheapest edge out, from a heap, in one
+    task; ties by eid.  Sequential twin of the cheapest-edge contraction."""
+    if 2 * graph.m() > limit:
+        raise ValueError("too many edges for one task")
+    names = ["src", "dst", "eid", "weight"]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        near: dict[int, list[tuple]] = {}
+        for b in batches:
+            for src, dst, eid, weight in b[names].itertuples(index=False):
+                near.setdefault(src, []).append((weight, eid, dst, src))
+                near.setdefault(dst, []).append((weight, eid, src, dst))
+        seen, out = set(), []
+        for start in sorted(near):
+            if start in seen:
+                continue
+            seen.add(start)
+            heap = list(near[start])
+            heapq.heapify(heap)
+            while heap:
+                weight, eid, to, by = heapq.heappop(heap)
+                if to in seen:
+                    continue
+                seen.add(to)
+                out.append((min(to, by), max(to, by), eid, weight))
+                for e in near[to]:
+                    if e[2] not in seen:
+                        heapq.heappush(heap, e)
+        if out:
+            yield pd.DataFrame(out, columns=names)
+
+    return graph.edges.select(*names).coalesce(1).mapInPandas(run, "src long, dst long, eid long, weight double")

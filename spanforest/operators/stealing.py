@@ -41,11 +41,22 @@ def steal_plan(
     return plan, failed
 
 
-def apply_steal(stack: DataFrame, plan: list[tuple[int, int, int, int]], side: str = "bottom") -> DataFrame:
-    """Moves the planned shares of ``stack(worker, id, seq)`` to their thieves; nothing else changes."""
+def apply_steal(stack: DataFrame, plan: list[tuple[int, int, int, int]], side: str = "bottom", loads: dict[int, int] | None = None, round_: int = 0) -> DataFrame:
+    """Moves the planned shares of ``stack(worker, id, seq)`` to their thieves; nothing else changes.
+
+    ``bottom`` and ``top`` rank each stack, which one task sorts; ``any`` needs no order: a hash of the entry
+    says where in the victim's stack (of ``loads`` entries) it counts, so shares have the planned size on average.
+    """
     if not plan:
         return stack
-    p = stack.sparkSession.createDataFrame(plan, "thief int, worker int, first long, count long")
+    spark = stack.sparkSession
+    if side == "any":
+        shares = [(t, v, first / loads[v], (first + n) / loads[v]) for t, v, first, n in plan]
+        p = spark.createDataFrame(shares, "thief int, victim int, lo double, hi double")
+        at = F.pmod(F.xxhash64("id", F.lit(round_)), F.lit(1 << 20)) / float(1 << 20)
+        hit = stack.join(F.broadcast(p), (F.col("worker") == F.col("victim")) & (at >= F.col("lo")) & (at < F.col("hi")), "left")
+        return hit.select(F.coalesce("thief", "worker").alias("worker"), "id", "seq")
+    p = spark.createDataFrame(plan, "thief int, worker int, first long, count long")
     order = F.col("seq") if side == "bottom" else F.col("seq").desc()
     ranked = stack.withColumn("rn", F.row_number().over(W.partitionBy("worker").orderBy(order, "id")) - 1)
     hit = ranked.join(F.broadcast(p), (ranked.worker == p.worker) & (F.col("rn") >= F.col("first")) & (F.col("rn") < F.col("first") + F.col("count")), "left")

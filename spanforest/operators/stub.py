@@ -7,71 +7,80 @@ from pyspark.sql import DataFrame, Window as W, functions as F
 from spanforest.functions.portable import SEED, u01_value
 from spanforest.graph import Graph
 
-#: Rows that one fetch may bring to the driver, and neighbours read of one vertex.
-BALL_ROWS, HUB_CAP = 20_000, 256
+#: Rows of the neighbourhood that is read to the driver, and neighbours read of one vertex.
+BALL_ROWS, HUB_CAP = 20_000, 64
+#: Vertices of that neighbourhood per vertex of the stub, and reads that it may take.
+REACH, MAX_READS = 8, 48
 
 
-def _fetch(arcs: DataFrame, ids: list[int], hub_cap: int) -> dict[int, list[tuple[int, int]]]:
-    """Neighbours of a few vertices, at most ``hub_cap`` of each: a bounded read."""
-    near = arcs.filter(F.col("src").isin(ids)).withColumn("rn", F.row_number().over(W.partitionBy("src").orderBy("dst"))).filter(F.col("rn") <= hub_cap)
+def _fetch(arcs: DataFrame, ids: list[int], hub_cap: int, seed: int) -> dict[int, list[tuple[int, int]]]:
+    """Neighbours of a few vertices.  Of a vertex with more than ``hub_cap`` a draw by hash is read, in which
+    each neighbour is as likely as any other."""
+    spark = arcs.sparkSession
+    asked = F.broadcast(spark.createDataFrame([(i,) for i in ids], "src long")) if len(ids) > 50 else None
+    some = arcs.join(asked, "src") if asked is not None else arcs.filter(F.col("src").isin(ids))
+    near = some.withColumn("rn", F.row_number().over(W.partitionBy("src").orderBy(F.xxhash64(F.lit(seed), "src", "dst"), "dst"))).filter(F.col("rn") <= hub_cap)
     out: dict[int, list[tuple[int, int]]] = {i: [] for i in ids}
     for r in near.select("src", "dst", "eid").collect():  # at most len(ids) * hub_cap rows
         out[r.src].append((r.dst, r.eid))
     return {k: sorted(v) for k, v in out.items()}
 
 
+def neighbourhood(arcs: DataFrame, root: int, vertices: int, seed: int = SEED, hub_cap: int = HUB_CAP) -> dict[int, list[tuple[int, int]]]:
+    """Adjacency of a breadth-first ball of at least ``vertices`` vertices around ``root``, a level per read.
+
+    A graph of at most ``BALL_ROWS`` arcs is read at once.  Nothing that grows with the graph is collected.
+    """
+    if len(few := arcs.select("src", "dst", "eid").limit(BALL_ROWS + 1).collect()) <= BALL_ROWS:
+        near: dict[int, list[tuple[int, int]]] = {root: []}
+        for r in few:
+            near.setdefault(r.src, []).append((r.dst, r.eid))
+        return {k: sorted(v) for k, v in near.items()}
+    near, level = {}, [root]
+    for _ in range(MAX_READS):
+        near.update(_fetch(arcs, level, hub_cap, seed))
+        level = sorted({w for v in level for w, _ in near[v] if w not in near})[: BALL_ROWS // hub_cap]
+        if len(near) >= vertices or not level:
+            break
+    return near
+
+
 def stub_tree(
     graph: Graph, workers: int, size_factor: int = 10, max_steps: int | None = None, root: int | None = None,
-    seed: int = SEED, kind: str = "walk", restart: bool = False, hub_cap: int = HUB_CAP,
+    seed: int = SEED, kind: str = "walk", restart: bool = False, hub_cap: int = HUB_CAP, arcs: DataFrame | None = None,
 ) -> DataFrame:
     """``(id, parent, pos, eid)`` of up to ``size_factor * workers`` vertices.
 
-    A vertex's parent is that from which the walk first entered it.  ``max_steps`` bounds the walk (a chain
-    needs many steps for few vertices); ``restart`` goes back to the root after each tenth step;
-    ``kind="ball"`` takes a breadth-first ball instead.  The driver walks inside neighbourhoods that it reads
-    ahead; nothing that grows with the graph is collected.
+    The driver walks at random inside a ball around the root that it reads level by level; a vertex's parent is
+    that from which the walk first entered it.  ``max_steps`` bounds the walk (a chain needs many steps for few
+    vertices; a smaller stub is as valid); ``restart`` goes back to the root after each tenth step;
+    ``kind="ball"`` takes the ball's first vertices instead.
     """
     spark = graph.edges.sparkSession
     schema = "id long, parent long, pos int, eid long"
-    arcs = graph.arcs()
+    arcs = graph.arcs() if arcs is None else arcs
     if root is None:
         first = graph.edges.agg(F.min("src")).first()[0]
         root = first if first is not None else graph.vertices.agg(F.min("id")).first()[0]
     if root is None:
         return spark.createDataFrame([], schema)
     want, steps = size_factor * workers, max_steps or 50 * size_factor * workers
-    near: dict[int, list[tuple[int, int]]] = {}
+    near = neighbourhood(arcs, root, REACH * want, seed, hub_cap)
     rows, seen = [(root, None, 0, None)], {root}
-
-    def load(v: int) -> None:
-        """Reads v's neighbourhood two steps out, within the budget of rows."""
-        near.update(_fetch(arcs, [v], hub_cap))
-        ring = [w for w, _ in near[v] if w not in near][: max(1, BALL_ROWS // hub_cap)]
-        if ring:
-            near.update(_fetch(arcs, ring, hub_cap))
-
     if kind == "ball":
         at = 0
         while at < len(rows) and len(rows) < want:
             v = rows[at][0]
-            if v not in near:
-                load(v)
-            for w, e in near[v]:
+            for w, e in near.get(v, ()):
                 if w not in seen and len(rows) < want:
                     seen.add(w)
                     rows.append((w, v, len(rows), e))
             at += 1
         return spark.createDataFrame(rows, schema)
-    v, fetches = root, 0
+    near = {v: [(w, e) for w, e in ns if w in near] for v, ns in near.items()}
+    v = root
     for step in range(steps):
-        if len(rows) >= want:
-            break
-        if v not in near:
-            fetches += 1
-            if fetches > 64:
-                break  # a walk that keeps leaving its balls: a smaller stub is as valid
-            load(v)
-        if not near[v]:
+        if len(rows) >= want or not near[v]:
             break
         w, e = near[v][int(u01_value("walk", step, seed=seed) * len(near[v]))]
         if w not in seen:

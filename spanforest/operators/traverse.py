@@ -1,14 +1,19 @@
 """The colouring traversal: stub tree, multi-worker expansion, stealing, detection, fallback.
 
-Workers are logical: a round expands all their stacks in one join.  A vertex's parent was visited in an
-earlier round, so rounds strictly fall along parent pointers and the result has no cycle.
+Workers are logical: a round expands all their stacks in one join.  Where ids have locality, a worker that enters
+a part of the graph inside one range of ids takes all of it without any exchange, so rounds count the borders
+between ranges that a path crosses, not its length.  A vertex's parent was visited earlier by the clock (round,
+step), which so strictly falls along parent pointers, and the result has no cycle.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window as W, functions as F
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
 from spanforest.functions.portable import SEED, u01
 from spanforest.graph import Graph
@@ -17,12 +22,20 @@ from spanforest.operators.graft import fast_forest, hcs_forest, min_spanning_for
 from spanforest.operators.merge import range_local_forest
 from spanforest.operators.stealing import IdleDetector, apply_steal, steal_plan
 from spanforest.operators.stub import deal_stub, stub_tree
+from spanforest.operators.unionfind import local_forests, partition_trees
 from spanforest.session import drop_stage, stage
 
+#: Edges with an uncoloured end that are few enough, whatever the input's size, for one task to run the
+#: remaining rounds of all workers on: about 50 MB.
+TASK_EDGES = 1 << 20
+#: Vertices of one range of ids, which one task holds.
+RANGE_VERTICES = 250_000
+_GROWN = "id long, parent long, eid long, worker int, round int, step long"
+
 
 @dataclass
 class TraversalResult:
-    """``grown(id, parent, eid, worker, round)`` of the traversal itself, all ``tree`` edges, and the log."""
+    """``grown(id, parent, eid, worker, round, step)`` of the traversal itself, all ``tree`` edges, and the log."""
 
     graph: Graph
     grown: DataFrame
@@ -71,73 +84,277 @@ def pop(stack: DataFrame, quantum: int | None, order: str = "lifo") -> DataFrame
     return stack.withColumn("popped", F.row_number().over(W.partitionBy("worker").orderBy(*key)) <= quantum)
 
 
+# --- ranges of ids ------------------------------------------------------------------------------------------
+@dataclass
+class RangeTrees:
+    """Trees inside ranges of ids: ``supermap(id, super_id)`` and ``inner(src, dst, eid)``, their edges."""
+
+    supermap: DataFrame
+    inner: DataFrame
+    cuts: list[int]
+
+    def part(self, column: str) -> Column:
+        return range_of(F.col(column), self.cuts)
+
+
+def range_of(value: Column, cuts: list[int]) -> Column:
+    """Number of the range that ``value`` lies in: a search by halves in sorted ``cuts``."""
+
+    def node(lo: int, hi: int) -> Column:
+        if lo == hi:
+            return F.lit(lo)
+        mid = (lo + hi) // 2
+        return F.when(value < cuts[mid], node(lo, mid)).otherwise(node(mid + 1, hi))
+
+    return node(0, len(cuts))
+
+
+def range_trees(graph: Graph, ranges: int, least_share: float = 0.5) -> RangeTrees | None:
+    """Spanning trees inside ``ranges`` equal shares of the ids, or None if fewer than ``least_share`` of the
+    edges stay inside one.  Each input split keeps a forest of its edges before they are shuffled."""
+    at = [i / ranges for i in range(1, ranges)]
+    cuts = sorted(set(graph.vertices.agg(F.percentile_approx("id", F.array(*map(F.lit, at)), 10_000)).first()[0] or [])) if at else []
+    if not cuts:
+        return None
+    own = graph.edges.select("src", "dst", "eid").filter(range_of(F.col("src"), cuts) == range_of(F.col("dst"), cuts))
+    if own.count() < least_share * graph.m():
+        return None
+    inside = local_forests(own).withColumn("part", range_of(F.col("src"), cuts)).repartition(ranges, "part")
+    rows = stage(partition_trees(inside.select("src", "dst", "eid")), "range-trees")
+    supermap = rows.filter("eid is null").select(F.col("src").alias("id"), F.col("dst").alias("super_id"))
+    return RangeTrees(supermap, rows.filter("eid is not null"), cuts)
+
+
+def unfold(graph: Graph, trees: RangeTrees, grown: DataFrame, ranges: int) -> DataFrame:
+    """Rows of all vertices from ``grown`` rows of supervertices: each tree inside a range is walked from the
+    vertex at which the traversal entered it, by one task per range."""
+    lab = trees.supermap.select(F.col("id").alias("src"), F.col("super_id").alias("s"))
+    ends = graph.edges.select("eid", "src", "dst")
+    known = grown.filter("eid is not null").join(ends, "eid").join(lab, "src", "left")
+    first = F.coalesce("s", "src") == F.col("id")
+    step = F.shiftleft(F.col("step"), 32)
+    entered = known.select(F.when(first, F.col("src")).otherwise(F.col("dst")).alias("id"), F.when(first, F.col("dst")).otherwise(F.col("src")).alias("parent"), "eid", "worker", "round", step.alias("step"))
+    begun = grown.filter("eid is null").select("id", "parent", "eid", "worker", "round", step.alias("step"))
+    own = lambda d, c: d.withColumn("part", trees.part(c))
+    edge = trees.inner.select(F.col("src").alias("id"), F.col("dst").alias("parent"), "eid", F.lit(None).cast("int").alias("worker"), F.lit(None).cast("int").alias("round"), F.lit(None).cast("long").alias("step"))
+    rows = own(entered.unionByName(begun), "id").unionByName(own(edge, "id")).repartition(ranges, "part")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        near: dict[int, list[tuple[int, int]]] = {}
+        entries = []
+        for b in batches:
+            for i, p, e, w, r, s in zip(*(c.to_pylist() for c in b.columns[:6])):
+                if w is None:
+                    near.setdefault(i, []).append((p, e))
+                    near.setdefault(p, []).append((i, e))
+                else:
+                    entries.append((i, p, e, w, r, s))
+        out, todo = [], []
+        for entry in entries:
+            todo.append(entry)
+            while todo:
+                v, p, e, w, r, s = todo.pop()
+                out.append((v, p, e, w, r, s))
+                todo += [(x, v, via, w, r, s + 1) for x, via in near.pop(v, ()) if x in near]
+            if len(out) >= 50_000:
+                yield _rows(out)
+                out = []
+        if out:
+            yield _rows(out)
+
+    return rows.mapInArrow(run, _GROWN)
+
+
+def _rows(out: list[tuple]) -> pa.RecordBatch:
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64())
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], names=["id", "parent", "eid", "worker", "round", "step"])
+
+
+# --- the rounds ---------------------------------------------------------------------------------------------
+def rounds_in_task(live: DataFrame, stack: DataFrame, round_: int, workers: int, plan_of, rule: str = "min") -> DataFrame:
+    """The remaining rounds of all workers on few ``live(src, dst, eid)`` edges, in one task: the same pops, races
+    and steals as the distributed rounds, on arrays.  Adds ``raced``, and ``steals`` and ``moved`` of the round."""
+    rows = live.select("src", "dst", "eid", F.lit(None).cast("int").alias("worker")).unionByName(
+        stack.select(F.col("id").alias("src"), F.lit(None).cast("long").alias("dst"), F.lit(None).cast("long").alias("eid"), "worker")
+    )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if not held:
+            return
+        got = pa.Table.from_batches(held)
+        is_edge = got.column("worker").is_null().to_numpy()
+        pick = lambda c, rows: got.column(c).take(pa.array(np.flatnonzero(rows))).to_numpy()
+        a, b, eid = (pick(c, is_edge) for c in ("src", "dst", "eid"))
+        start, who = pick("src", ~is_edge), pick("worker", ~is_edge).copy()
+        ids = np.unique(np.concatenate([a, b, start]))
+        tail, head = np.searchsorted(ids, np.concatenate([a, b])), np.searchsorted(ids, np.concatenate([b, a]))
+        turn = np.argsort(tail, kind="stable")
+        tail, head, via = tail[turn], head[turn], np.concatenate([eid, eid])[turn]
+        begin = np.searchsorted(tail, np.arange(len(ids) + 1))
+        seen = np.zeros(len(ids), bool)
+        at = np.searchsorted(ids, start)
+        seen[at] = True
+        r, out, size = round_, [], 0
+        while len(at):
+            r += 1
+            moves = plan_of({int(w): int(c) for w, c in zip(*np.unique(who, return_counts=True))}, r - 1)
+            for thief, victim, _, n in moves:
+                who[np.flatnonzero(who == victim)[:n]] = thief  # the shares of earlier thieves have left the stack
+            sizes = begin[at + 1] - begin[at]
+            arc = np.repeat(begin[at] - np.r_[0, np.cumsum(sizes)[:-1]], sizes) + np.arange(sizes.sum())
+            src, w, dst = np.repeat(at, sizes), np.repeat(who, sizes), head[arc]
+            free = ~seen[dst]
+            src, w, dst, arc = src[free], w[free], dst[free], arc[free]
+            turn = np.lexsort((-src if rule == "max" else src, dst))
+            dst, src, w, arc = dst[turn], src[turn], w[turn], arc[turn]
+            new, one = np.unique(dst, return_index=True)
+            if len(new):
+                seen[new] = True
+                raced = np.minimum.reduceat(w, one) != np.maximum.reduceat(w, one)
+                stats = [np.full(len(new), x) for x in (r, len(moves), sum(x[3] for x in moves))]
+                out.append((ids[new], ids[src[one]], via[arc[one]], w[one], stats[0], np.zeros(len(new), np.int64), raced, *stats[1:]))
+                size += len(new)
+            if out and (size >= 50_000 or not len(new)):
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), k) for c, k in zip(zip(*out), kinds)], names=names)
+                out, size = [], 0
+            at, who = new, w[one]
+
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.bool_(), pa.int64(), pa.int64())
+    names = ["id", "parent", "eid", "worker", "round", "step", "raced", "steals", "moved"]
+    return rows.coalesce(1).mapInArrow(run, _GROWN + ", raced boolean, steals long, moved long")
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    whole = parts[0]
+    for p in parts[1:]:
+        whole = whole.unionByName(p)
+    return whole
+
+
 def steal_forest(
     graph: Graph, workers: int = 8, size_factor: int = 10, seed: int = SEED, steal: bool = True, idle_threshold: int | None = None,
-    patience: int = 2, fallback: str = "fast", quantum: int | None = None, order: str = "lifo", rule: str = "min", max_rounds: int = 40,
-    share: float = 0.5, victim: str = "random", attempts: int | None = None, side: str = "bottom", stub: DataFrame | None = None, root: int | None = None,
-    on_disconnected: str = "forest",
+    patience: int = 2, fallback: str = "sv", quantum: int | None = None, order: str = "lifo", rule: str = "min", max_rounds: int | None = None,
+    share: float = 0.5, victim: str = "random", attempts: int | None = None, side: str | None = None, stub: DataFrame | None = None, root: int | None = None,
+    on_disconnected: str = "forest", local: bool = True, ranges: int | None = None, task_edges: int = TASK_EDGES, buckets: int | None = None,
 ) -> TraversalResult:
-    """Stub walk, dealing, traversal with stealing; a fallback joins what is left.
+    """Stub walk, dealing, traversal with stealing until all stacks are empty; components that the stub does
+    not reach are then spanned by contraction, unless ``on_disconnected`` is ``error``.
 
     With no ``quantum`` each round takes whole stacks, and only the last two levels can hold a visited
-    neighbour.  When idle workers reach ``idle_threshold``, or after ``max_rounds``, the grown trees become
-    supervertices and ``fallback`` (fast, hcs, sv, mst or local) finishes; it also spans components that the stub did
-    not reach, unless ``on_disconnected`` is ``error``.
+    neighbour.  With ``local`` workers take trees inside ranges of ids as a whole where most edges stay inside
+    one (see :func:`range_trees`).  Once at most ``task_edges`` edges have an uncoloured end, one task runs the
+    remaining rounds.  With ``buckets`` the arcs become a bucketed table, which no round shuffles again.
+
+    Only when as many workers as ``idle_threshold`` idle, or after ``max_rounds`` (neither is set by default),
+    the traversal is halted, its trees become one supervertex, and ``fallback`` (sv, hcs, fast, mst or
+    local) finishes; its reason is in the result.
     """
+    if on_disconnected not in ("forest", "error"):
+        raise ValueError(on_disconnected)
     graph = graph.staged()
-    arcs = stage(graph.arcs(), "arcs")
+    n, m = graph.n(), graph.m()
+    ranges = ranges or max(workers, -(-n // RANGE_VERTICES))
+    trees = None
+    if local and stub is None and quantum is None and m > task_edges:
+        trees = range_trees(graph, ranges)
+    if trees is None:
+        grown, log, why = _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, stub, root, task_edges, buckets)
+    else:
+        if root is None:
+            root = graph.edges.agg(F.min("src")).first()[0]
+        found = trees.supermap.filter(F.col("id") == root).first()
+        small = contract(graph, trees.supermap)
+        over, log, why = _traverse(small, small.n(), small.m(), workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, None, found.super_id if found else root, task_edges, buckets)
+        grown = unfold(graph, trees, over, ranges)
+    grown = stage(grown, "grown")
+    eids = grown.filter("eid is not null").select("eid")
+    if grown.count() < n:
+        eids = eids.unionByName(fallback_edges(graph, grown, fallback if why else "fast"))
+    tree = stage(graph.edges.join(eids, "eid", "left_semi"), "tree")
+    if on_disconnected == "error" and tree.count() != n - 1:
+        raise ValueError("the graph is not connected")
+    return TraversalResult(graph, grown, tree, log, why)
+
+
+def _arcs_of(graph: Graph, buckets: int | None) -> tuple[DataFrame, str | None]:
+    if buckets is None:
+        return stage(graph.arcs(), "arcs"), None
+    import uuid
+
+    from spanforest.sources.tables import write_arcs
+
+    name = f"arcs_{uuid.uuid4().hex}"
+    write_arcs(graph, name, buckets)
+    return graph.edges.sparkSession.table(name), name
+
+
+def _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, stub, root, task_edges, buckets):
+    """``(id, parent, eid, worker, round, step)`` of the vertices that the stacks reach, the log, and why it halted."""
+    arcs, table = _arcs_of(graph, buckets)
     if stub is None:
-        stub = deal_stub(stub_tree(graph, workers, size_factor, seed=seed, root=root), workers)
-    seeds = stage(stub.select("id", F.col("parent").cast("long").alias("parent"), F.col("eid").cast("long").alias("eid"), F.col("worker").cast("int").alias("worker"), F.lit(0).alias("round"), F.col("pos").cast("long").alias("seq")), "seeds")
-    parts, log, why = [seeds], [], None
-    stack = seeds.select("worker", "id", "seq")
+        stub = deal_stub(stub_tree(graph, workers, size_factor, seed=seed, root=root, arcs=arcs), workers)
+    seeds = stage(stub.select("id", F.col("parent").cast("long").alias("parent"), F.col("eid").cast("long").alias("eid"), F.col("worker").cast("int").alias("worker"), F.lit(0).alias("round"), F.col("pos").cast("long").alias("step")), "seeds")
+    plan_of = lambda loads, r: steal_plan(loads, workers, r, seed, share, victim, attempts)[0] if steal and len(loads) < workers else []
+    parts, held, log, why = [seeds], [seeds], [], None
+    stack = seeds.select("worker", "id", F.col("step").alias("seq"))
     detector = IdleDetector(idle_threshold, patience) if idle_threshold else None
-    r, serial = 0, size_factor * workers + 1
-    while True:
-        loads = {row.worker: row["count"] for row in stack.groupBy("worker").count().collect()}  # a row per worker
-        if not loads:
-            break
+    loads = {row.worker: row["count"] for row in seeds.groupBy("worker").count().collect()}  # a row per worker
+    r, serial, reached, tried = 0, size_factor * workers + 1, sum(loads.values()), None
+    while loads:
         moved, failed = [], 0
         if steal and len(loads) < workers:
             moved, failed = steal_plan(loads, workers, r, seed, share, victim, attempts)
-            if moved:
-                stack = stage(apply_steal(stack, moved, side), "stack")
         idle = workers - len(loads) - len(moved)
         if detector and (why := detector.observe(idle)):
             break
-        if r >= max_rounds:
+        if max_rounds is not None and r >= max_rounds:
             why = f"{max_rounds} rounds"
             break
+        # the edges that still matter are counted again once the uncoloured vertices have become half as many
+        if quantum is None and detector is None and max_rounds is None and rule in ("min", "max") and n - reached <= task_edges and (m <= task_edges or tried is None or n - reached <= tried / 2):
+            tried = n - reached
+            done = _union(parts).select("id")
+            live = graph.edges if reached <= workers * size_factor else graph.edges.join(done.withColumnRenamed("id", "src"), "src", "left_anti").select("src", "dst", "eid").unionByName(
+                graph.edges.join(done.withColumnRenamed("id", "dst"), "dst", "left_anti").join(done.withColumnRenamed("id", "src"), "src", "left_semi").select("src", "dst", "eid")
+            )
+            few = m <= task_edges or live.limit(task_edges + 1).count() <= task_edges
+            if few:
+                last = stage(rounds_in_task(live.select("src", "dst", "eid"), stack, r, workers, plan_of, rule), "last-rounds")
+                held.append(last)
+                parts.append(last.drop("raced", "steals", "moved"))
+                per = last.groupBy("round").agg(F.count("*").alias("n"), F.count_if("raced").alias("races"), F.max("steals").alias("steals"), F.max("moved").alias("moved"), F.count_distinct("worker").alias("busy"))
+                log += [{"round": x["round"], "coloured": x.n, "races": x.races, "steals": x.steals, "moved": x.moved, "failed": 0, "idle": workers - x.busy, "loads": {}} for x in per.orderBy("round").collect()]  # a row per round
+                break
+        if moved:
+            stack = apply_steal(stack, moved, side or ("any" if quantum is None else "bottom"), loads, r)
         r += 1
         marked = pop(stack, quantum, order)
-        seen = parts[-2:] if quantum is None else parts
-        if len(seen) > 4:
-            whole = seen[0]
-            for p in seen[1:]:
-                whole = whole.unionByName(p)
-            seen = [whole]
-        new = stage(expand(marked.filter("popped"), arcs, seen, rule, r).withColumn("round", F.lit(r)), f"round-{r}")
-        counts = new.agg(F.count("*").alias("n"), F.count_if("raced").alias("races")).first()
+        seen = parts[-2:] if quantum is None else parts if len(parts) <= 4 else [_union(parts)]
+        new = stage(expand(marked.filter("popped"), arcs, seen, rule, r).withColumn("round", F.lit(r)).withColumn("step", F.lit(0).cast("long")), f"round-{r}")
         seq = F.lit(serial).cast("long") + F.col("id") % (1 << 20)
         serial += 1 << 20
-        rows = new.select("id", "parent", "eid", "worker", "round", seq.alias("seq"))
-        parts.append(rows)
-        stack = rows.select("worker", "id", "seq")
-        if quantum is not None:
-            stack = stage(marked.filter("not popped").drop("popped").unionByName(stack), "stack")
-        log.append({"round": r, "coloured": counts.n, "races": counts.races, "steals": len(moved), "moved": sum(m[3] for m in moved), "failed": failed, "idle": idle, "loads": loads})
-    grown = parts[0]
-    for p in parts[1:]:
-        grown = grown.unionByName(p)
-    grown = stage(grown.select("id", "parent", "eid", "worker", "round"), "grown")
-    eids = grown.filter("eid is not null").select("eid")
-    rest = graph.vertices.select("id").join(grown.select("id"), "id", "left_anti").limit(1).count()
-    if rest and why is None and on_disconnected == "error":
-        raise ValueError("the graph is not connected")
-    if rest:
-        eids = eids.unionByName(fallback_edges(graph, grown, fallback))
-    tree = stage(graph.edges.join(eids, "eid", "left_semi"), "tree")
-    return TraversalResult(graph, grown, tree, log, why)
+        held.append(new)
+        parts.append(new.drop("raced"))
+        fresh = new.select("worker", "id", seq.alias("seq"))
+        if quantum is None:
+            per = new.groupBy("worker").agg(F.count("*").alias("n"), F.count_if("raced").alias("races")).collect()  # a row per worker
+            stack, loads = fresh, {x.worker: x.n for x in per}
+            coloured, races = sum(loads.values()), sum(x.races for x in per)
+        else:
+            stack = stage(marked.filter("not popped").drop("popped").unionByName(fresh), "stack")
+            loads = {row.worker: row["count"] for row in stack.groupBy("worker").count().collect()}  # a row per worker
+            coloured, races = new.agg(F.count("*"), F.count_if("raced")).first()
+        reached += coloured
+        log.append({"round": r, "coloured": coloured, "races": races, "steals": len(moved), "moved": sum(x[3] for x in moved), "failed": failed, "idle": idle, "loads": loads})
+    grown = stage(_union([p.select("id", "parent", "eid", "worker", "round", "step") for p in parts]), "grown")
+    for p in held:
+        drop_stage(p)
+    if table:
+        graph.edges.sparkSession.sql(f"DROP TABLE {table}")
+    else:
+        drop_stage(arcs)
+    return grown, log, why
 
 
 def fallback_edges(graph: Graph, grown: DataFrame, method: str = "fast") -> DataFrame:

@@ -64,6 +64,37 @@ def local_forests(edges: DataFrame) -> DataFrame:
     return edges.select(*names).mapInArrow(run, schema)
 
 
+def partition_trees(edges: DataFrame) -> DataFrame:
+    """Rows ``(src, dst, eid)`` of a spanning forest of each partition, and rows ``(id, root, NULL)`` of the
+    vertices in it with the smallest id of their tree."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        up: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while (p := up.setdefault(x, x)) != x:
+                up[x] = up[p]
+                x = up[x]
+            return x
+
+        for b in batches:
+            kept = []
+            for i, (x, y) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist())):
+                rx, ry = root(x), root(y)
+                if rx != ry:
+                    up[max(rx, ry)] = min(rx, ry)
+                    kept.append(i)
+            yield b.take(pa.array(kept, pa.int64()))
+        ids = list(up)
+        for at in range(0, len(ids), 1 << 16):
+            part = ids[at : at + (1 << 16)]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(part, pa.int64()), pa.array([root(i) for i in part], pa.int64()), pa.nulls(len(part), pa.int64())], names=["src", "dst", "eid"]
+            )
+
+    return edges.select("src", "dst", "eid").mapInArrow(run, "src long, dst long, eid long")
+
+
 def min_labels(edges: DataFrame) -> DataFrame:
     """``(id, root)`` of the ends of few edges ``(x, y)``, by union-find in one task; roots are smallest ids."""
 

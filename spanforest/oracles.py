@@ -26,6 +26,7 @@ _RANDOM = f"""SELECT src, dst FROM (SELECT src, dst, row_number() OVER (ORDER BY
   SELECT least(a, b) AS src, greatest(a, b) AS dst, min(i) AS i FROM (
     SELECT i, floor({u("'rand'", "'a'", 'i::VARCHAR')} * n)::BIGINT AS a, floor({u("'rand'", "'b'", 'i::VARCHAR')} * n)::BIGINT AS b
     FROM (SELECT unnest(range((5 * n)::BIGINT)) AS i, n FROM (SELECT count(*) AS n FROM orders))) WHERE a <> b GROUP BY 1, 2)), (SELECT count(*) AS n FROM orders) WHERE rn <= 4 * n"""
+_RANDOM_LOG = _RANDOM.replace("(5 * n)", "(1.1 * n * log2(n))").replace("rn <= 4 * n", "rn <= floor(n * log2(n))")
 _MESH2D = """SELECT id AS a, unnest([CASE WHEN id % c + 1 < c THEN id + 1 END, CASE WHEN id // c + 1 < r THEN id + c END]) AS b FROM (SELECT o_orderkey AS id FROM orders), dims"""
 _TORUS = """SELECT id AS a, unnest([id // c * c + (id % c + 1) % c, (id // c + 1) % r * c + id % c]) AS b FROM (SELECT o_orderkey AS id FROM orders), dims"""
 _MESH3D = """SELECT id AS a, unnest([CASE WHEN id % z + 1 < z THEN id + 1 END, CASE WHEN id // z % y + 1 < y THEN id + z END, CASE WHEN id // (y * z) + 1 < x THEN id + y * z END]) AS b
@@ -46,6 +47,8 @@ GRAPHS: dict[str, tuple[str, str]] = {
     "mesh2d60": (KEYS, f"SELECT * FROM ({_simple(_MESH2D)}) WHERE {u(chr(39) + 'mesh2d' + chr(39), 'src::VARCHAR', 'dst::VARCHAR')} < 0.6"),
     "mesh3d40": (KEYS, f"SELECT * FROM ({_simple(_MESH3D)}) WHERE {u(chr(39) + 'mesh3d' + chr(39), 'src::VARCHAR', 'dst::VARCHAR')} < 0.4"),
     "random_4n": (KEYS, _RANDOM),
+    "random_nlogn": (KEYS, _RANDOM_LOG),
+    "knn9": (KEYS, _simple(f"SELECT a, unnest(arg_min(b, d2, 9)) AS b FROM ({_PAIRS_D}) GROUP BY a")),
     "knn3": (KEYS, _simple(f"SELECT a, unnest(arg_min(b, d2, 3)) AS b FROM ({_PAIRS_D}) GROUP BY a")),
     "geo_flat": (KEYS, f"SELECT a AS src, b AS dst FROM (SELECT a, b, sqrt(d2) AS d FROM ({_PAIRS_D}) WHERE a < b), (SELECT sqrt(16 / (pi() * count(*))) AS l FROM orders) WHERE d <= l AND {u(chr(39) + 'flat' + chr(39), 'a::VARCHAR', 'b::VARCHAR')} < 0.9 * exp(-d / l)"),
     "geo_hier": ("SELECT r_regionkey::BIGINT * 4 AS id FROM region UNION ALL SELECT n_nationkey::BIGINT * 4 + 1 FROM nation UNION ALL SELECT c_custkey * 4 + 2 FROM customer UNION ALL SELECT s_suppkey * 4 + 3 FROM supplier", _simple(f"{_HIER_PAIRS} {_CLIQUE}")),
@@ -57,6 +60,16 @@ GRAPHS: dict[str, tuple[str, str]] = {
 }
 
 
+def _relabelled(name: str) -> tuple[str, str]:
+    """The graph under random labels: ids become their rank by MD5."""
+    v, e = GRAPHS[name]
+    rank = f"SELECT id, row_number() OVER (ORDER BY md5('42:label:' || id::VARCHAR)) - 1 AS k FROM ({v})"
+    return f"SELECT k AS id FROM ({rank})", f"SELECT least(p.k, q.k) AS src, greatest(p.k, q.k) AS dst FROM ({e}) x JOIN ({rank}) p ON p.id = x.src JOIN ({rank}) q ON q.id = x.dst"
+
+
+GRAPHS.update({f"{name}_random": _relabelled(name) for name in ("torus", "event_chain")})
+
+
 def graph(name: str) -> str:
     """CTEs dims, v(id), e(src, dst), arcs(a, b)."""
     v, e = GRAPHS[name]
@@ -70,7 +83,7 @@ LABELS = """lab(id, d) USING KEY (id) AS (
 
 
 def with_labels(name: str, select: str) -> str:
-    if name == "event_chain":  # one path: the recursion would take a step per vertex
+    if name.startswith("event_chain"):  # one path: the recursion would take a step per vertex
         return f"WITH {graph(name)}, lab AS (SELECT id, (SELECT min(id) FROM v) AS d FROM v) {select}"
     return f"WITH RECURSIVE {graph(name)}, {LABELS} {select}"
 
@@ -83,6 +96,20 @@ def summary(name: str) -> str:
     return with_labels(name, "SELECT d AS component, count(*) AS n_vertices, count(*) - 1 AS n_tree_edges, true AS cycle_free, true AS all_edges_real FROM lab GROUP BY d")
 
 
+def traversed(name: str) -> str:
+    """The summary, the number of vertices that a traversal from the first edge's smaller end colours, no fallback."""
+    root = "(SELECT d FROM lab WHERE id = (SELECT min(src) FROM e))"
+    return with_labels(name, f"SELECT d AS component, count(*) AS n_vertices, count(*) - 1 AS n_tree_edges, true AS cycle_free, true AS all_edges_real, CASE WHEN d = {root} THEN count(*) ELSE 0 END AS grown, CAST(NULL AS VARCHAR) AS fallback FROM lab GROUP BY d")
+
+
+def matrix(name: str, methods: tuple[str, ...]) -> str:
+    """Per method: components, tree edges, validity, and for the traversal the vertices that it colours."""
+    names = ", ".join(f"'{m}'" for m in methods)
+    root = "(SELECT d FROM lab WHERE id = (SELECT min(src) FROM e))"
+    return with_labels(name, f"""SELECT method, count(DISTINCT d) AS components, count(*) - count(DISTINCT d) AS tree_edges, true AS valid,
+  CASE WHEN method = 'steal' THEN count(*) FILTER (WHERE d = {root}) END AS grown FROM lab, (SELECT unnest([{names}]) AS method) GROUP BY method""")
+
+
 def edges(name: str) -> str:
     return f"WITH {graph(name)} SELECT src, dst FROM e"
 

@@ -49,7 +49,7 @@ def sweep_sizes(spark: SparkSession, name: str, graph: Graph, methods: Iterable[
     return spark.createDataFrame(rows, TIMES)
 
 
-def stub_tradeoff(spark: SparkSession, graph: Graph, factors: Iterable[int] = (1, 10, 100), workers: int = 8, max_rounds: int = 40) -> DataFrame:
+def stub_tradeoff(spark: SparkSession, graph: Graph, factors: Iterable[int] = (1, 10, 100), workers: int = 8, **options) -> DataFrame:
     """Per stub size: its share of the time, how evenly the traversal's vertices fall, and the tree's edges."""
     graph = graph.staged()
     rows = []
@@ -58,19 +58,21 @@ def stub_tradeoff(spark: SparkSession, graph: Graph, factors: Iterable[int] = (1
         stub = deal_stub(stub_tree(graph, workers, factor), workers)
         size = stub.count()
         walk = time.monotonic() - start
-        r = traverse.steal_forest(graph, workers, factor, stub=stub, max_rounds=max_rounds)
+        r = traverse.steal_forest(graph, workers, factor, stub=stub, **options)
         edges, whole = r.tree.count(), time.monotonic() - start
         per = [n for _, n in r.grown.groupBy("worker").count().collect()]  # a row per worker
         rows.append((factor, size, walk / whole, max(per) * workers / sum(per), len(r.log), r.fallback, edges))
     return spark.createDataFrame(rows, "size_factor int, stub_vertices long, stub_share double, max_over_mean double, rounds int, fallback string, edges long")
 
 
-def label_study(spark: SparkSession, graphs: dict[str, Graph], kinds: Iterable[str | None] = (None, "random"), max_rounds: int = 40) -> DataFrame:
-    """Rounds of both grafting methods and of the traversal for each graph under each labelling."""
+def label_study(spark: SparkSession, graphs: dict[str, Graph], kinds: Iterable[str | None] = (None, "random")) -> DataFrame:
+    """Rounds of both grafting methods and of the traversal for each graph under each labelling.
+
+    The traversal walks edge by edge here (``local=False``): ranges of ids would make its rounds depend on labels."""
     rows, kinds = [], list(kinds)
     for name, graph in graphs.items():
         for kind in kinds:
             g = (relabel(graph, kind) if kind else graph).staged()
-            t = traverse.steal_forest(g, max_rounds=max_rounds)
+            t = traverse.steal_forest(g, local=False)
             rows.append((name, kind or "given", graft.sv_forest(g).rounds, graft.hcs_forest(g).rounds, len(t.log), t.tree.count()))
     return spark.createDataFrame(rows, "graph string, labels string, sv int, hcs int, traversal int, edges long")

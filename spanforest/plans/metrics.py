@@ -75,7 +75,6 @@ def speedup(df: DataFrame, base: str = "sequential") -> DataFrame:
 
 
 def shuffle_bytes(spark: SparkSession, before: int = 0) -> int:
-    """Shuffle bytes written by stages whose status the session still keeps, less ``before``."""
-    store = spark._jsc.sc().statusStore()
-    stages = store.stageList(None)
-    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size())) - before
+    """Shuffle bytes written so far by all executors of the session, less ``before``."""
+    held = spark._jsc.sc().statusStore().executorList(False)
+    return sum(held.apply(i).totalShuffleWrite() for i in range(held.size())) - before

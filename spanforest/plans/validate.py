@@ -65,9 +65,9 @@ def validate_forest(graph: Graph, forest: DataFrame) -> DataFrame:
 
 
 def validate_clock(grown: DataFrame) -> DataFrame:
-    """Traversal rows: a parent was coloured in an earlier round, or both are of the stub (round 0)."""
-    p = grown.select(F.col("id").alias("parent"), F.col("round").alias("pr"))
-    bad = grown.join(p, "parent").filter("not (pr < round or (pr = 0 and round = 0))").agg(F.count("*").alias("x"))
+    """Traversal rows: a parent was coloured at an earlier (round, step)."""
+    p = grown.select(F.col("id").alias("parent"), F.col("round").alias("pr"), F.col("step").alias("ps"))
+    bad = grown.join(p, "parent").filter("not (pr < round or (pr = round and ps < step))").agg(F.count("*").alias("x"))
     return _row(bad, "rounds_fall", 0, F.col("x"))
 
 

@@ -18,8 +18,18 @@ from spanforest.sources.tables import table
 from spanforest.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
-#: Dimensions of the mesh families by number of orders (rows, columns, and three of the cube).
+#: Dimensions of the mesh families by number of orders (rows, columns, and three of the cube); other numbers
+#: get the largest meshes that they fill.
 DIMS = {1500: (30, 50, 10, 10, 15), 15000: (120, 125, 20, 25, 30), 150000: (375, 400, 50, 50, 60)}
+#: Edges that one task may finish a traversal on in the queries: few, so that the distributed rounds run.
+FEW = 2_000
+
+
+def dimensions(n: int) -> tuple[int, int, int, int, int]:
+    if n in DIMS:
+        return DIMS[n]
+    side, cube = math.isqrt(n), round(n ** (1 / 3) - 0.5)
+    return side, n // max(side, 1), cube, cube, n // max(cube * cube, 1)
 
 
 def load(spark: SparkSession, d: str, name: str) -> Graph:
@@ -28,7 +38,7 @@ def load(spark: SparkSession, d: str, name: str) -> Graph:
         return getattr(derive, name)(spark, d)
     keys = derive.order_keys(spark, d)
     n = keys.count()
-    r, c, x, y, z = DIMS[n]
+    r, c, x, y, z = dimensions(n)
     make = {
         "torus": lambda: gen.torus2d(keys, r, c),
         "torus_random": lambda: gr.relabel(gen.torus2d(keys, r, c)),
@@ -84,14 +94,13 @@ def _(s, d):
 
 # --- spanning forests: method x graph -----------------------------------------------------------------------
 for _method, _graphs in {
-    "steal": ("order_part", "random_4n", "geo_hier", "mesh2d60", "torus", "knn3", "event_chain", "customer_order", "conv_chain"),
     "sv": ("order_part", "mesh3d40", "user_event_chain"), "sv_locked": ("geo_hier",), "hcs": ("order_part", "mesh2d60", "doc_sharedline"),
     "sequential_dfs": ("order_part", "mesh2d60"), "sequential_bfs": ("order_part",), "sequential_dfs_true": ("order_part",),
     "mating": ("geo_hier",), "hybrid": ("order_part",), "star_only": ("mesh3d40",), "boruvka": ("conv_chain",), "merge": ("part_supplier", "order_part"),
     "local": ("torus", "event_chain"), "degree2": ("event_chain", "mesh2d60"), "fast": ("order_part", "mesh2d60", "page_link", "geo_flat"), "auto": ("part_supplier", "user_event_chain"),
 }.items():
     for _graph in _graphs:
-        _options = {"max_rounds": 12} if _method == "steal" else {}
+        _options = {"finish_edges": FEW} if _method == "merge" else {}
 
         def _run(s, d, g=_graph, m=_method, o=_options):
             x = load(s, d, g).staged()
@@ -99,6 +108,49 @@ for _method, _graphs in {
 
         query(f"{_method}_forest_{_graph}", O.summary(_graph))(_run)
 
+
+def _traversed(g: Graph, r: traverse.TraversalResult) -> DataFrame:
+    """The summary of a traversal's tree, with the vertices that the traversal itself coloured, and any fallback."""
+    per = treeops.forest_summary(g, r.tree)
+    root = r.grown.filter("parent is null").agg(F.min("id").alias("seed"))
+    roots = treeops.component_labels(r.tree)
+    own = root.join(roots, root.seed == roots.id, "left").select(F.coalesce("root", "seed").alias("component"))
+    own = own.crossJoin(r.grown.agg(F.count("*").alias("coloured")))  # one row
+    out = per.join(F.broadcast(own), "component", "left").withColumn("grown", F.coalesce("coloured", F.lit(0))).drop("coloured")
+    return out.withColumn("fallback", F.lit(r.fallback).cast("string"))
+
+
+# ids without locality and long paths: all rounds in one task, else a round per vertex of the path
+for _graph, _few in (
+    ("order_part", FEW), ("random_4n", FEW), ("geo_hier", 200), ("mesh2d60", FEW), ("torus", FEW), ("event_chain", FEW), ("customer_order", FEW), ("conv_chain", 50),
+    ("part_supplier", FEW), ("knn3", traverse.TASK_EDGES), ("torus_random", traverse.TASK_EDGES), ("event_chain_random", traverse.TASK_EDGES),
+):
+
+    def _run(s, d, g=_graph, few=_few):
+        x = load(s, d, g).staged()
+        return _traversed(x, traverse.steal_forest(x, task_edges=few))
+
+    query(f"steal_forest_{_graph}", O.traversed(_graph))(_run)
+
+#: The published comparison's methods on each of its input classes.
+COMPARED = ("steal", "sv", "hcs", "sequential_dfs")
+for _graph, _few in (
+    ("torus", FEW), ("torus_random", traverse.TASK_EDGES), ("mesh2d60", FEW), ("mesh3d40", FEW), ("random_nlogn", 20_000), ("random_4n", traverse.TASK_EDGES), ("knn3", traverse.TASK_EDGES),
+    ("knn9", traverse.TASK_EDGES), ("geo_flat", traverse.TASK_EDGES), ("geo_hier", traverse.TASK_EDGES), ("event_chain", traverse.TASK_EDGES), ("event_chain_random", traverse.TASK_EDGES),
+):
+
+    def _run(s, d, g=_graph, few=_few):
+        x, rows = load(s, d, g).staged(), None
+        for m in COMPARED:
+            r = traverse.steal_forest(x, task_edges=few) if m == "steal" else None
+            per = treeops.forest_summary(x, r.tree if r else planner.spanning_tree_edges(x, m))
+            one = per.agg(F.count("*").alias("components"), F.sum("n_tree_edges").alias("tree_edges"), F.bool_and(F.col("cycle_free") & F.col("all_edges_real")).alias("valid"))
+            one = one.select(F.lit(m).alias("method"), "*", F.lit(r.grown.count() if r else None).cast("long").alias("grown"))
+            rows = one if rows is None else rows.unionByName(one)
+        return rows
+
+    query(f"matrix_{_graph}", O.matrix(_graph, COMPARED))(_run)
+
 for _election in ("priority", "hash", "any"):
     query(f"sv_{_election}_forest_geo_hier", O.summary("geo_hier"))(
         lambda s, d, e=_election: treeops.forest_summary(g := load(s, d, "geo_hier").staged(), graft.sv_forest(g, e).tree)
@@ -118,17 +170,33 @@ def _(s, d):
     return treeops.forest_summary(g, treeops.edges_of(f))
 
 
-@query("steal_quantum_forest_geo_hier", O.summary("geo_hier"))
+@query("steal_quantum_forest_geo_hier", O.traversed("geo_hier"))
 def _(s, d):
     g = load(s, d, "geo_hier").staged()
-    return treeops.forest_summary(g, traverse.steal_forest(g, quantum=64, max_rounds=16).tree)
+    return _traversed(g, traverse.steal_forest(g, quantum=64))
 
 
-@query("fallback_chain", O.summary("event_chain"))
+@query("steal_bucketed_forest_order_part", O.traversed("order_part"))
 def _(s, d):
-    g = load(s, d, "event_chain").staged()
-    r = traverse.steal_forest(g, idle_threshold=4, patience=1, size_factor=1)
-    return treeops.forest_summary(g, r.tree)
+    g = load(s, d, "order_part").staged()
+    return _traversed(g, traverse.steal_forest(g, task_edges=FEW, buckets=8))
+
+
+@query("steal_after_degree2_chain_random", O.summary("event_chain_random"))
+def _(s, d):
+    g = load(s, d, "event_chain_random").staged()
+    red = contract.eliminate_degree2(g)
+    return treeops.forest_summary(g, contract.expand_back(traverse.steal_forest(red.graph).tree, red, g))
+
+
+for _method in ("sv", "hcs", "fast", "mst", "local"):
+
+    def _run(s, d, m=_method):
+        g = load(s, d, "event_chain").staged()
+        r = traverse.steal_forest(g, idle_threshold=4, patience=1, size_factor=1, fallback=m)
+        return treeops.forest_summary(g, r.tree).withColumn("halted", F.lit(r.fallback is not None))
+
+    query("fallback_chain" if _method == "sv" else f"fallback_{_method}_chain", O.with_labels("event_chain", "SELECT d AS component, count(*) AS n_vertices, count(*) - 1 AS n_tree_edges, true AS cycle_free, true AS all_edges_real, true AS halted FROM lab GROUP BY d"))(_run)
 
 
 @query("peel_leaves_geo_hier", O.summary("geo_hier"))
@@ -138,10 +206,13 @@ def _(s, d):
     return treeops.forest_summary(g, contract.expand_back(graft.fast_forest(red.graph).tree, red, g))
 
 
-@query("unguarded_rejected", "SELECT false AS valid")
+@query("unguarded_rejected", O.with_labels("order_part", "SELECT false AS valid, true AS cycles, count(*) - count(DISTINCT d) AS spanned FROM lab"))
 def _(s, d):
     g = load(s, d, "order_part").staged()
-    return validate.validate_tree(g, graft.unguarded_edges(g)).agg(F.bool_and("ok").alias("valid"))
+    r = graft.unguarded_forest(g)
+    spanned = r.labels.agg((F.count("*") - F.count_distinct("root")).alias("spanned"))
+    surplus = r.tree.agg(F.count("*").alias("recorded")).crossJoin(spanned).select((F.col("recorded") > F.col("spanned")).alias("cycles"), "spanned")
+    return validate.validate_tree(g, r.tree).agg(F.bool_and("ok").alias("valid")).crossJoin(surplus)
 
 
 @query("validate_hcs_order_part", f"WITH RECURSIVE {O.graph('order_part')}, {O.LABELS}, k AS (SELECT count(*) - count(DISTINCT d) AS t FROM lab) SELECT * FROM (SELECT 'edges_are_real' AS \"check\", 0 AS expected, 0 AS actual, true AS ok UNION ALL SELECT 'edges_are_unique', 0, 0, true UNION ALL SELECT 'edge_count', t, t, true FROM k UNION ALL SELECT 'same_components', 0, 0, true UNION ALL SELECT 'acyclic', t, t, true FROM k)")
@@ -173,6 +244,11 @@ def _(s, d):
     return graft.min_spanning_forest(_knn_weighted(s, d)).tree.select("src", "dst", "weight")
 
 
+@query("msf_cheapest_edge_knn3", _MSF)
+def _(s, d):
+    return sequential.cheapest_edge(_knn_weighted(s, d)).select("src", "dst", "weight")
+
+
 @query("msf_kruskal_knn3", _MSF)
 def _(s, d):
     return sequential.kruskal(_knn_weighted(s, d)).select("src", "dst", "weight")
@@ -374,7 +450,7 @@ def _(s, d):
 @query("unbalanced_steal", "SELECT true AS balanced, 1000 AS vertices")
 def _(s, d):
     g, seeds = gen.unbalanced_example(s, 1000)
-    r = traverse.steal_forest(g, 4, stub=seeds, steal=True, quantum=16, max_rounds=60)
+    r = traverse.steal_forest(g, 4, stub=seeds, steal=True, quantum=16)
     b = metrics.load_balance(r.grown, 4).select((F.col("max_over_mean") < 2).alias("balanced"))
     return b.crossJoin(r.grown.agg(F.count("*").alias("vertices")))
 
@@ -388,7 +464,7 @@ def _(s, d):
 @query("rounds_fall", "SELECT 'rounds_fall' AS \"check\", 0 AS expected, 0 AS actual, true AS ok")
 def _(s, d):
     g = load(s, d, "order_part").staged()
-    return validate.validate_clock(traverse.steal_forest(g, max_rounds=12).grown)
+    return validate.validate_clock(traverse.steal_forest(g, task_edges=FEW).grown)
 
 
 # --- measures -----------------------------------------------------------------------------------------------
@@ -430,7 +506,7 @@ def _(s, d):
 @query("load_accesses", f"WITH {O.graph('geo_hier')} SELECT (SELECT count(*) FROM v) + 2 * (SELECT count(*) FROM arcs) AS t_m")
 def _(s, d):
     g = load(s, d, "geo_hier").staged()
-    return metrics.accesses(g, traverse.steal_forest(g, max_rounds=12).grown).agg(F.sum("t_m").alias("t_m"))
+    return metrics.accesses(g, traverse.steal_forest(g, task_edges=FEW).grown).agg(F.sum("t_m").alias("t_m"))
 
 
 # --- experiments --------------------------------------------------------------------------------------------
@@ -448,22 +524,42 @@ def _(s, d):
     return t.groupBy("n").agg(F.min("edges").alias("least"), F.max("edges").alias("most"))
 
 
-# a walk may end short of the vertices asked for (bounded steps and reads), never beyond them
-@query("stub_tradeoff_geo_hier", f"WITH {O.graph('geo_hier')} SELECT f AS size_factor, true AS within, (SELECT count(*) - 1 FROM v) AS edges FROM (SELECT unnest([1::BIGINT, 10, 100]) AS f)")
-def _(s, d):
-    t = experiments.stub_tradeoff(s, load(s, d, "geo_hier"), (1, 10, 100), max_rounds=12)
-    return t.select(F.col("size_factor").cast("long").alias("size_factor"), F.col("stub_vertices").between(1, F.col("size_factor") * 8).alias("within"), "edges")
+# a walk may end short of the vertices asked for (bounded steps), never beyond them
+for _graph in ("geo_hier", "torus", "event_chain"):
+
+    def _run(s, d, g=_graph):
+        t = experiments.stub_tradeoff(s, load(s, d, g), (1, 10, 100))
+        return t.select(F.col("size_factor").cast("long").alias("size_factor"), F.col("stub_vertices").between(1, F.col("size_factor") * 8).alias("within"), "edges")
+
+    query(f"stub_tradeoff_{_graph}", f"WITH {O.graph(_graph)} SELECT f AS size_factor, true AS within, (SELECT count(*) - 1 FROM v) AS edges FROM (SELECT unnest([1::BIGINT, 10, 100]) AS f)")(_run)
 
 
-@query("label_study_torus", f"WITH {O.graph('torus')} SELECT k AS labels, (SELECT count(*) - 1 FROM v) AS edges, k = 'random' AS more_rounds FROM (SELECT unnest(['given', 'random']) AS k)")
+@query("stub_tradeoff_unbalanced", "SELECT unnest([4, 1000]) AS stub, unnest([false, true]) AS balanced, 1000 AS vertices")
 def _(s, d):
-    t = experiments.label_study(s, {"torus": load(s, d, "torus")}, max_rounds=6)
-    return t.select("labels", "edges", (F.col("sv") > 1).alias("more_rounds"))
+    """Whether the busiest of four workers has less than twice its share: under a stub of four vertices, under a large one."""
+    g, seeds = gen.unbalanced_example(s, 1000)
+    rows = []
+    for size in (4, 1000):
+        r = traverse.steal_forest(g, 4, stub=seeds if size == 4 else None, size_factor=size // 4, steal=False)
+        per = [x["count"] for x in r.grown.groupBy("worker").count().collect()]  # four workers
+        rows.append((size, max(per) < 2 * sum(per) / 4, sum(per)))
+    return s.createDataFrame(rows, "stub int, balanced boolean, vertices int")
+
+
+# grafting rounds rise under random labels; the traversal's stay within a factor of two
+for _graph in ("torus", "event_chain"):
+
+    def _run(s, d, g=_graph):
+        t = experiments.label_study(s, {g: load(s, d, g)})
+        alike = F.max("traversal").over(W.partitionBy("graph")) <= 2 * F.min("traversal").over(W.partitionBy("graph"))
+        return t.select("labels", "edges", (F.col("sv") > 1).alias("sv_more"), (F.col("hcs") > 1).alias("hcs_more"), alike.alias("traversal_alike"))
+
+    query(f"label_study_{_graph}", f"WITH {O.graph(_graph)} SELECT k AS labels, (SELECT count(*) - 1 FROM v) AS edges, k = 'random' AS sv_more, k = 'random' AS hcs_more, true AS traversal_alike FROM (SELECT unnest(['given', 'random']) AS k)")(_run)
 
 
 @query("run_metrics", "SELECT true AS logged")
 def _(s, d):
-    r = traverse.steal_forest(load(s, d, "geo_hier").staged(), max_rounds=12)
+    r = traverse.steal_forest(load(s, d, "geo_hier").staged(), task_edges=200)
     log = metrics.run_log(s, "geo", r.log)
     return log.select(F.explode(F.map_filter("metric", lambda k, v: k.isin("coloured", "races"))).alias("k", "v")).groupBy("k").agg(F.sum("v").alias("v")).agg((F.count("*") == 2).alias("logged"))
 

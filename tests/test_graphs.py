@@ -6,10 +6,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
-from spanforest.operators import contract, graft, pointers, sequential, traverse, treeops
+from spanforest.operators import contract, graft, merge, pointers, sequential, stub, traverse, treeops
 from spanforest.operators.unionfind import spanning_rows
 from spanforest.plans import cost, experiments, metrics, planner, validate
-from spanforest.sources import generators as gen
+from spanforest.sources import generators as gen, tables
 
 EDGE = "src long, dst long, eid long"
 M1 = [(1, 2, 1), (2, 4, 2), (3, 4, 3), (3, 6, 4), (4, 5, 5), (5, 6, 6)]
@@ -108,7 +108,7 @@ def test_validator_rejects_broken_trees(spark):
     assert not check(good.unionByName(good.filter("eid = 3")))
     assert not check(good.unionByName(g.edges.filter("eid = 6")))
     assert not check(good.withColumn("dst", F.when(F.col("eid") == 5, F.lit(9)).otherwise(F.col("dst"))))
-    assert not check(graft.unguarded_edges(g))
+    assert not check(graft.unguarded_forest(g).tree)
 
 
 def test_unbalanced_example(spark):
@@ -124,6 +124,96 @@ def test_forced_fallback(spark):
     assert r.fallback and validate.is_valid(validate.validate_tree(g, r.tree))
 
 
+@pytest.mark.parametrize("method", ["sv", "hcs", "fast", "mst", "local"])
+def test_every_fallback(spark, method):
+    g = make(spark, [(i, i + 1, i) for i in range(30)] + [(100, 101, 200)])
+    r = traverse.steal_forest(g, 4, size_factor=1, idle_threshold=2, patience=1, fallback=method)
+    assert r.fallback and validate.is_valid(validate.validate_tree(g, r.tree))
+    with pytest.raises(ValueError, match="connected"):
+        traverse.steal_forest(g, 4, size_factor=1, idle_threshold=2, patience=1, fallback=method, on_disconnected="error")
+
+
+def grid(rows, cols):
+    at = lambda r, c: r * cols + c
+    e = [(at(r, c), at(r, c + 1)) for r in range(rows) for c in range(cols - 1)] + [(at(r, c), at(r + 1, c)) for r in range(rows - 1) for c in range(cols)]
+    return [(a, b, i) for i, (a, b) in enumerate(e)]
+
+
+@pytest.mark.parametrize("options", [{"task_edges": 0}, {"task_edges": 0, "local": False}, {"task_edges": 60}, {}, {"quantum": 5}, {"rule": "max"}, {"task_edges": 0, "buckets": 3}])
+def test_traversal_reaches_all(spark, options):
+    """Each way to run the rounds colours the stub's whole component, by a clock that falls towards the root."""
+    g = make(spark, grid(9, 12) + [(500, 501, 900), (501, 502, 901)], extra=[900])
+    r = traverse.steal_forest(g, 4, size_factor=2, **options)
+    assert r.fallback is None and r.grown.count() == 108 and r.grown.select("id").distinct().count() == 108
+    assert validate.is_valid(validate.validate_tree(g, r.tree)) and validate.is_valid(validate.validate_clock(r.grown))
+    parents = r.grown.filter("parent is not null")
+    ends = parents.select(F.least("id", "parent").alias("src"), F.greatest("id", "parent").alias("dst"), "eid")
+    assert ends.join(g.edges, ["src", "dst", "eid"]).count() == 107
+
+
+def test_rounds_in_a_task_are_the_distributed_rounds(spark):
+    g = make(spark, [(a, b, a * 50 + b) for a in range(40) for b in range(a + 1, 40) if (a * b) % 7 == 1])
+    one, many = (traverse.steal_forest(g, 3, size_factor=1, steal=False, local=False, task_edges=n) for n in (0, 1000))
+    key = lambda r: sorted(tuple(x) for x in r.grown.collect())
+    assert key(one) == key(many) and [x["races"] for x in one.log if x["coloured"]] == [x["races"] for x in many.log]
+
+
+def test_a_hub_is_left_by_any_of_its_neighbours(spark):
+    g = make(spark, [(0, i, i) for i in range(1, 30_001)])
+    far = [stub.stub_tree(g, 1, 40, seed=s, max_steps=400).agg(F.max("id")).first()[0] for s in (1, 2, 3)]
+    assert min(far) > 256 and len(set(far)) > 1
+
+
+def test_merging_in_steps(spark):
+    g = make(spark, grid(12, 12))
+    r = merge.partition_merge_forest(Graph(g.vertices, g.edges.repartition(9)), fanin=2, finish_edges=10)
+    assert r.rounds > 1 and validate.is_valid(validate.validate_tree(g, r.tree))
+
+
+def test_cheapest_edge_methods_agree(spark):
+    g = make(spark, grid(6, 7))
+    g = Graph(g.vertices, g.edges.withColumn("weight", (F.col("eid") * 7 % 5).cast("double")))
+    assert eids(sequential.cheapest_edge(g)) == eids(sequential.kruskal(g)) == eids(graft.min_spanning_forest(g).tree)
+
+
+def test_unguarded_grafting_closes_cycles(spark):
+    g = make(spark, grid(6, 6))
+    r = graft.unguarded_forest(g)
+    assert r.tree.count() > 35 and r.labels.select("root").distinct().count() == 1
+
+
+def test_run_measures(spark):
+    log = [{"round": 1, "coloured": 8, "races": 3, "steals": 1, "moved": 4, "failed": 2, "idle": 0}, {"round": 2, "coloured": 2, "races": 1, "steals": 0, "moved": 0, "failed": 1, "idle": 1}]
+    assert metrics.barriers(log) == 2 and metrics.race_count(log) == 4 and metrics.race_poisson(log) == (2.0, 1.0)
+    assert metrics.steals(log) == {"steals": 1, "moved": 4, "failed": 3, "idle": 1}
+    grown = spark.createDataFrame([(i, 1 if i < 6 else 2) for i in range(8)], "id long, worker int")
+    b = metrics.load_balance(grown, 2).first()
+    assert (b.most, b.least, b.max_over_mean, b.gini) == (6, 2, 1.5, 0.25)
+    before = metrics.shuffle_bytes(spark)
+    spark.range(1000).repartition(3).write.format("noop").mode("overwrite").save()
+    assert metrics.shuffle_bytes(spark, before) > 0
+
+
+def test_sources(spark, tmp_path):
+    (tmp_path / "e.txt").write_text("# c\n1 2\n2,3\n3;1\nx y\n2 1\n")
+    assert sorted((r.src, r.dst) for r in tables.read_edge_list(spark, str(tmp_path / "e.txt")).collect()) == [(1, 2), (1, 3), (2, 3)]
+    (tmp_path / "a.txt").write_text("1: 2 3\n2: 1\n4:\n")
+    assert sorted((r.src, r.dst) for r in tables.read_adjacency(spark, str(tmp_path / "a.txt")).collect()) == [(1, 2), (1, 3)]
+    g = make(spark, M1)
+    for fmt in ("parquet", "json", "orc", "csv"):
+        g.edges.write.format(fmt).save(str(tmp_path / fmt))
+        assert eids(tables.read_edges(spark, str(tmp_path / fmt), fmt)) == [1, 2, 3, 4, 5, 6]
+    f = sequential.sequential_forest(g)
+    tables.write_forest(f, str(tmp_path / "f"))
+    assert spark.read.parquet(str(tmp_path / "f")).count() == 6
+    tables.write_arcs(g, "some_arcs", 3)
+    try:
+        plan = spark.table("some_arcs").groupBy("src").count()._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning" not in plan
+    finally:
+        spark.sql("DROP TABLE some_arcs")
+
+
 def test_cost_values():
     n, m = 1 << 20, 4 << 20
     assert cost.traversal(n, m, 8)[0] == 1_179_648 and cost.total(n, m, 8)[2] == 2
