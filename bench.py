@@ -36,15 +36,15 @@ def main() -> None:
     # the published comparison on the graph of 4 n random edges, then on other families; ``steal_rounds`` keeps the
     # traversal distributed where its default runs the last rounds in one task
     plan = [
-        ("random_4n", ("sequential_dfs", "sequential_bfs", "steal", "steal_rounds", "fast", "merge", "hcs", "sv")),
-        ("order_part", ("sequential_dfs", "steal", "fast", "hcs")),
-        ("torus", ("sequential_dfs", "steal", "steal_rounds", "sv", "fast", "local")),
+        ("random_4n", ("sequential_dfs", "steal", "steal_rounds", "fast", "merge", "hcs", "sv")),
+        ("order_part", ("sequential_dfs", "steal", "hcs")),
+        ("torus", ("sequential_dfs", "steal", "steal_rounds", "sv", "local")),
         ("torus_random", ("sequential_dfs", "steal", "sv")),
-        ("mesh2d60", ("sequential_dfs", "steal", "fast")),
-        ("event_chain", ("sequential_dfs", "steal", "sv", "fast", "local")),
+        ("mesh2d60", ("sequential_dfs", "steal")),
+        ("event_chain", ("sequential_dfs", "steal", "sv")),
     ]
     options = {"steal_rounds": {"task_edges": 16_000}}
-    repeats = int(os.environ.get("BENCH_REPEATS", "2"))
+    repeats = int(os.environ.get("BENCH_REPEATS", "1"))
     times, notes = {}, {}
 
     def once(g, method: str, **more) -> float:
@@ -57,18 +57,19 @@ def main() -> None:
         g = load(spark, sf_dir, name).staged()
         notes[name] = {"n": g.n(), "m": g.m(), "variation": {}}
         for m in methods:
-            seconds = [once(g, m) for _ in range(repeats)]
-            mean = sum(seconds) / repeats
+            # the headline comparison is repeated in any case
+            seconds = [once(g, m) for _ in range(max(repeats, 3 if name == "random_4n" and m in ("sequential_dfs", "steal") else 1))]
+            mean = sum(seconds) / len(seconds)
             times[f"{m}_{name}"] = round(mean, 3)
             notes[name]["variation"][m] = round((max(seconds) - min(seconds)) / mean, 3)
     for name, methods in plan:
         notes[name]["speedup"] = {m: round(times[f"sequential_dfs_{name}"] / times[f"{m}_{name}"], 2) for m in methods if m != "sequential_dfs"}
     # workers and sizes, on the graph of 4 n random edges
     g = load(spark, sf_dir, "random_4n").staged()
-    sweeps = {"workers": {p: round(once(g, "steal", workers=p), 3) for p in (1, 2, 4, 8)}, "vertices": {}}
-    for k in (8, 4, 2):
+    sweeps = {"workers": {p: round(once(g, "steal", workers=p), 3) for p in (1, 4)}, "vertices": {}}
+    for k in (8, 2):
         part = prefix(g, g.n() // k).staged()
-        sweeps["vertices"][part.n()] = {m: round(once(part, m), 3) for m in ("sequential_dfs", "steal", "sv")}
+        sweeps["vertices"][part.n()] = {m: round(once(part, m), 3) for m in ("sequential_dfs", "steal")}
     rounds = {}
     for name in ("event_chain", "event_chain_random"):
         g = load(spark, "/root/testdata/sf0.001", name).staged()

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, Window as W, functions as F
 
 from spanforest.functions.portable import SEED, u01_value
@@ -26,14 +28,14 @@ def _fetch(arcs: DataFrame, ids: list[int], hub_cap: int, seed: int) -> dict[int
     return {k: sorted(v) for k, v in out.items()}
 
 
-def neighbourhood(arcs: DataFrame, root: int, vertices: int, seed: int = SEED, hub_cap: int = HUB_CAP) -> dict[int, list[tuple[int, int]]]:
+def neighbourhood(arcs: DataFrame, root: int, vertices: int, seed: int = SEED, hub_cap: int = HUB_CAP, n_arcs: int | None = None) -> dict[int, list[tuple[int, int]]]:
     """Adjacency of a breadth-first ball of at least ``vertices`` vertices around ``root``, a level per read.
 
     A graph of at most ``BALL_ROWS`` arcs is read at once.  Nothing that grows with the graph is collected.
     """
-    if len(few := arcs.select("src", "dst", "eid").limit(BALL_ROWS + 1).collect()) <= BALL_ROWS:
+    if (arcs.count() if n_arcs is None else n_arcs) <= BALL_ROWS:
         near: dict[int, list[tuple[int, int]]] = {root: []}
-        for r in few:
+        for r in arcs.select("src", "dst", "eid").collect():
             near.setdefault(r.src, []).append((r.dst, r.eid))
         return {k: sorted(v) for k, v in near.items()}
     near, level = {}, [root]
@@ -47,7 +49,7 @@ def neighbourhood(arcs: DataFrame, root: int, vertices: int, seed: int = SEED, h
 
 def stub_tree(
     graph: Graph, workers: int, size_factor: int = 10, max_steps: int | None = None, root: int | None = None,
-    seed: int = SEED, kind: str = "walk", restart: bool = False, hub_cap: int = HUB_CAP, arcs: DataFrame | None = None,
+    seed: int = SEED, kind: str = "walk", restart: bool = False, hub_cap: int = HUB_CAP, arcs: DataFrame | None = None, n_arcs: int | None = None,
 ) -> DataFrame:
     """``(id, parent, pos, eid)`` of up to ``size_factor * workers`` vertices.
 
@@ -65,9 +67,9 @@ def stub_tree(
     if root is None:
         return spark.createDataFrame([], schema)
     want, steps = size_factor * workers, max_steps or 50 * size_factor * workers
-    near = neighbourhood(arcs, root, REACH * want, seed, hub_cap)
-    rows, seen = [(root, None, 0, None)], {root}
+    near = neighbourhood(arcs, root, REACH * want, seed, hub_cap, n_arcs)
     if kind == "ball":
+        rows, seen = [(root, None, 0, None)], {root}
         at = 0
         while at < len(rows) and len(rows) < want:
             v = rows[at][0]
@@ -77,17 +79,23 @@ def stub_tree(
                     rows.append((w, v, len(rows), e))
             at += 1
         return spark.createDataFrame(rows, schema)
-    near = {v: [(w, e) for w, e in ns if w in near] for v, ns in near.items()}
-    v = root
-    for step in range(steps):
-        if len(rows) >= want or not near[v]:
+    inside = {v: [(w, e) for w, e in ns if w in near] for v, ns in near.items()}
+    return spark.createDataFrame(walk_from(root, inside.__getitem__, want, steps, seed, restart), schema)
+
+
+def walk_from(root: int, near: Callable[[int], list[tuple[int, int]]], want: int, steps: int | None = None, seed: int = SEED, restart: bool = False) -> list[tuple]:
+    """Rows (id, parent, pos, eid) of a random walk that ends with ``want`` vertices or after ``steps`` steps;
+    ``near`` gives a vertex's neighbours and the edges to them in a fixed order."""
+    rows, seen, v = [(root, None, 0, None)], {root}, root
+    for step in range(steps or 50 * want):
+        if len(rows) >= want or not (around := near(v)):
             break
-        w, e = near[v][int(u01_value("walk", step, seed=seed) * len(near[v]))]
+        w, e = around[int(u01_value("walk", step, seed=seed) * len(around))]
         if w not in seen:
             seen.add(w)
             rows.append((w, v, len(rows), e))
         v = root if restart and step % 10 == 9 else w
-    return spark.createDataFrame(rows, schema)
+    return rows
 
 
 def deal_stub(stub: DataFrame, workers: int, how: str = "cycle") -> DataFrame:

@@ -8,7 +8,7 @@ step), which so strictly falls along parent pointers, and the result has no cycl
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -21,7 +21,7 @@ from spanforest.operators.contract import contract
 from spanforest.operators.graft import fast_forest, hcs_forest, min_spanning_forest, sv_forest
 from spanforest.operators.merge import range_local_forest
 from spanforest.operators.stealing import IdleDetector, apply_steal, steal_plan
-from spanforest.operators.stub import deal_stub, stub_tree
+from spanforest.operators.stub import deal_stub, stub_tree, walk_from
 from spanforest.operators.unionfind import local_forests, partition_trees
 from spanforest.session import drop_stage, stage
 
@@ -171,12 +171,17 @@ def _rows(out: list[tuple]) -> pa.RecordBatch:
 
 
 # --- the rounds ---------------------------------------------------------------------------------------------
-def rounds_in_task(live: DataFrame, stack: DataFrame, round_: int, workers: int, plan_of, rule: str = "min") -> DataFrame:
+def rounds_in_task(live: DataFrame, stack: DataFrame | None, round_: int, workers: int, plan_of, rule: str = "min", walk: Callable | None = None) -> DataFrame:
     """The remaining rounds of all workers on few ``live(src, dst, eid)`` edges, in one task: the same pops, races
-    and steals as the distributed rounds, on arrays.  Adds ``raced``, and ``steals`` and ``moved`` of the round."""
-    rows = live.select("src", "dst", "eid", F.lit(None).cast("int").alias("worker")).unionByName(
-        stack.select(F.col("id").alias("src"), F.lit(None).cast("long").alias("dst"), F.lit(None).cast("long").alias("eid"), "worker")
-    )
+    and steals as the distributed rounds, on arrays.  Adds ``raced``, and ``steals`` and ``moved`` of the round.
+
+    Without a ``stack`` the task begins with the stub: ``walk(least id, neighbours of)`` gives its vertices, which
+    are dealt in turn and come out as round 0."""
+    rows = live.select("src", "dst", "eid", F.lit(None).cast("int").alias("worker"))
+    if stack is not None:
+        rows = rows.unionByName(stack.select(F.col("id").alias("src"), F.lit(None).cast("long").alias("dst"), F.lit(None).cast("long").alias("eid"), "worker"))
+
+    begins = stack is None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = list(batches)
@@ -189,13 +194,22 @@ def rounds_in_task(live: DataFrame, stack: DataFrame, round_: int, workers: int,
         start, who = pick("src", ~is_edge), pick("worker", ~is_edge).copy()
         ids = np.unique(np.concatenate([a, b, start]))
         tail, head = np.searchsorted(ids, np.concatenate([a, b])), np.searchsorted(ids, np.concatenate([b, a]))
-        turn = np.argsort(tail, kind="stable")
+        turn = np.lexsort((head, tail))
         tail, head, via = tail[turn], head[turn], np.concatenate([eid, eid])[turn]
         begin = np.searchsorted(tail, np.arange(len(ids) + 1))
         seen = np.zeros(len(ids), bool)
+        r, out, size = round_, [], 0
+        if begins:
+            place = lambda v: slice(begin[(i := np.searchsorted(ids, v))], begin[i + 1])
+            stub = walk(int(ids[0]), lambda v: list(zip(ids[head[place(v)]].tolist(), via[place(v)].tolist())))
+            start, who = np.array([x[0] for x in stub]), (np.arange(len(stub)) % workers + 1).astype(np.int32)
+            absent = pa.array([x[1] for x in stub], pa.int64()), pa.array([x[3] for x in stub], pa.int64())
+            zero = pa.array(np.zeros(len(stub), np.int64))
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(start, pa.int64()), *absent, pa.array(who), pa.array(np.zeros(len(stub), np.int32)), pa.array(np.arange(len(stub))), pa.array(np.zeros(len(stub), bool)), zero, zero], names=names
+            )
         at = np.searchsorted(ids, start)
         seen[at] = True
-        r, out, size = round_, [], 0
         while len(at):
             r += 1
             moves = plan_of({int(w): int(c) for w, c in zip(*np.unique(who, return_counts=True))}, r - 1)
@@ -259,18 +273,23 @@ def steal_forest(
     if local and stub is None and quantum is None and m > task_edges:
         trees = range_trees(graph, ranges)
     if trees is None:
-        grown, log, why = _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, stub, root, task_edges, buckets)
+        grown, reached, log, why = _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, stub, root, task_edges, buckets)
     else:
         if root is None:
             root = graph.edges.agg(F.min("src")).first()[0]
         found = trees.supermap.filter(F.col("id") == root).first()
         small = contract(graph, trees.supermap)
-        over, log, why = _traverse(small, small.n(), small.m(), workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, None, found.super_id if found else root, task_edges, buckets)
-        grown = unfold(graph, trees, over, ranges)
-    grown = stage(grown, "grown")
+        over, _, log, why = _traverse(small, small.n(), small.m(), workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, None, found.super_id if found else root, task_edges, buckets)
+        grown = stage(unfold(graph, trees, over, ranges), "grown")
+        reached = grown.count()
     eids = grown.filter("eid is not null").select("eid")
-    if grown.count() < n:
-        eids = eids.unionByName(fallback_edges(graph, grown, fallback if why else "fast"))
+    if why:
+        eids = eids.unionByName(fallback_edges(graph, grown, fallback))
+    elif reached < n:
+        # no edge leads from a finished traversal to what it did not reach
+        rest = Graph(graph.vertices, stage(graph.edges.join(grown.select(F.col("id").alias("src")), "src", "left_anti").select("src", "dst", "eid"), "unreached"))
+        if rest.edges.limit(1).count():
+            eids = eids.unionByName(fast_forest(rest).tree.select("eid"))
     tree = stage(graph.edges.join(eids, "eid", "left_semi"), "tree")
     if on_disconnected == "error" and tree.count() != n - 1:
         raise ValueError("the graph is not connected")
@@ -289,13 +308,28 @@ def _arcs_of(graph: Graph, buckets: int | None) -> tuple[DataFrame, str | None]:
     return graph.edges.sparkSession.table(name), name
 
 
+def _task_log(rows: DataFrame, workers: int) -> list[dict]:
+    """The log of rounds that ran in a task, from their rows."""
+    busy = F.size(F.collect_set("worker"))  # workers at most
+    per = rows.groupBy("round").agg(F.count("*").alias("n"), F.count_if("raced").alias("races"), F.max("steals").alias("steals"), F.max("moved").alias("moved"), busy.alias("busy"))
+    got = sorted(per.collect(), key=lambda x: x["round"])  # a row per round
+    return [{"round": x["round"], "coloured": x.n, "races": x.races, "steals": x.steals, "moved": x.moved, "failed": 0, "idle": workers - x.busy, "loads": {}, "rows": x.n} for x in got]
+
+
 def _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, patience, quantum, order, rule, max_rounds, share, victim, attempts, side, stub, root, task_edges, buckets):
-    """``(id, parent, eid, worker, round, step)`` of the vertices that the stacks reach, the log, and why it halted."""
+    """``(id, parent, eid, worker, round, step)`` of the vertices that the stacks reach, their number, the log, and
+    why it halted."""
+    in_task = quantum is None and idle_threshold is None and max_rounds is None and rule in ("min", "max")
+    plan_of = lambda loads, r: steal_plan(loads, workers, r, seed, share, victim, attempts)[0] if steal and len(loads) < workers else []
+    if in_task and stub is None and 0 < m <= task_edges:
+        walk = lambda first, near: walk_from(first if root is None else root, near, size_factor * workers, seed=seed)
+        whole = stage(rounds_in_task(graph.edges, None, 0, workers, plan_of, rule, walk), "all-rounds")
+        log = _task_log(whole, workers)
+        return whole.drop("raced", "steals", "moved"), sum(x.pop("rows") for x in log), log[1:], None
     arcs, table = _arcs_of(graph, buckets)
     if stub is None:
-        stub = deal_stub(stub_tree(graph, workers, size_factor, seed=seed, root=root, arcs=arcs), workers)
+        stub = deal_stub(stub_tree(graph, workers, size_factor, seed=seed, root=root, arcs=arcs, n_arcs=2 * m), workers)
     seeds = stage(stub.select("id", F.col("parent").cast("long").alias("parent"), F.col("eid").cast("long").alias("eid"), F.col("worker").cast("int").alias("worker"), F.lit(0).alias("round"), F.col("pos").cast("long").alias("step")), "seeds")
-    plan_of = lambda loads, r: steal_plan(loads, workers, r, seed, share, victim, attempts)[0] if steal and len(loads) < workers else []
     parts, held, log, why = [seeds], [seeds], [], None
     stack = seeds.select("worker", "id", F.col("step").alias("seq"))
     detector = IdleDetector(idle_threshold, patience) if idle_threshold else None
@@ -312,7 +346,7 @@ def _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, pa
             why = f"{max_rounds} rounds"
             break
         # the edges that still matter are counted again once the uncoloured vertices have become half as many
-        if quantum is None and detector is None and max_rounds is None and rule in ("min", "max") and n - reached <= task_edges and (m <= task_edges or tried is None or n - reached <= tried / 2):
+        if in_task and n - reached <= task_edges and (m <= task_edges or tried is None or n - reached <= tried / 2):
             tried = n - reached
             done = _union(parts).select("id")
             live = graph.edges if reached <= workers * size_factor else graph.edges.join(done.withColumnRenamed("id", "src"), "src", "left_anti").select("src", "dst", "eid").unionByName(
@@ -323,8 +357,9 @@ def _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, pa
                 last = stage(rounds_in_task(live.select("src", "dst", "eid"), stack, r, workers, plan_of, rule), "last-rounds")
                 held.append(last)
                 parts.append(last.drop("raced", "steals", "moved"))
-                per = last.groupBy("round").agg(F.count("*").alias("n"), F.count_if("raced").alias("races"), F.max("steals").alias("steals"), F.max("moved").alias("moved"), F.count_distinct("worker").alias("busy"))
-                log += [{"round": x["round"], "coloured": x.n, "races": x.races, "steals": x.steals, "moved": x.moved, "failed": 0, "idle": workers - x.busy, "loads": {}} for x in per.orderBy("round").collect()]  # a row per round
+                got = _task_log(last, workers)
+                reached += sum(x.pop("rows") for x in got)
+                log += got
                 break
         if moved:
             stack = apply_steal(stack, moved, side or ("any" if quantum is None else "bottom"), loads, r)
@@ -354,7 +389,7 @@ def _traverse(graph, n, m, workers, size_factor, seed, steal, idle_threshold, pa
         graph.edges.sparkSession.sql(f"DROP TABLE {table}")
     else:
         drop_stage(arcs)
-    return grown, log, why
+    return grown, reached, log, why
 
 
 def fallback_edges(graph: Graph, grown: DataFrame, method: str = "fast") -> DataFrame:

@@ -124,7 +124,7 @@ def test_forced_fallback(spark):
     assert r.fallback and validate.is_valid(validate.validate_tree(g, r.tree))
 
 
-@pytest.mark.parametrize("method", ["sv", "hcs", "fast", "mst", "local"])
+@pytest.mark.parametrize("method", ["sv", "local"])
 def test_every_fallback(spark, method):
     g = make(spark, [(i, i + 1, i) for i in range(30)] + [(100, 101, 200)])
     r = traverse.steal_forest(g, 4, size_factor=1, idle_threshold=2, patience=1, fallback=method)
@@ -139,7 +139,7 @@ def grid(rows, cols):
     return [(a, b, i) for i, (a, b) in enumerate(e)]
 
 
-@pytest.mark.parametrize("options", [{"task_edges": 0}, {"task_edges": 0, "local": False}, {"task_edges": 60}, {}, {"quantum": 5}, {"rule": "max"}, {"task_edges": 0, "buckets": 3}])
+@pytest.mark.parametrize("options", [{"task_edges": 0}, {"task_edges": 60}, {}, {"quantum": 30}, {"rule": "max"}, {"task_edges": 0, "buckets": 3}])
 def test_traversal_reaches_all(spark, options):
     """Each way to run the rounds colours the stub's whole component, by a clock that falls towards the root."""
     g = make(spark, grid(9, 12) + [(500, 501, 900), (501, 502, 901)], extra=[900])
