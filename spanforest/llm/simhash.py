@@ -11,6 +11,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, functions as F
 
+from spanforest.llm.batches import short_batches
 from spanforest.operators.components import component_labels
 from spanforest.session import drop_stage, stage
 
@@ -173,6 +174,135 @@ def hamming_links(classes: DataFrame, n: int, distance: int = 3) -> DataFrame:
     return spread.mapInArrow(run, "src long, dst long")
 
 
+# --- similarity beyond a few bits -----------------------------------------------------------------------------
+#: Shingle minima of one document, and how many agree in a key: texts of Jaccard similarity 0.8 share a key with
+#: probability 0.9998 (0.41 for one key of four, 16 keys).
+MINIMA, PER_KEY = 64, 4
+_MIX = np.random.default_rng(42).integers(1, 1 << 63, size=(MINIMA, 2), dtype=np.uint64) | np.uint64(1)
+
+
+def shingle_set(text: str | None, width: int) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the shingles of one text, by the words and shingles of :func:`fingerprint`."""
+    words = (text or "").encode("utf-8", "surrogatepass").translate(_FOLD).split(None)
+    if not words:
+        return np.zeros(0, np.uint64)
+    h = xxhash.xxh64_intdigest
+    n = max(len(words) - width + 1, 1)
+    return np.unique(np.fromiter((h(b" ".join(words[i : i + width]), 42) for i in range(n)), np.uint64, n))
+
+
+def minima(shingles: np.ndarray) -> np.ndarray:
+    """Least value of the shingles under each of ``MINIMA`` mixes."""
+    low = np.full(MINIMA, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(shingles), 4096):
+        x = shingles[at : at + 4096][None, :] * _MIX[:, :1] + _MIX[:, 1:]
+        low = np.minimum(low, (x ^ (x >> np.uint64(29))).min(axis=1))
+    return low
+
+
+def _leaders(members: list[tuple[int, np.ndarray]], least: float) -> list[tuple[int, int]]:
+    """Pairs of (leader, member) in one bucket: the member of smallest id leads all that agree with it on the share
+    ``least`` of their minima, then the smallest of the others, until all are led."""
+    ids = np.array([m[0] for m in members])
+    low = np.stack([m[1] for m in members])
+    left, out = np.argsort(ids, kind="stable"), []
+    while len(left) > 1:
+        near = (low[left] == low[left[0]]).mean(axis=1) >= least
+        near[0] = True
+        out += [(int(ids[left[0]]), int(i)) for i in ids[left[near]][1:]]
+        left = left[~near]
+    return out
+
+
+def similar_links(classes: DataFrame, similarity: float = 0.8, width: int = 5, slack: float = 0.15) -> DataFrame:
+    """``(src, dst, jaccard)``: links between ``classes(id, t)`` whose distinct shingles have a Jaccard similarity of
+    ``similarity`` or more, exact for each pair that is compared.
+
+    Documents meet in buckets of four equal minima.  In a bucket each one is compared with its leader alone, so a
+    bucket of n near copies gives n - 1 pairs and not n squared; the 16 buckets of a document have leaders of
+    their own.  Minima that agree on ``similarity - slack`` make a candidate, its shingles decide.
+    """
+
+    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for i, t in zip(b.column(0).to_pylist(), b.column(1)):
+                s = shingle_set(t.as_py(), width)
+                if len(s):
+                    low = minima(s)
+                    raw = low.astype(np.uint8).tobytes()  # a byte of each serves for comparison, once per document
+                    out += [(xxhash.xxh64_intdigest(k.tobytes(), j) - (1 << 63), i, None if j else raw) for j, k in enumerate(low.reshape(-1, PER_KEY))]
+            yield _columns(out, _SKETCH)
+
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = ((k, i, raw.as_py()) for b in batches for k, i, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)))
+        out: list[tuple] = []
+        for _, same in itertools.groupby(rows, key=lambda x: x[0]):
+            out += _leaders([(i, np.frombuffer(raw, np.uint8)) for _, i, raw in same], similarity - slack)
+            if len(out) >= 10_000:
+                yield _columns(out, _PAIR)
+                out = []
+        yield _columns(out, _PAIR)
+
+    keyed = stage(classes.select("id", "t").mapInArrow(sketch, "k long, id long, low binary"), "minima")
+    # keys of one document alone go before anything is gathered by key
+    shared = keyed.groupBy("k").agg(F.count("*").alias("n")).filter("n > 1").select("k")
+    low = keyed.filter("low is not null").select("id", "low")
+    met = keyed.select("k", "id").join(shared, "k", "left_semi").join(low, "id").select("k", "id", "low").repartition("k").sortWithinPartitions("k", "id")
+    found = stage(met.mapInArrow(pairs, "src long, dst long").filter("src <> dst").distinct(), "candidates")
+    drop_stage(keyed)
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, own = None, None
+        for b in batches:
+            out = []
+            for s, d, x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), b.column(3)):
+                if s != last:
+                    last, own = s, shingle_set(x.as_py(), width)
+                other = shingle_set(y.as_py(), width)
+                both = len(np.intersect1d(own, other, assume_unique=True))
+                j = both / max(len(own) + len(other) - both, 1)
+                if j >= similarity:
+                    out.append((s, d, j))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.int64(), pa.int64(), pa.float64()))], names=["src", "dst", "jaccard"])
+
+    left = classes.select(F.col("id").alias("src"), F.col("t").alias("x"))
+    right = classes.select(F.col("id").alias("dst"), F.col("t").alias("y"))
+    both = found.join(left, "src").join(right, "dst").select("src", "dst", "x", "y")
+    return both.mapInArrow(verify, "src long, dst long, jaccard double")
+
+
+_SKETCH = (("k", pa.int64()), ("id", pa.int64()), ("low", pa.binary()))
+_PAIR = (("src", pa.int64()), ("dst", pa.int64()))
+
+
+def _columns(rows: list[tuple], kinds: tuple) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, (_, k) in zip(zip(*rows) if rows else [[]] * len(kinds), kinds)], names=[n for n, _ in kinds])
+
+
+def near_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, distance: int = 3, similarity: float = 0.8) -> DataFrame:
+    """``(id, component_id)``: documents chained by fingerprints that differ in ``distance`` bits or fewer, or by
+    distinct shingles of ``width`` words with a Jaccard similarity of ``similarity`` or more.
+
+    At a similarity of 0.8 fingerprints differ in about 10 of 64 bits, which no split into blocks can search; what the
+    pigeonhole blocks leave is found by shared minima (:func:`similar_links`).  One document stands for
+    each class of equal fingerprints, as in :func:`simhash_components`; texts without a word form one class.
+    Rows without an id have no component; rows that repeat an id are one document for each of their
+    texts; an empty table gives an empty result; further columns are ignored.
+    """
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t")).filter("id is not null")
+    with short_batches(docs.sparkSession):
+        marked = stage(fingerprints(rows, "id", "t", width), "simhash")
+        classes = stage(marked.groupBy("fp").agg(F.min("id").alias("id")), "classes")
+        near = hamming_links(classes, classes.count(), distance)
+        same = marked.join(classes.select("fp", F.col("id").alias("src")), "fp").filter("id <> src").select("src", F.col("id").alias("dst"))
+        texts = rows.join(classes.select(F.col("id").alias("rep")).distinct(), F.col("id") == F.col("rep"), "left_semi")
+        wide = similar_links(texts, similarity, width).select("src", "dst")
+        roots = component_labels(near.unionByName(same).unionByName(wide))
+    return marked.select("id").distinct().join(roots, "id", "left").select("id", F.coalesce("root", "id").alias("component_id"))
+
+
 def simhash_components(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, distance: int = 3
 ) -> DataFrame:

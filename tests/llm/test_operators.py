@@ -257,6 +257,41 @@ def test_simhash_components(spark, docs):
     assert simhash.simhash_components(docs.limit(0)).count() == 0
 
 
+def edited(rnd, words, share):
+    return [f"e{rnd.randrange(10**6)}" if rnd.random() < share else w for w in words]
+
+
+def test_near_documents_by_brute_force(spark):
+    """Substituted words at many rates: the groups are those of all pairs by bits and by exact similarity."""
+    rnd = random.Random(11)
+    base = [[f"w{rnd.randrange(4000)}" for _ in range(rnd.choice([12, 60, 150, 400]))] for _ in range(40)]
+    texts = [" ".join(w) for w in base]
+    texts += [" ".join(edited(rnd, w, share)) for w in base for share in (0.0, 0.005, 0.02, 0.03, 0.05, 0.1)]
+    texts += ["one two", "one  TWO", "", None, "a b c d"]
+    sets = [simhash.shingle_set(t, 5) for t in texts]
+    fps = [simhash.fingerprint(t, 5) for t in texts]
+    up = list(range(len(texts)))
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    similar = 0
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(np.intersect1d(sets[i], sets[j]))
+            jaccard = both / max(len(sets[i]) + len(sets[j]) - both, 1)
+            similar += jaccard >= 0.8 and bin(fps[i] ^ fps[j]).count("1") > 3
+            if jaccard >= 0.8 or bin(fps[i] ^ fps[j]).count("1") <= 3:
+                a, b = root(i), root(j)
+                up[max(a, b)] = min(a, b)
+    df = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)] + [(None, texts[0], "x"), (0, texts[0], "x")], "doc_id long, text string, low string")
+    got = {r.id: r.component_id for r in simhash.near_documents(df).collect()}
+    assert similar > 40 and got == {i: root(i) for i in range(len(texts))}
+    assert simhash.near_documents(df.limit(0)).count() == 0
+
+
 @pytest.mark.parametrize("blocks", [4, 5, 6, 7])
 def test_pigeonhole_finds_all_close_pairs(spark, blocks, monkeypatch):
     rnd = random.Random(blocks)
