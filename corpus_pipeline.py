@@ -32,8 +32,9 @@ def repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest id of each SimHash component."""
-    found = simhash.simhash_components(docs)
+    """Keeps the document of the smallest id of each group of near copies: SimHash, and a similarity of five-word
+    shingles of 0.8 or more."""
+    found = simhash.near_documents(docs)
     return without(docs, found.filter("id <> component_id").select("id"))
 
 
