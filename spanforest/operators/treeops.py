@@ -76,42 +76,98 @@ def subtree_sizes(forest: DataFrame, vertices: DataFrame) -> DataFrame:
     return orient(edges_of(forest), vertices).select("id", "size")
 
 
-def fundamental_cycles(forest: DataFrame, others: DataFrame, max_steps: int = 10_000) -> DataFrame:
+def lifts(forest: DataFrame) -> list[DataFrame]:
+    """Staged ``(id, up)`` tables by power: table k holds the 2^k-th ancestor of every vertex that has one."""
+    levels = [stage(forest.filter("parent is not null").select("id", F.col("parent").alias("up")), "lift")]
+    while True:
+        low = levels[-1]
+        new = stage(low.join(low.select(F.col("id").alias("up"), F.col("up").alias("up2")), "up").select("id", F.col("up2").alias("up")), "lift")
+        if not new.limit(1).count():
+            drop_stage(new)
+            return levels
+        levels.append(new)
+
+
+def _climbed(forest: DataFrame, others: DataFrame, levels: list[DataFrame], mark: bool = False) -> tuple[DataFrame, list[list[DataFrame]]]:
+    """Both ends of ``others(src, dst, eid)`` jump up to where they meet, longest jumps first: staged
+    ``(eid, length)`` of the closed cycles and, with ``mark``, the vertices ``(id)`` that jumps of each power left.
+
+    Two joins per power of two of the depth: first the deeper end closes the gap, then both ends go as far
+    as they stay apart, then one step more.
+    """
+    height = stage(depths(forest), "height")
+    near, far = height.toDF("src", "ds"), height.toDF("dst", "dd")
+    deep, gap = F.col("ds") >= F.col("dd"), F.abs(F.col("ds") - F.col("dd"))
+    ends = F.when(deep, F.col("src")).otherwise(F.col("dst")).alias("x"), F.when(deep, F.col("dst")).otherwise(F.col("src")).alias("y")
+    cur = stage(others.join(near, "src").join(far, "dst").select("eid", *ends, gap.alias("gap"), (gap + 1).alias("length")), "climb")
+    drop_stage(height)
+    left: list[list[DataFrame]] = [[] for _ in levels]
+    for k in range(len(levels) - 1, -1, -1):
+        due = F.col("gap").bitwiseAND(F.lit(1 << k)) > 0
+        if mark:
+            left[k].append(stage(cur.filter(due).select(F.col("x").alias("id")).distinct(), "left"))
+        moved = cur.filter(due).join(levels[k].toDF("x", "ux"), "x").select("eid", F.col("ux").alias("x"), "y", "gap", "length")
+        new = stage(cur.filter(~due).unionByName(moved), "climb")
+        drop_stage(cur)
+        cur = new
+    level = cur
+    met, cur = cur.filter("x = y").select("eid", "length"), cur.filter("x <> y").select("eid", "x", "y", "length")
+    held = None
+    for k in range(len(levels) - 1, -1, -1):
+        both = cur.join(levels[k].toDF("x", "ux"), "x", "left").join(levels[k].toDF("y", "uy"), "y", "left")
+        step = stage(both.withColumn("apart", F.coalesce(F.col("ux") != F.col("uy"), F.lit(False))), "climb")
+        if mark:
+            left[k].append(stage(step.filter("apart").select(F.explode(F.array("x", "y")).alias("id")).distinct(), "left"))
+        go = lambda far, near: F.when(F.col("apart"), F.col(far)).otherwise(F.col(near)).alias(near)
+        cur = step.select("eid", go("ux", "x"), go("uy", "y"), (F.col("length") + F.when(F.col("apart"), 2 << k).otherwise(0)).alias("length"))
+        drop_stage(held)
+        held = step
+    if mark:
+        left[0].append(stage(cur.select(F.explode(F.array("x", "y")).alias("id")).distinct(), "left"))
+    out = stage(met.unionByName(cur.select("eid", (F.col("length") + 2).alias("length"))), "cycles")
+    drop_stage(level)
+    drop_stage(held)
+    return out, left
+
+
+def fundamental_cycles(forest: DataFrame, others: DataFrame) -> DataFrame:
     """``(eid, length)``: edges of the cycle that each non-tree edge ``others(src, dst, eid)`` closes.
 
-    The deeper end climbs until both ends meet; for a bounded number of edges or shallow trees.
+    The ends climb by powers of two, so rounds grow with the logarithm of the depth.
     """
-    up = stage(forest.select("id", "parent").join(depths(forest), "id"), "climb")
-    a = up.select(F.col("id").alias("x"), F.col("parent").alias("px"), F.col("depth").alias("dx"))
-    b = up.select(F.col("id").alias("y"), F.col("parent").alias("py"), F.col("depth").alias("dy"))
-    cur = stage(others.select("eid", F.col("src").alias("x"), F.col("dst").alias("y"), F.lit(1).cast("long").alias("length")), "cycles")
-    done = cur.filter("x = y").select("eid", "length")
-    for _ in range(max_steps):
-        if not cur.limit(1).count():
-            return done
-        s = cur.join(a, "x").join(b, "y")
-        left, right = F.col("dx") >= F.col("dy"), F.col("dy") >= F.col("dx")
-        cur = stage(s.select("eid", F.when(left, F.col("px")).otherwise(F.col("x")).alias("x"), F.when(right, F.col("py")).otherwise(F.col("y")).alias("y"), (F.col("length") + left.cast("long") + right.cast("long")).alias("length")), "cycles")
-        done = done.unionByName(cur.filter("x = y").select("eid", "length"))
-        cur = cur.filter("x <> y")
-    raise ValueError("a climb did not end")
+    levels = lifts(forest)
+    cycles, _ = _climbed(forest, others, levels)
+    for t in levels:
+        drop_stage(t)
+    return cycles
 
 
 def bridges(graph: Graph, forest: DataFrame) -> DataFrame:
-    """Tree edges that no fundamental cycle covers, of small graphs: edges whose removal disconnects."""
+    """Tree edges that no fundamental cycle covers: edges whose removal disconnects.
+
+    A jump of 2^k from a vertex covers the tree edges below its 2^k ancestors.  It is handed down as two jumps
+    of half the length, each vertex once per power, until single edges are left.
+    """
     tree = edges_of(forest)
     others = graph.edges.join(tree.select("eid"), "eid", "left_anti").select("src", "dst", "eid")
-    up = stage(forest.select("id", "parent", "eid").join(depths(forest), "id"), "climb")
-    covered, cur = None, stage(others.select(F.col("src").alias("x"), F.col("dst").alias("y")).distinct(), "open")
-    while cur.limit(1).count():
-        a = up.select(F.col("id").alias("x"), F.col("parent").alias("px"), F.col("eid").alias("ex"), F.col("depth").alias("dx"))
-        b = up.select(F.col("id").alias("y"), F.col("parent").alias("py"), F.col("eid").alias("ey"), F.col("depth").alias("dy"))
-        s = cur.join(a, "x").join(b, "y")
-        left, right = F.col("dx") >= F.col("dy"), F.col("dy") >= F.col("dx")
-        hit = s.select(F.explode(F.array(F.when(left, F.col("ex")), F.when(right, F.col("ey")))).alias("eid")).filter("eid is not null").distinct()
-        covered = stage(hit if covered is None else covered.unionByName(hit).distinct(), "covered")
-        cur = stage(s.select(F.when(left, F.col("px")).otherwise(F.col("x")).alias("x"), F.when(right, F.col("py")).otherwise(F.col("y")).alias("y")).filter("x <> y").distinct(), "open")
-    return tree if covered is None else tree.join(covered, "eid", "left_anti")
+    levels = lifts(forest)
+    cycles, left = _climbed(forest, others, levels, mark=True)
+    drop_stage(cycles)
+    covered = None
+    for k in range(len(levels) - 1, -1, -1):
+        jumps = left[k] + ([covered] if covered is not None else [])
+        whole = jumps[0]
+        for j in jumps[1:]:
+            whole = whole.unionByName(j)
+        if k:
+            whole = whole.distinct()
+            whole = whole.unionByName(whole.join(levels[k - 1], "id").select(F.col("up").alias("id")))
+        covered = stage(whole.distinct(), "covered")
+        for t in jumps:
+            drop_stage(t)
+    for t in levels:
+        drop_stage(t)
+    return edges_of(forest.filter("parent is not null").join(covered, "id", "left_anti"))
 
 
 def forest_summary(graph: Graph, tree: DataFrame) -> DataFrame:

@@ -8,7 +8,9 @@ from pyspark.sql import functions as F
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
 from spanforest.operators import contract, graft, merge, pointers, sequential, stub, traverse, treeops
 from spanforest.operators.unionfind import spanning_rows
+
 from spanforest.plans import cost, experiments, metrics, planner, validate
+from spanforest.session import stage
 from spanforest.sources import generators as gen, tables
 
 EDGE = "src long, dst long, eid long"
@@ -86,6 +88,41 @@ def test_two_triangles_and_isolated(spark):
     assert sorted(x.id for x in f.filter("parent is null").collect()) == [1, 4, 7]
 
 
+def test_cycles_and_bridges_of_deep_trees(spark):
+    rnd = random.Random(1)
+    n = 120
+    pairs = {(max(0, i - rnd.choice([1, 1, 1, 7])), i) for i in range(1, n)}
+    pairs |= {tuple(sorted(rnd.sample(range(n // 2), 2))) for _ in range(12)} | {(n, n + 1), (n + 1, n + 2), (n, n + 2)}
+    edges = [(a, b, e) for e, (a, b) in enumerate(sorted(pairs))]
+    g = make(spark, edges, extra=[n + 9])
+    forest = treeops.orient(graft.fast_forest(g).tree, g.vertices).select("id", "parent", "eid")
+    forest = stage(forest, "forest")
+    up = {r.id: r.parent for r in forest.collect()}
+    used = {r.eid for r in forest.collect()}
+
+    def path(v):
+        out = [v]
+        while up[out[-1]] is not None:
+            out.append(up[out[-1]])
+        return out
+
+    cycles = {e: len(set(path(a)) ^ set(path(b))) + 1 for a, b, e in edges if e not in used}
+    others = g.edges.join(forest.select("eid").filter("eid is not null"), "eid", "left_anti")
+    assert {r.eid: r.length for r in treeops.fundamental_cycles(forest, others).collect()} == cycles
+
+    def parts(without):
+        seen, todo = set(), [0]
+        while todo:
+            v = todo.pop()
+            if v not in seen:
+                seen.add(v)
+                todo += [a + b - v for a, b, e in edges if e != without and v in (a, b)]
+        return len(seen)
+
+    whole = parts(None)
+    assert eids(treeops.bridges(g, forest)) == [e for a, b, e in edges if b < n and parts(e) < whole]
+
+
 def test_dirty_input(spark):
     df = spark.createDataFrame([(1, 1), (1, 2), (2, 1), (1, 2), (None, 3), (3, None)], "a long, b long")
     assert [(r.src, r.dst) for r in canonical_edges(df, "a", "b").collect()] == [(1, 2)]
