@@ -120,15 +120,35 @@ def links_in_bucket(fps: np.ndarray, ids: np.ndarray, distance: int, rows: int =
     return out
 
 
-def hamming_links(classes: DataFrame, n: int, distance: int = 3) -> DataFrame:
+#: Buckets of more rows are dealt again by longer keys; the longest keys leave at most 2^20 fingerprints in a bucket.
+LARGEST_BUCKET, MOST_BLOCKS = 1 << 16, 10
+
+
+def _bucketed(classes: DataFrame, blocks: int, distance: int, largest: int) -> DataFrame:
+    """``(m, k, id, fp)``: fingerprints by their keys, so that each pair within ``distance`` bits meets in a bucket.
+
+    What lies in a bucket of more than ``largest`` rows meets in buckets of longer keys instead: two of them that
+    are close agree on one of those too.  Pairs with a row outside share a bucket that is not large.
+    """
+    keys = F.array(*[F.struct(F.lit(blocks * 1000 + i).alias("m"), F.col("fp").bitwiseAND(F.lit(_signed(m))).alias("k")) for i, m in enumerate(_block_masks(blocks, distance))])
+    keyed = classes.select("id", "fp", F.explode(keys).alias("key")).select("key.m", "key.k", "id", "fp")
+    if blocks >= MOST_BLOCKS:
+        return keyed
+    large = stage(keyed.groupBy("m", "k").agg(F.count("*").alias("n")).filter(F.col("n") > largest).select("m", "k"), "large-buckets")
+    if not large.limit(1).count():
+        return keyed
+    inside = stage(keyed.join(large, ["m", "k"], "left_semi").select("id", "fp").distinct(), "in-large-buckets")
+    return keyed.join(large, ["m", "k"], "left_anti").unionByName(_bucketed(inside, min(blocks + 2, MOST_BLOCKS), distance, largest))
+
+
+def hamming_links(classes: DataFrame, n: int, distance: int = 3, largest: int = LARGEST_BUCKET) -> DataFrame:
     """Links between distinct fingerprints ``classes(id, fp)`` at ``distance`` bits or fewer.
 
     Pigeonhole keys are made by masking; each key's bucket is verified by Hamming distance where
-    it lies, streaming sorted buckets, and gives a spanning forest of its links.
+    it lies, streaming sorted buckets, and gives a spanning forest of its links.  Large buckets are
+    split by longer keys first (:func:`_bucketed`), with the same links.
     """
-    masks = _block_masks(block_count(n, distance), distance)
-    keys = F.array(*[F.struct(F.lit(i).alias("m"), F.col("fp").bitwiseAND(F.lit(_signed(m))).alias("k")) for i, m in enumerate(masks)])
-    keyed = classes.select("id", "fp", F.explode(keys).alias("key")).select("key.m", "key.k", "id", "fp")
+    keyed = _bucketed(classes, block_count(n, distance), distance, largest)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []

@@ -292,19 +292,20 @@ def test_near_documents_by_brute_force(spark):
     assert simhash.near_documents(df.limit(0)).count() == 0
 
 
-@pytest.mark.parametrize("blocks", [4, 5, 6, 7])
-def test_pigeonhole_finds_all_close_pairs(spark, blocks, monkeypatch):
+@pytest.mark.parametrize("blocks,largest", [(4, 1 << 16), (5, 1 << 16), (6, 1 << 16), (7, 1 << 16), (4, 2), (5, 2), (8, 1)])
+def test_pigeonhole_finds_all_close_pairs(spark, blocks, largest, monkeypatch):
     rnd = random.Random(blocks)
     fps = [rnd.getrandbits(64) for _ in range(40)]
     fps += [f ^ sum(1 << b for b in rnd.sample(range(64), rnd.randint(1, 5))) for f in fps for _ in range(3)]
     fps = list(dict.fromkeys(fps))
     monkeypatch.setattr(simhash, "block_count", lambda n, distance=3: blocks)
     df = spark.createDataFrame([(i, simhash._signed(f)) for i, f in enumerate(fps)], "id long, fp long")
-    links = {(min(r), max(r)) for r in map(tuple, simhash.hamming_links(df, len(fps)).collect())}
+    links = {(min(r), max(r)) for r in map(tuple, simhash.hamming_links(df, len(fps), largest=largest).collect())}
     assert all((fps[i] ^ fps[j]).bit_count() <= 3 for i, j in links)
     near = {(j, i) for i in range(len(fps)) for j in range(i) if (fps[i] ^ fps[j]).bit_count() <= 3}
     join = lambda e: brute_components(len(fps), lambda i, j: (j, i) in e)
     assert join(links) == join(near)
+    assert largest > len(fps) or simhash._bucketed(df, blocks, 3, largest).select("m").distinct().count() > len(simhash._block_masks(blocks, 3))
 
 
 # --- 6: contamination ----------------------------------------------------------------------------------------
