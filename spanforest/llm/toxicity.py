@@ -10,7 +10,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window as W, functions as F
+from pyspark.sql.types import BinaryType, IntegerType, StructField, StructType
+
+from spanforest.session import drop_stage, stage
 
 #: Groups of identity terms that are swapped for each other.
 IDENTITY_GROUPS = (
@@ -31,8 +34,9 @@ INFLECTED_GROUPS = (
     ("immigrants", "refugees", "foreigners", "citizens"),
     ("frau", "mann"), ("femme", "homme"), ("mujer", "hombre"),
 )
-#: Most labelled rows that the classifier is fitted on (chosen by hash), and its hash space.
-SAMPLE_ROWS, BUCKETS = 20_000, 1 << 18
+#: Most labelled rows that the classifier is fitted on (chosen by hash), their feature buckets in all (4 bytes
+#: each on the driver), and its hash space.
+SAMPLE_ROWS, SAMPLE_FEATURES, BUCKETS = 20_000, 1 << 25, 1 << 18
 PREFIXES = (5, 6, 7)
 _WORDS = re.compile(r"[^\W\d_]+").findall
 _SLICE = 1 << 20
@@ -150,23 +154,35 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, swap_weight: float = 1.0, l2
     return Classifier(weights, bias)
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, sample_rows: int = SAMPLE_ROWS) -> Classifier:
-    """Fits on at most ``sample_rows`` labelled documents, those of the smallest hash of their id.
-    Only their word buckets reach the driver.  Of a repeated id's labels the largest counts."""
+def fit_toxicity(
+    docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, sample_rows: int = SAMPLE_ROWS, sample_features: int = SAMPLE_FEATURES
+) -> Classifier:
+    """Fits on at most ``sample_rows`` labelled documents, those of the smallest hash of their id, and of
+    these on the first whose feature buckets come to ``sample_features`` together (the one that passes the
+    bound included, itself at most ``BUCKETS``).  Only word buckets reach the driver.  Of a repeated id's labels
+    the largest counts, of its texts the one whose buckets have the smallest hash."""
     known = labels.select(F.col(id_col).alias("i"), F.col(label_col).cast("int").alias("y")).filter("i is not null and y is not null")
-    chosen = known.groupBy("i").agg(F.max("y").alias("y")).orderBy(F.xxhash64("i"), "i").limit(sample_rows)
+    chosen = stage(known.groupBy("i").agg(F.max("y").alias("y")).orderBy(F.xxhash64("i"), "i").limit(sample_rows), "labelled")
     texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("t")).join(F.broadcast(chosen), "i")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = Words()
         for b in batches:
-            rows = [words(t.as_py()) for t in b.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in rows], pa.binary()), b.column(1)], names=["x", "y"])
-
-    # rows that repeat an id would pass the bound
-    got = texts.select("t", "y").mapInArrow(run, "x binary, y int").limit(sample_rows).toArrow()
-    rows = [np.frombuffer(x.as_py(), np.int32) for x in got.column("x")]
-    return fit(rows, np.array(got.column("y").to_pylist(), np.int64))
+            for at in range(0, b.num_rows, 256):
+                part = b.slice(at, 256)
+                x = pa.array([np.sort(words(t.as_py())).tobytes() for t in part.column(1)], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column(0), x, part.column(2)], names=["i", "x", "y"])
+
+    schema = StructType([texts.schema["i"], StructField("x", BinaryType()), StructField("y", IntegerType())])
+    found = texts.select("i", "t", "y").mapInArrow(run, schema)
+    rows = stage(found.groupBy("i").agg(F.min_by("x", F.xxhash64("x")).alias("x"), F.first("y").alias("y")), "labelled-words")
+    # at most ``sample_rows`` narrow rows in one task
+    before = F.sum(F.length("x")).over(W.orderBy(F.xxhash64("i"), "i").rowsBetween(W.unboundedPreceding, -1))
+    held = rows.select("i", F.coalesce(before, F.lit(0)).alias("before")).filter(F.col("before") < 4 * sample_features)
+    got = rows.join(F.broadcast(held.select("i")), "i", "left_semi").select("x", "y").toArrow()
+    drop_stage(rows)
+    drop_stage(chosen)
+    return fit([np.frombuffer(x.as_py(), np.int32) for x in got.column("x")], np.array(got.column("y").to_pylist(), np.int64))
 
 
 def score_toxicity(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -467,6 +467,19 @@ def test_toxicity_edge_cases(spark, docs):
     assert toxicity.score_toxicity(docs.limit(0), m).count() == 0
 
 
+def test_toxicity_sample_is_bounded_in_features(spark, monkeypatch):
+    """Rows that repeat an id count once; the sample ends with the row that passes the bound."""
+    texts = [(i, f"word{chr(97 + i)} " * 3 + "shared") for i in range(8)] + [(3, "another text")] * 40
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(8)] + [(3, 0)] * 5, "doc_id long, toxic int")
+    seen = []
+    monkeypatch.setattr(toxicity, "fit", lambda rows, y: seen.append((sorted(map(len, rows)), sorted(y.tolist()))))
+    for bound in (toxicity.SAMPLE_FEATURES, 1):
+        toxicity.fit_toxicity(df, labels, "doc_id", "text", "toxic", sample_features=bound)
+    assert seen[0][1] == [0, 0, 0, 0, 1, 1, 1, 1]
+    assert len(seen[1][0]) == 1
+
+
 def test_toxicity_held_out_ranking(spark):
     """Area under the curve on the labelled documents of the fold the model never saw."""
     from spanforest.llm import queries
