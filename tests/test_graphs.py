@@ -188,6 +188,17 @@ def test_traversal_reaches_all(spark, options):
     assert ends.join(g.edges, ["src", "dst", "eid"]).count() == 107
 
 
+def test_a_root_without_edges_colours_itself_alone(spark):
+    g = make(spark, [(5, 6, 1), (6, 7, 2)], extra=(0, 9))
+    for root in (0, 9):
+        r = traverse.steal_forest(g, 2, root=root)
+        assert [x.id for x in r.grown.collect()] == [root] and eids(r.tree) == [1, 2]
+    # paths: the root's lies inside one range of ids, so that it has no edge between ranges
+    paths = make(spark, [(10 * k + i, 10 * k + i + 1, 10 * k + i) for k in range(10) for i in range(4)])
+    r = traverse.steal_forest(paths, 2, task_edges=20, ranges=7)
+    assert sorted(x.id for x in r.grown.collect()) == [0, 1, 2, 3, 4] and r.tree.count() == 40
+
+
 def test_rounds_in_a_task_are_the_distributed_rounds(spark):
     g = make(spark, [(a, b, a * 50 + b) for a in range(40) for b in range(a + 1, 40) if (a * b) % 7 == 1])
     one, many = (traverse.steal_forest(g, 3, size_factor=1, steal=False, local=False, task_edges=n) for n in (0, 1000))
