@@ -298,6 +298,21 @@ def test_random_graphs_all_at_once(spark):
         assert tree.count() == want and validate.is_valid(validate.validate_tree(g, tree)), method
 
 
+def test_meshes_of_other_numbers_of_orders_are_those_of_their_sql(spark, tmp_path):
+    import duckdb
+
+    from spanforest import oracles, queries
+
+    spark.range(301_111).select(F.col("id").alias("o_orderkey")).write.parquet(str(tmp_path / "orders.parquet"))
+    with duckdb.connect() as c:
+        c.execute(f"CREATE VIEW orders AS SELECT * FROM read_parquet('{tmp_path}/orders.parquet/*.parquet')")
+        for name in ("torus", "mesh2d60", "mesh3d40"):
+            g = queries.load(spark, str(tmp_path), name)
+            k = f"WITH {oracles.graph(name)} SELECT (SELECT count(*) FROM v), count(*), sum(src), sum(dst), sum(src * 31 % 9973 * (dst * 17 % 9967)) FROM e"
+            own = g.edges.agg(F.count("*"), F.sum("src"), F.sum("dst"), F.sum(F.expr("src * 31 % 9973 * (dst * 17 % 9967)"))).first()
+            assert (g.n(), *own) == c.execute(k).fetchone()
+
+
 def test_relabel_is_a_permutation(spark):
     g = make(spark, M1)
     for kind in ("random", "reverse", "bfs"):
