@@ -51,6 +51,20 @@ def test_push_coloured_depth_first_is_not_a_dfs_tree(spark):
     assert f == {1: None, 2: 1, 4: 2, 3: 4, 5: 4, 6: 5}
 
 
+@pytest.mark.parametrize("order", ["dfs", "bfs", "dfs_true"])
+def test_sequential_baselines_keep_large_ids_and_have_no_limit(spark, order):
+    n, at = 900_000, 1 << 54
+    e = spark.range(3 * n).selectExpr(f"{at} + id % {n} as a", f"{at} + (id % {n} + 1 + 7 * (id div {n})) % {n} as b")
+    e = e.selectExpr("least(a, b) as src", "greatest(a, b) as dst", f"{at} + monotonically_increasing_id() as eid")
+    g = Graph(spark.range(at, at + n), e).staged()
+    assert g.n() + 2 * g.m() > 5_000_000
+    f = stage(sequential.sequential_forest(g, order), "forest")
+    real = f.selectExpr("least(id, parent) as src", "greatest(id, parent) as dst", "eid", "parent", "round").join(g.edges, ["src", "dst", "eid"])
+    low = f.select(F.col("id").alias("parent"), F.col("round").alias("above"))
+    assert f.agg(F.count_distinct("id"), F.count("parent"), F.max("root")).first() == (n, n - 1, at)
+    assert real.join(low, "parent").filter("round = above + 1").count() == n - 1
+
+
 def test_stagnant_guard(spark):
     g = make(spark, [(1, 2, 1), (3, 4, 2), (2, 4, 3)])
     labels, _ = pointers.sv_components(g, True, "max")
