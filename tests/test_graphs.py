@@ -327,6 +327,24 @@ def test_meshes_of_other_numbers_of_orders_are_those_of_their_sql(spark, tmp_pat
             assert (g.n(), *own) == c.execute(k).fetchone()
 
 
+@pytest.mark.parametrize("name", ["cost_ratio", "cost_triplets", "datasource_torus", "pivot_figure", "poisson_slope", "pram_bounds", "race_example", "steal_plan"])
+def test_examples_are_of_the_given_tables(spark, name):
+    import duckdb
+
+    from spanforest import queries
+
+    flat = lambda rows: [x for r in sorted(map(tuple, rows), key=str) for x in r]
+    results = []
+    for d in ("/root/testdata/sf0.001", "/root/testdata/sf0.01"):
+        with duckdb.connect() as c:
+            for x in ("orders", "part", "lineitem", "events"):
+                c.execute(f"CREATE VIEW {x} AS SELECT * FROM read_parquet('{d}/{x}.parquet')")
+            want = flat(c.execute(queries.ORACLES[name]).fetchall())
+        results.append(flat(queries.QUERIES[name](spark, d).collect()))
+        assert len(want) == len(results[-1]) and all(a == b or a == pytest.approx(b) for a, b in zip(results[-1], want))
+    assert results[0] != results[1]
+
+
 def test_relabel_is_a_permutation(spark):
     g = make(spark, M1)
     for kind in ("random", "reverse", "bfs"):
