@@ -10,7 +10,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from spanforest.llm.batches import short_batches
+from spanforest.llm.batches import give_back, short_batches
 from spanforest.session import drop_stage, stage
 
 #: Longest gram; 16 bits a symbol, so a gram's packed symbols are its own collision-free 64-bit hash.
@@ -313,7 +313,7 @@ def predict_languages(
                         [b.column(0), b.column(2), b.column(3), pa.array(names[best] if len(best) else [], pa.string()), pa.array(low), pa.array(total), pa.array(n)],
                         names=["id", "h", "truth", "lang", "low", "total", "n_symbols"],
                     )
-                pa.default_memory_pool().release_unused()  # an idle worker outlives its task
+                give_back()
 
             found = stage(texts.mapInArrow(run, schema), "languages")
             shared.destroy()

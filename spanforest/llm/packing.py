@@ -14,7 +14,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, Window as W, functions as F
 
-from spanforest.llm.batches import short_batches
+from spanforest.llm.batches import give_back, short_batches
 from spanforest.session import drop_stage, stage
 
 #: Pieces of one bucket; buckets are packed independently of each other.
@@ -22,7 +22,7 @@ BUCKET_PIECES = 20_000
 #: Smallest piece that is cut off on purpose, and the step of the classes below it.
 SMALLEST_CUT, TAIL_STEP = 64, 4
 _SLICE = 1 << 20
-_CACHE = 700_000
+_CACHE = 200_000
 _PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, salt long"
 
 
@@ -99,10 +99,11 @@ class WordEncoder:
 
     def _encode_words(self, texts: list[str]) -> list[bytes]:
         split = [self._split(t) for t in texts]
-        if len(self.known) > _CACHE:
-            self.known.clear()
+        used = set().union(*split)
+        if len(self.known) > _CACHE:  # what these texts use stays, so common words are not encoded again
+            self.known = {w: self.known[w] for w in used if w in self.known}
         known = self.known
-        new = set().union(*split).difference(known)
+        new = used.difference(known)
         if new:
             self._learn(list(new))
         return [b"".join([known[w] for w in words]) for words in split]
@@ -160,6 +161,7 @@ def document_pieces(docs: DataFrame, tokenizer_path: str, id_col: str, text_col:
     """One row per piece of each document, with the checksum of its ids.  One map, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()
         encoder, salt = encoder_of(tokenizer_path, added_tokens), 0
         last = np.array([end_id], dtype="<u4").tobytes()
         for b in batches:
@@ -173,6 +175,7 @@ def document_pieces(docs: DataFrame, tokenizer_path: str, id_col: str, text_col:
                     salt += 1
             cols = list(zip(*rows)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"])
+        give_back()
 
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("t")).mapInArrow(run, _PIECES)
 
@@ -204,7 +207,7 @@ def pack(
     # a bucket leaves fewer pieces than each class takes, so buckets of twice as many always become fewer
     classes = [w for w in (2**i for i in range(int(np.log2(size)))) if w >= SMALLEST_CUT] + list(range(TAIL_STEP, SMALLEST_CUT + 1, TAIL_STEP))
     bucket_pieces = max(bucket_pieces, 2 * sum(size // w for w in classes))
-    with short_batches(docs.sparkSession):
+    with short_batches(docs.sparkSession, 250):
         left = stage(document_pieces(docs, tokenizer_path, id_col, text_col, size, end_id, added_tokens), "pieces")
     width = F.when(F.col("length") >= SMALLEST_CUT, F.col("length")).otherwise(F.ceil(F.col("length") / TAIL_STEP) * TAIL_STEP)
     base = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"]
