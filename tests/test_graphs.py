@@ -1,13 +1,16 @@
 """Worked micro graphs: every method's exact result, and the validator on broken ones."""
 
+import math
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
 from spanforest.operators import contract, graft, merge, pointers, sequential, stub, traverse, treeops
-from spanforest.operators.unionfind import spanning_rows
+from spanforest.operators.components import component_labels, jump_to_roots
+from spanforest.operators.unionfind import merged, places, spanning_rows
 
 from spanforest.plans import cost, experiments, metrics, planner, validate
 from spanforest.session import stage
@@ -368,3 +371,72 @@ def test_experiment_tables(spark):
     assert [(r.n, r.edges) for r in sizes] == [(2, 1), (6, 5)]
     assert {r.edges for r in experiments.stub_tradeoff(spark, g, (1, 2), workers=2).collect()} == {5}
     assert {r.edges for r in experiments.label_study(spark, {"m1": g}).collect()} == {5}
+
+
+def test_forest_rows_are_those_taken_one_by_one():
+    rng = np.random.default_rng(7)
+    for _ in range(50):
+        src, dst = rng.integers(-4, 30, (2, 60))
+        up, want = {}, []
+
+        def root(x):
+            while up.setdefault(x, x) != x:
+                x = up[x]
+            return x
+
+        for i, (a, b) in enumerate(zip(src.tolist(), dst.tolist())):
+            if root(a) != root(b):
+                up[max(root(a), root(b))] = min(root(a), root(b))
+                want.append(i)
+        ids, a, b = places(src, dst)
+        rows, low = merged(len(ids), a, b)
+        assert rows.tolist() == want and ids[low].tolist() == [root(x) for x in ids.tolist()]
+    assert len(spanning_rows(np.array([], np.int64), np.array([], np.int64))) == 0
+
+
+def test_roots_in_a_task_are_those_of_joins(spark):
+    hooks = spark.createDataFrame([(i, i - 1 if i % 50 else i - 7) for i in range(60, 700)], "id long, parent long")
+    one, many = (sorted(map(tuple, jump_to_roots(stage(hooks, "hooks"), task_rows=n).select("id", "parent").collect())) for n in (1 << 20, 0))
+    assert one == many and len(one) == 640
+    ring = stage(spark.createDataFrame([(1, 2), (2, 3), (3, 1)], "id long, parent long"), "hooks")
+    with pytest.raises(Exception, match="cycle"):
+        jump_to_roots(ring)
+    edges = spark.createDataFrame(grid(9, 12) + [(500, 501, 900)], EDGE)
+    one, many = (sorted(map(tuple, component_labels(edges, task_rows=n).collect())) for n in (1 << 20, 0))
+    assert one == many and len(one) == 110
+
+
+@pytest.mark.parametrize("options", [{"quantum": 5}, {"quantum": 5, "order": "fifo"}, {"quantum": 4, "side": "top", "victim": "max"}])
+def test_quanta_in_a_task_are_the_distributed_rounds(spark, options):
+    rng = random.Random(3)
+    pairs = sorted({tuple(sorted(rng.sample(range(90), 2))) for _ in range(150)})
+    g = make(spark, [(a, b, i) for i, (a, b) in enumerate(pairs)])
+    one, many = (traverse.steal_forest(g, 3, size_factor=1, local=False, task_edges=n, **options) for n in (0, 1000))
+    key = lambda r: sorted((x.id, x.parent, x.eid, x.worker, x.round) for x in r.grown.collect())
+    logged = lambda r: [(x["coloured"], x["races"], x["steals"], x["moved"]) for x in r.log]
+    assert isinstance(many.log, traverse.RoundLog) and key(one) == key(many) and logged(one) == logged(many)
+
+
+def test_a_long_path_takes_a_task_a_round_per_vertex_without_a_row_per_round_on_the_driver(spark):
+    n = 150_000
+    g = Graph(spark.range(n).select("id"), spark.range(n - 1).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), "id").toDF("src", "dst", "eid"))
+    r = traverse.steal_forest(g, local=False)
+    assert r.tree.count() == n - 1 and n - 200 < len(r.log) < n and r.log._columns is None
+    assert r.log[-1]["coloured"] == 1 and r.log[-1]["round"] == len(r.log)
+
+
+def test_nearest_vectors_are_those_of_all_pairs_whatever_their_parts(spark):
+    rng = random.Random(1)
+    rows = [(i, [float(rng.randrange(3)) for _ in range(4)]) for i in range(120)]
+    odd = [(400, None), (401, [1.0, None, 2.0, 0.0]), (402, [1.0]), (403, [math.nan] * 4), (404, [None] * 4)]
+    got = gen.knn_vectors(spark.createDataFrame(rows + odd, "vec_id long, embedding array<double>"), 3)
+    want = []
+    for i, v in rows + odd:
+        near = []
+        for j, w in rows + odd:
+            parts = [(x - y) * (x - y) for x, y in zip(v or [], w or []) if x is not None and y is not None]
+            d = sum(parts) if parts else None
+            near += [((2 if d is None else 1 if math.isnan(d) else 0), 0 if d is None or math.isnan(d) else d, j)] if i != j else []
+        want += [(i, x[2], rank + 1) for rank, x in enumerate(sorted(near)[:3])]
+    assert sorted(map(tuple, got.select("id", "other", "rank").collect())) == sorted(want)
+    assert gen.knn_vectors(spark.createDataFrame([], "vec_id long, embedding array<double>"), 3).count() == 0
