@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
-from spanforest.operators import contract, graft, merge, pointers, sequential, stub, traverse, treeops
+from spanforest.operators import contract, graft, merge, near, pointers, sequential, stub, traverse, treeops
 from spanforest.operators.components import component_labels, jump_to_roots
 from spanforest.operators.unionfind import merged, places, spanning_rows
 
@@ -440,3 +440,31 @@ def test_nearest_vectors_are_those_of_all_pairs_whatever_their_parts(spark):
         want += [(i, x[2], rank + 1) for rank, x in enumerate(sorted(near)[:3])]
     assert sorted(map(tuple, got.select("id", "other", "rank").collect())) == sorted(want)
     assert gen.knn_vectors(spark.createDataFrame([], "vec_id long, embedding array<double>"), 3).count() == 0
+
+
+def test_links_within_a_radius_are_counted_without_their_pairs(spark):
+    # a row per pair grew with the square of the points: 60 copies of one place made 1,770 rows
+    rng = random.Random(7)
+    rows = [(i, rng.random(), rng.random()) for i in range(300)] + [(300 + i, 0.25, 0.5) for i in range(60)] + [(400 + i, i / 8, 2.0) for i in range(9)]
+    odd = [(900, None, 0.5), (901, math.nan, 0.5), (902, math.inf, math.inf)]
+    schema = "id long, x double, y double"
+    for radius in (0.04, 0.125):
+        up = {i: i for i, _, _ in rows + odd}
+        count = dict.fromkeys(up, 0)
+
+        def root(v):
+            while up[v] != v:
+                v = up[v]
+            return v
+
+        for i, x, y in rows:
+            for j, x2, y2 in rows:
+                if i != j and math.sqrt((x - x2) * (x - x2) + (y - y2) * (y - y2)) <= radius:
+                    count[i] += 1
+                    a, b = sorted((root(i), root(j)))
+                    up[b] = a
+        want = sorted((i, count[i], root(i)) for i in up)
+        for tile in (20, 1 << 16):
+            got = near.range_links(spark.createDataFrame(rows + odd, schema), radius, tile)
+            assert sorted(map(tuple, got.collect())) == want
+    assert near.range_links(spark.createDataFrame([], schema), 0.1).count() == 0
