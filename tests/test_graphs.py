@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from spanforest.graph import canonical_edges, dropped_counts, graph_of, relabel, Graph
 from spanforest.operators import contract, graft, merge, near, pointers, sequential, stub, traverse, treeops
 from spanforest.operators.components import component_labels, jump_to_roots
-from spanforest.operators.unionfind import merged, places, spanning_rows
+from spanforest.operators.unionfind import BLOCK_EDGES, block_full, merged, places, spanning_rows
 
 from spanforest.plans import cost, experiments, metrics, planner, validate
 from spanforest.session import stage
@@ -468,3 +468,12 @@ def test_links_within_a_radius_are_counted_without_their_pairs(spark):
             got = near.range_links(spark.createDataFrame(rows + odd, schema), radius, tile)
             assert sorted(map(tuple, got.collect())) == want
     assert near.range_links(spark.createDataFrame([], schema), 0.1).count() == 0
+
+
+def test_a_forest_that_does_not_shrink_is_not_taken_again_for_each_block():
+    n = kept = work = 0
+    for _ in range(64 * 8):
+        n += BLOCK_EDGES // 8
+        if block_full(n, kept):
+            work, kept = work + n, n
+    assert work <= 2 * n  # 32 times n with a reduction at each block
