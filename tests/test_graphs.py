@@ -477,3 +477,13 @@ def test_a_forest_that_does_not_shrink_is_not_taken_again_for_each_block():
         if block_full(n, kept):
             work, kept = work + n, n
     assert work <= 2 * n  # 32 times n with a reduction at each block
+
+
+def test_a_traversal_s_summary_labels_its_tree_once(spark, monkeypatch):
+    from spanforest import queries
+
+    g, calls = make(spark, M1, (9,)), []
+    label = treeops.component_labels
+    monkeypatch.setattr(treeops, "component_labels", lambda *a, **o: calls.append(1) or label(*a, **o))
+    rows = queries._traversed(g, traverse.steal_forest(g)).select("component", "n_vertices", "n_tree_edges", "cycle_free", "grown").collect()
+    assert sorted(map(tuple, rows)) == [(1, 6, 5, True, 6), (9, 1, 0, True, 0)] and len(calls) == 1
