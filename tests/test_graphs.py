@@ -487,3 +487,54 @@ def test_a_traversal_s_summary_labels_its_tree_once(spark, monkeypatch):
     monkeypatch.setattr(treeops, "component_labels", lambda *a, **o: calls.append(1) or label(*a, **o))
     rows = queries._traversed(g, traverse.steal_forest(g)).select("component", "n_vertices", "n_tree_edges", "cycle_free", "grown").collect()
     assert sorted(map(tuple, rows)) == [(1, 6, 5, True, 6), (9, 1, 0, True, 0)] and len(calls) == 1
+
+
+def test_contraction_rounds_in_a_task_are_the_distributed_ones(spark):
+    from spanforest.operators import graft
+
+    g = make(spark, grid(9, 12) + [(500, 501, 900), (501, 502, 901)], (700,))
+    for forest in (graft.sv_forest, graft.hcs_forest):
+        one, many = (forest(g, task_live=n) for n in (1 << 20, 0))
+        for part in (lambda r: r.tree.select("eid"), lambda r: r.labels.select("id", "root")):
+            assert sorted(map(tuple, part(one).collect())) == sorted(map(tuple, part(many).collect()))
+        assert one.rounds == many.rounds and one.log == many.log and any("last-rounds" in (m._jdf.inputFiles() or [""])[0] for m in one.maps)
+
+
+def test_labels_of_a_staged_tree_are_one_table(spark, monkeypatch):
+    from spanforest.operators import components
+
+    calls, write = [], components.stage
+    edges = stage(spark.createDataFrame(grid(9, 12) + [(500, 501, 900), (7, 7, 901)], EDGE), "edges")
+    monkeypatch.setattr(components, "stage", lambda *a: calls.append(1) or write(*a))
+    got = dict(map(tuple, component_labels(edges).collect()))
+    assert len(calls) == 1 and len(got) == 110 and got[501] == 500 and 7 in got
+
+
+def test_fronts_on_paths_go_on_together():
+    n = 40  # a path 0-1-...-39, entered at both ends and at 20
+    near = [[x for x in (i - 1, i + 1) if 0 <= x < n] for i in range(n)]
+    begin = [0] + np.cumsum([len(x) for x in near]).tolist()
+    heads, seen = [x for v in near for x in v], [False] * n
+    for v in (0, 20, 21):
+        seen[v] = True
+    paths = traverse._corridors(begin, heads, seen, [0, 20, 21], 8)
+    assert [[p[0], p[-1]] for p in paths] == [[1, 8], [19, 12], [22, 29]] and {len(p) for p in paths} == {8}
+    assert all(seen[x] for p in paths for x in p) and sum(seen) == 27
+    seen = [v in (0, 20, 21) for v in range(n)]
+    assert traverse._corridors(begin, heads, seen, [0, 20, 21], 100) == [[1], [19], [22]] and sum(seen) == 6  # the rest is given back
+    assert traverse._corridors(begin, heads, [x in (3, 5) for x in range(n)], [3, 5], 100) == []  # two ways on
+
+
+def test_places_of_close_and_far_ids():
+    from spanforest.operators.sequential import EdgeIds, placed
+    from spanforest.operators.unionfind import Places
+
+    for ids in ([5, 3, 9, 3], [-4, 1 << 62, 0, 7], [2, 3, 4, 5], []):
+        x = np.array(ids, np.int64)
+        p = Places([x, x[:1]])
+        assert p.ids.tolist() == sorted(set(ids)) and p.ids[p.of(x)].tolist() == ids
+    ends = lambda e: [[np.array(c, np.int64) for c in ([3, 5], [9, 3], e)]]
+    for e in ([(3 << 32) | 9, (3 << 32) | 5], [70, 60]):
+        src, dst, via = placed(Places([np.array([3, 5, 9])]), ends(e))
+        assert via.of(dst, src).tolist() == e and (via.pairs is None) == (e[0] > 70)
+    assert not EdgeIds.made_of(*ends([70, 60])[0])
