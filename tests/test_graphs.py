@@ -538,3 +538,18 @@ def test_places_of_close_and_far_ids():
         src, dst, via = placed(Places([np.array([3, 5, 9])]), ends(e))
         assert via.of(dst, src).tolist() == e and (via.pairs is None) == (e[0] > 70)
     assert not EdgeIds.made_of(*ends([70, 60])[0])
+
+
+def test_k_nearest_in_tiles(spark):
+    rng = np.random.default_rng(5)
+    xy = np.concatenate([rng.random((400, 2)), rng.random((60, 2)) * 0.01, [[0.5, 0.5]] * 5, [[9.0, 9.0], [9.0, 9.5]]])
+    pts = spark.createDataFrame([(i * 7, float(x), float(y)) for i, (x, y) in enumerate(xy)], "id long, x double, y double")
+    key = lambda df: sorted((r.id, r.rank, r.other, r.d2) for r in df.collect())
+    for k in (1, 3, 9):
+        assert key(gen.knn_edges(pts, k)) == key(gen.knn_brute(pts, k))
+    import pyarrow as pa
+
+    cells = {c: pa.array(np.floor(xy[:465, j] / 0.05).astype(np.int64)) for j, c in enumerate(("cx", "cy"))}
+    tile = pa.table({"id": pa.array(np.arange(465)), "x": pa.array(xy[:465, 0].copy()), "y": pa.array(xy[:465, 1].copy()), **cells, "own": pa.array([i != 3 for i in range(465)])})
+    got = gen._tile_nearest(tile, 3, 0.05).to_pydict()
+    assert len(got["id"]) == 464 * 3 and None not in got["other"] and 3 not in got["id"]
