@@ -553,3 +553,14 @@ def test_k_nearest_in_tiles(spark):
     tile = pa.table({"id": pa.array(np.arange(465)), "x": pa.array(xy[:465, 0].copy()), "y": pa.array(xy[:465, 1].copy()), **cells, "own": pa.array([i != 3 for i in range(465)])})
     got = gen._tile_nearest(tile, 3, 0.05).to_pydict()
     assert len(got["id"]) == 464 * 3 and None not in got["other"] and 3 not in got["id"]
+
+
+def test_stub_sizes_run_side_by_side(spark, monkeypatch):
+    import threading
+
+    from spanforest.plans import experiments
+
+    met, walk = threading.Barrier(2), experiments.stub_tree
+    monkeypatch.setattr(experiments, "stub_tree", lambda *a: met.wait(60) is not None and walk(*a))
+    rows = experiments.stub_tradeoff(spark, make(spark, grid(9, 12)), (1, 4)).collect()
+    assert [(r.size_factor, r.edges) for r in rows] == [(1, 107), (4, 107)]
