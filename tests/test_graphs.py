@@ -608,6 +608,14 @@ def test_trees_of_paired_graphs_need_no_join_with_all_edges(spark):
     assert traverse.TASK_EDGES > 18_000_000  # knn3 at 60 times sf0.1; before, a Spark job per round
 
 
+def test_the_walk_over_many_edges_reads_them_once(spark, monkeypatch):
+    monkeypatch.setattr(stub, "neighbourhood", lambda *a: pytest.fail("edges are read for each level"))
+    g = gen.torus2d(spark.range(6000).select("id"), 60, 100).staged()
+    t = stub.stub_tree(g, 8, 4).collect()
+    assert len(t) == 32 and t[0].parent is None and all(r.eid == (min(r.id, r.parent) << 32) | max(r.id, r.parent) for r in t[1:])
+    assert {r.parent for r in t[1:]} <= {r.id for r in t}
+
+
 def test_a_summary_counts_in_a_task_and_still_finds_false_edges(spark, monkeypatch):
     calls, label = [], treeops.component_labels
     monkeypatch.setattr(treeops, "component_labels", lambda *a, **o: calls.append(1) or label(*a, **o))
