@@ -625,3 +625,14 @@ def test_a_summary_counts_in_a_task_and_still_finds_false_edges(spark, monkeypat
     assert flat(tree) == [(1, 6, 5, True, True), (9, 2, 0, False, True)] and not calls
     false = tree.unionByName(spark.createDataFrame([(2, 6, 999)], EDGE))
     assert [r[3:] for r in flat(false)] == [(False, False), (False, True)] and calls
+
+
+def test_labellings_are_studied_side_by_side(spark, monkeypatch):
+    import threading
+
+    from spanforest.operators import graft
+
+    met, sv = threading.Barrier(2), graft.sv_forest
+    monkeypatch.setattr(graft, "sv_forest", lambda *a: met.wait(60) is not None and sv(*a))
+    rows = experiments.label_study(spark, {"m1": make(spark, M1)}).collect()
+    assert [(r.labels, r.edges) for r in rows] == [("given", 5), ("random", 5)]
