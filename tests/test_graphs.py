@@ -636,3 +636,26 @@ def test_labellings_are_studied_side_by_side(spark, monkeypatch):
     monkeypatch.setattr(graft, "sv_forest", lambda *a: met.wait(60) is not None and sv(*a))
     rows = experiments.label_study(spark, {"m1": make(spark, M1)}).collect()
     assert [(r.labels, r.edges) for r in rows] == [("given", 5), ("random", 5)]
+
+
+def test_pairs_within_a_radius_in_tiles_are_those_of_cells(spark, monkeypatch):
+    monkeypatch.setattr(gen, "TILE_POINTS", 40)
+    rng = random.Random(4)
+    rows = [(i * 3, rng.random(), rng.random()) for i in range(300)] + [(2000 + i, 0.5, 0.25) for i in range(6)] + [(3000, math.nan, 0.1), (3001, None, 0.1), (3, 0.2, 0.2)]
+    pts = spark.createDataFrame(rows, "id long, x double, y double")
+    key = lambda df: sorted(map(tuple, df.collect()))
+    for radius in (0.03, 0.125):
+        got = key(gen.pairs_in_tiles(pts, radius))
+        assert got == key(gen.range_pairs(pts, radius)) and len(got) > 15
+    assert gen.pairs_in_tiles(pts.limit(0), 0.1).count() == 0
+    plan = gen.geo_flat(pts.filter("id >= 6 and id < 900"), 300).edges._jdf.queryExecution().toString()
+    assert "Join" not in plan and "FlatMapGroupsInArrow" in plan  # 412 million rows of joined cells at 60 times sf0.1
+
+
+def test_trees_of_all_methods_are_checked_against_the_edges_at_once(spark):
+    g = gen.torus2d(spark.range(30).select("id"), 5, 6).staged()
+    assert g.staged() is g and g.packed is g.packed
+    trees = [stage(planner.spanning_tree_edges(g, m), "tree") for m in ("sv", "hcs", "sequential_dfs")]
+    trees.append(stage(trees[0].unionByName(spark.createDataFrame([(0, 29, 29)], EDGE)), "false"))
+    *good, bad = treeops.counted_summaries(g, trees)
+    assert bad is None and [list(map(tuple, p.collect())) for p in good] == [[(0, 30, 29, True, True)]] * 3
