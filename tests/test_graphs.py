@@ -652,6 +652,15 @@ def test_pairs_within_a_radius_in_tiles_are_those_of_cells(spark, monkeypatch):
     assert "Join" not in plan and "FlatMapGroupsInArrow" in plan  # 412 million rows of joined cells at 60 times sf0.1
 
 
+def test_nearest_pairs_of_tiles_come_once(spark):
+    pts = gen.hashed_points(spark.range(500).select("id"))
+    for k in (1, 9):
+        want = {tuple(sorted((r.id, r.other))) for r in gen.knn_brute(pts, k).collect()}
+        got = [tuple(sorted((r.id, r.other))) for r in gen.knn_edges(pts, k, pairs=True).collect()]
+        assert set(got) == want and len(got) < 500 * k
+        assert {(r.src, r.dst) for r in gen.knn_graph(pts, k).edges.collect()} == want
+
+
 def test_trees_of_all_methods_are_checked_against_the_edges_at_once(spark):
     g = gen.torus2d(spark.range(30).select("id"), 5, 6).staged()
     assert g.staged() is g and g.packed is g.packed
